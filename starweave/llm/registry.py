@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starweave.llm import licenses, mixing, quality_classifier, quality_rules, toxicity
+from starweave.llm import licenses, mixing, packing, quality_classifier, quality_rules, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -34,8 +34,12 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity_scores(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
+def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op1_license_scan, op2_source_mixing, op3_quality_rules, op4_quality_classifier, op6_toxicity)
+    named = (op1_license_scan, op2_source_mixing, op3_quality_rules, op4_quality_classifier, op6_toxicity, op7_packing)
     return {f.__name__: f for f in named}
 
 
