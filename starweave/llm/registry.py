@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starweave.llm import licenses, mixing, packing, quality_classifier, quality_rules, toxicity
+from starweave.llm import licenses, mixing, packing, quality_classifier, quality_rules, simhash, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -38,8 +38,12 @@ def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"))
 
 
+def op10_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicates(_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op1_license_scan, op2_source_mixing, op3_quality_rules, op4_quality_classifier, op6_toxicity, op7_packing)
+    named = (op1_license_scan, op2_source_mixing, op3_quality_rules, op4_quality_classifier, op6_toxicity, op7_packing, op10_simhash_near_dedup)
     return {f.__name__: f for f in named}
 
 
