@@ -7,8 +7,11 @@ import re
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from starweave.plans.scratch import materialize
+
 #: Words of most contracts: runs of anything but the six ASCII white-space characters.
 SPACE_WORDS = r"[^\x20\x09-\x0D]+"
 find_words = re.compile(SPACE_WORDS).findall
@@ -66,3 +69,22 @@ def join_bounded(big: DataFrame, small: DataFrame, on: list[str], how: str, rows
         one = big[c].eqNullSafe(side[f"_k_{c}"])
         cond = one if cond is None else cond & one
     return big.join(side, cond, how).drop(*[f"_k_{c}" for c in on])
+
+
+def ranked(df: DataFrame, keys: list[str], order: list[Column], name: str = "rank") -> DataFrame:
+    """Number rows from 0 in ``order`` within each combination of ``keys``, without gathering a key in one task.
+
+    ``order`` must start with the keys. Rows are dealt by range and written once; a window only ever sees one
+    key's rows of one range, and offsets come from a count per key and range.
+    """
+    parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = materialize(df.repartitionByRange(parts, *order).withColumn("_range", F.spark_partition_id()), "ranged")
+    per = dealt.groupBy(*keys, "_range").agg(F.count("*").alias("_n"))
+    before = W.partitionBy(*keys).orderBy("_range").rowsBetween(W.unboundedPreceding, -1)
+    per = per.withColumn("_base", F.coalesce(F.sum("_n").over(before), F.lit(0))).drop("_n")
+    local = dealt.withColumn("_row", F.row_number().over(W.partitionBy(*keys, "_range").orderBy(*order)) - 1)
+    side = per.select(*[F.col(k).alias(f"_k_{k}") for k in keys], F.col("_range").alias("_k__range"), "_base")
+    cond = F.col("_range") == F.col("_k__range")
+    for k in keys:
+        cond = cond & F.col(k).eqNullSafe(F.col(f"_k_{k}"))
+    return local.join(side, cond).withColumn(name, (F.col("_base") + F.col("_row")).cast("long")).drop("_range", "_row", "_base", "_k__range", *[f"_k_{k}" for k in keys])
