@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starweave.llm import licenses, mixing, packing, quality_classifier, quality_rules, simhash, spotsigs, toxicity
+from starweave.llm import licenses, mixing, packing, quality_classifier, quality_rules, quotations, simhash, spotsigs, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -42,14 +42,18 @@ def op8_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spotsigs.fingerprint_and_edit(_table(spark, sf_dir, "documents"))
 
 
+def op9_quotation_linking(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quotations.reply_ordered(_table(spark, sf_dir, "conversations"))
+
+
 def op10_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op1_license_scan, op2_source_mixing, op3_quality_rules, op4_quality_classifier, op6_toxicity, op7_packing, op8_document_fingerprints, op10_simhash_near_dedup)
+    named = (op1_license_scan, op2_source_mixing, op3_quality_rules, op4_quality_classifier, op6_toxicity, op7_packing, op8_document_fingerprints, op9_quotation_linking, op10_simhash_near_dedup)
     return {f.__name__: f for f in named}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_source_mixing": mixing.ORACLE, "op8_document_fingerprints": spotsigs.oracle()}
+    return {"op2_source_mixing": mixing.ORACLE, "op8_document_fingerprints": spotsigs.oracle(), "op9_quotation_linking": quotations.ORACLE}
