@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starweave.llm import licenses, mixing, packing, quality_classifier, quality_rules, quotations, simhash, spotsigs, toxicity
+from starweave.llm import kneser_ney, licenses, mixing, packing, quality_classifier, quality_rules, quotations, simhash, spotsigs, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -30,6 +30,10 @@ def op4_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_classifier.quality_scores(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
+def op5_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kneser_ney.model_scores(_table(spark, sf_dir, "documents"))
+
+
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity_scores(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
@@ -51,7 +55,7 @@ def op10_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    named = (op1_license_scan, op2_source_mixing, op3_quality_rules, op4_quality_classifier, op6_toxicity, op7_packing, op8_document_fingerprints, op9_quotation_linking, op10_simhash_near_dedup)
+    named = (op1_license_scan, op2_source_mixing, op3_quality_rules, op4_quality_classifier, op5_lm_scoring, op6_toxicity, op7_packing, op8_document_fingerprints, op9_quotation_linking, op10_simhash_near_dedup)
     return {f.__name__: f for f in named}
 
 
