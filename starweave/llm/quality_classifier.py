@@ -18,8 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starweave.llm.subwords import ECHOES, distinct_words, echoes, grams, labelled_sample
-from starweave.llm.text import fold_of, groups_of, id_and_text, runs, texts_of
+from starweave.llm.subwords import ECHOES, distinct_words, echoes, grams, labelled_sample, sample_features
+from starweave.llm.text import fold_of, groups_of, id_and_text, keep_rows, runs, texts_of
 from starweave.plans.scratch import ship
 
 
@@ -85,7 +85,7 @@ def score_texts(texts: list[str], model: Model, s: Settings) -> np.ndarray:
 
 
 def fit(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> Model:
-    known, ids, counts = labelled_sample(docs, labels, "quality", s.rows, s.folds, s.sizes, s.buckets)
+    known, ids, counts = sample_features(labelled_sample(docs, labels, "quality", s.rows, s.folds), s.sizes, s.buckets)
     return train((known > 0).astype(np.int64), ids, counts, s)
 
 
@@ -106,3 +106,9 @@ def apply(docs: DataFrame, model: Model, s: Settings = Settings()) -> DataFrame:
 
 def quality_scores(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> DataFrame:
     return apply(docs, fit(docs, labels, s), s)
+
+
+def keep_good(docs: DataFrame, model: Model, s: Settings = Settings()) -> DataFrame:
+    """The documents scored at ``s.threshold`` or more, all columns as they are."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    return keep_rows(docs, lambda texts: np.round(score_texts(texts, shared.value, s), 9) >= s.threshold, 6_000_000)

@@ -98,23 +98,28 @@ def document_features(text: str, sizes: tuple[int, ...], buckets: int, fold_case
     return np.concatenate((found, buckets + heard)).astype(np.uint32), np.concatenate((total, echo[heard])).astype(np.uint32)
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, rows: int, folds: int, sizes: tuple[int, ...], buckets: int, fold_case: bool = False):
-    """A bounded sample of the labelled documents outside fold 0, as features: (label, ids, counts) in a fixed order.
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, rows: int, folds: int) -> DataFrame:
+    """At most ``rows`` labelled documents outside fold 0, one row per id, written once: (doc_id, label, text).
 
-    ``rows`` bounds what is broadcast and what comes to the driver; whole texts are read on the executors.
+    The ids picked are those of least hash, so reruns agree; ``rows`` bounds what is broadcast and kept.
     """
-    ship(docs.sparkSession)
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("label")).dropna()
     known = known.filter(fold_of(F.col("doc_id"), folds) != 0).groupBy("doc_id").agg(F.max("label").alias("label"))
     picked = materialize(known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows), "labelled")
-    texts = id_and_text(docs).join(F.broadcast(picked), "doc_id").select("doc_id", "label", "text")
+    texts = id_and_text(docs).join(F.broadcast(picked), "doc_id")
+    return materialize(texts.groupBy("doc_id").agg(F.max("label").alias("label"), F.coalesce(F.min("text"), F.lit("")).alias("text")), "labelled-texts")
+
+
+def sample_features(sample: DataFrame, sizes: tuple[int, ...], buckets: int):
+    """The features of a bounded sample, on the driver, by ascending id: labels, ids, counts."""
+    ship(sample.sparkSession)
 
     def featurize(batches):
         for batch in batches:
-            found = [document_features(t, sizes, buckets, fold_case) for t in texts_of(batch.column(2))]
+            found = [document_features(t, sizes, buckets, False) for t in texts_of(batch.column(2))]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([a.tobytes() for a, _ in found], pa.binary()), pa.array([c.tobytes() for _, c in found], pa.binary())],
                                              names=["doc_id", "label", "features", "counts"])
 
-    got = texts.mapInArrow(featurize, SAMPLE_SCHEMA).orderBy(F.xxhash64("doc_id"), "doc_id", F.xxhash64("features")).limit(rows).toArrow()
+    got = sample.select("doc_id", "label", "text").mapInArrow(featurize, SAMPLE_SCHEMA).toArrow().sort_by("doc_id")
     decode = lambda col: [np.frombuffer(x.as_py(), np.uint32) for x in col]
     return np.array(got.column("label").to_pylist(), np.int64), decode(got.column("features")), decode(got.column("counts"))

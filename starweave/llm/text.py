@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from starweave.plans.scratch import materialize
+from starweave.plans.scratch import materialize, ship
 
 #: Words of most contracts: runs of anything but the six ASCII white-space characters.
 SPACE_WORDS = r"[^\x20\x09-\x0D]+"
@@ -54,6 +54,20 @@ def groups_of(texts: list[str], chars: int):
         yield start, len(texts)
 
 
+def keep_rows(docs: DataFrame, keep, chars: int = 3_000_000) -> DataFrame:
+    """The rows of ``docs``, all columns as they are, whose texts ``keep(list of texts)`` marks True. No shuffle."""
+    ship(docs.sparkSession)
+    at = docs.columns.index("text")
+
+    def rows(batches):
+        for batch in batches:
+            texts = texts_of(batch.column(at))
+            for a, b in groups_of(texts, chars):
+                yield batch.slice(a, b - a).filter(pa.array(np.asarray(keep(texts[a:b]), bool)))
+
+    return docs.mapInArrow(rows, docs.schema)
+
+
 def runs(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Start and end of each run when runs of ``counts`` lie one after another."""
     ends = np.cumsum(counts)

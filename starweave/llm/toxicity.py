@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starweave.llm.subwords import distinct_words, expand, grams, labelled_sample
+from starweave.llm.subwords import distinct_words, document_features, expand, grams, labelled_sample
 from starweave.llm.text import fold_of, groups_of, id_and_text, runs, texts_of
 from starweave.plans.scratch import ship
 
@@ -47,36 +47,34 @@ class Model:
     bias: float
 
 
-def train(labels: np.ndarray, ids: list[np.ndarray], s: Settings) -> Model:
-    ids = [x[x < s.buckets] for x in ids]
-    pos, neg = labels == 1, labels == 0
-    if not pos.any() or not neg.any():
-        return Model(np.full(s.buckets, -1, np.int32), np.zeros(1), -50.0)
-    seen = [np.bincount(np.concatenate([ids[i] for i in np.flatnonzero(side)] or [np.zeros(0, np.uint32)]), minlength=s.buckets) for side in (pos, neg)]
-    ratio = np.log((seen[0] + s.smooth) / (pos.sum() + 2 * s.smooth)) - np.log((seen[1] + s.smooth) / (neg.sum() + 2 * s.smooth))
-    pooled = (seen[0] + seen[1] + s.smooth) / (len(labels) + 2 * s.smooth)
-    gap = seen[0] / pos.sum() - seen[1] / neg.sum()
-    strength = np.abs(gap) / np.sqrt(pooled * np.maximum(1 - pooled, 1e-9) * (1 / pos.sum() + 1 / neg.sum()))
-    kept = np.sort(np.argsort(-strength, kind="stable")[: s.features])
-    slot = np.full(s.buckets, -1, np.int32)
-    slot[kept] = np.arange(len(kept))
-    scale = ratio[kept]
-    x = np.zeros((len(labels), len(kept)), np.float32)
-    for i, found in enumerate(ids):
-        hit = slot[found]
-        x[i, hit[hit >= 0]] = 1
+def log_ratio(pos, neg, n_pos: int, n_neg: int, smooth: float):
+    """Naive Bayes log-count ratio of a feature found in ``pos`` and ``neg`` documents of the two classes."""
+    return np.log((pos + smooth) / (n_pos + 2 * smooth)) - np.log((neg + smooth) / (n_neg + 2 * smooth))
+
+
+def train(labels: np.ndarray, slots: list[np.ndarray], scale: np.ndarray, s: Settings) -> tuple[np.ndarray, float]:
+    """Logistic regression on scaled presence: full-batch descent with momentum. Weights times scale, and bias."""
+    pos = labels == 1
+    x = np.zeros((len(labels), len(scale)), np.float32)
+    for i, found in enumerate(slots):
+        x[i, found] = 1
     x *= scale.astype(np.float32)
-    weight, bias = np.zeros(len(kept)), np.log(pos.sum() / neg.sum())
-    step, speed = s.rate / max(float(np.mean((x * x).sum(axis=1))), 1e-9), np.zeros(len(kept))
-    target = labels.astype(np.float64)
-    share = np.where(pos, 0.5 * len(labels) / pos.sum(), 0.5 * len(labels) / neg.sum()) ** 0.5
-    for _ in range(s.epochs):  # full-batch descent with momentum
+    weight, bias, speed = np.zeros(len(scale)), float(np.log(pos.sum() / (~pos).sum())), np.zeros(len(scale))
+    step = s.rate / max(float(np.mean((x * x).sum(axis=1))), 1e-9)
+    target = pos.astype(np.float64)
+    share = np.where(pos, 0.5 * len(labels) / pos.sum(), 0.5 * len(labels) / (~pos).sum()) ** 0.5
+    for _ in range(s.epochs):
         p = 1 / (1 + np.exp(-np.clip(x @ weight + bias, -50, 50)))
         error = (p - target) * share
         speed = 0.9 * speed - step * 8 * (x.T @ error / len(labels) + s.penalty * weight)
         weight += speed
         bias -= 0.5 * error.mean()
-    return Model(slot, weight * scale, float(bias))
+    return weight * scale, bias
+
+
+def present(text: str, s: Settings) -> np.ndarray:
+    ids, _ = document_features(text, s.sizes, s.buckets, True)
+    return ids[ids < s.buckets].astype(np.int64)
 
 
 def score_texts(texts: list[str], model: Model, s: Settings) -> np.ndarray:
@@ -97,8 +95,41 @@ def score_texts(texts: list[str], model: Model, s: Settings) -> np.ndarray:
 
 
 def fit(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> Model:
-    known, ids, _ = labelled_sample(docs, labels, "toxic", s.rows, s.folds, s.sizes, s.buckets, fold_case=True)
-    return train((known > 0).astype(np.int64), ids, s)
+    """Features are counted and chosen in Spark; the driver gets the chosen ones and, per sampled document,
+    which of them it has."""
+    ship(docs.sparkSession)
+    sample = labelled_sample(docs, labels, "toxic", s.rows, s.folds).select((F.col("label") > 0).alias("label"), "text")
+    n_pos, n_neg = sample.agg(F.count_if("label"), F.count_if(~F.col("label"))).first()
+    if not n_pos or not n_neg:
+        return Model(np.full(s.buckets, -1, np.int32), np.zeros(1), -50.0)
+
+    def counted(batches):
+        for batch in batches:
+            seen = [present(t, s) for t in texts_of(batch.column(1))]
+            label = batch.column(0).to_numpy(zero_copy_only=False)
+            of = [np.concatenate([x for x, y in zip(seen, label) if y == side] or [np.zeros(0, np.int64)]) for side in (True, False)]
+            ids = np.unique(np.concatenate(of))
+            tally = [np.bincount(np.searchsorted(ids, x), minlength=len(ids)) for x in of]
+            yield pa.RecordBatch.from_arrays([pa.array(ids), *[pa.array(t.astype(np.int64)) for t in tally]], names=["bucket", "pos", "neg"])
+
+    found = sample.mapInArrow(counted, "bucket long, pos long, neg long").groupBy("bucket").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
+    pooled = (F.col("pos") + F.col("neg") + s.smooth) / F.lit(n_pos + n_neg + 2 * s.smooth)
+    strength = F.abs(F.col("pos") / n_pos - F.col("neg") / n_neg) / F.sqrt(pooled * F.greatest(1 - pooled, F.lit(1e-9)))
+    best = found.orderBy(strength.desc(), "bucket").limit(s.features).toArrow().sort_by("bucket")
+    kept = best.column("bucket").to_numpy()
+    scale = log_ratio(best.column("pos").to_numpy(), best.column("neg").to_numpy(), n_pos, n_neg, s.smooth)
+    slot = np.full(s.buckets, -1, np.int32)
+    slot[kept] = np.arange(len(kept))
+    shared = docs.sparkSession.sparkContext.broadcast(slot)
+
+    def slots(batches):
+        for batch in batches:
+            hit = [shared.value[present(t, s)] for t in texts_of(batch.column(1))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([h[h >= 0].tobytes() for h in hit], pa.binary())], names=["label", "slots"])
+
+    got = sample.mapInArrow(slots, "label boolean, slots binary").toArrow().sort_by([("label", "ascending"), ("slots", "ascending")])
+    weight, bias = train(np.array(got.column("label").to_pylist(), np.int64), [np.frombuffer(x.as_py(), np.int32) for x in got.column("slots")], scale, s)
+    return Model(slot, weight, bias)
 
 
 def apply(docs: DataFrame, model: Model, s: Settings = Settings()) -> DataFrame:
