@@ -74,24 +74,47 @@ def thresholds(sized: DataFrame, goals: DataFrame, n_sources: int) -> DataFrame:
     return join_bounded(goals, cut, ["source"], "left", n_sources).withColumn("cut", F.coalesce("cut", F.lit(-1)))
 
 
-def mix(docs: DataFrame, weights: tuple[int, ...] = (3, 1, 2), share: float = 1.5, limit: float = 2.0, keep: list[str] | None = None) -> DataFrame:
-    """One row per document with the number of words the mix takes from it.
+def measured(docs: DataFrame) -> DataFrame:
+    """doc_id, source, and further columns of ``docs``, with ``size`` (words) and ``h``."""
+    size = F.coalesce(F.regexp_count(F.col("text"), F.lit(SPACE_WORDS)), F.lit(0)).cast("long")
+    return docs.withColumns({"source": F.col("source").cast("string"), "size": size, "h": hash_of()})
+
+
+def plan(narrow: DataFrame, weights: tuple[int, ...], share: float, limit: float) -> tuple[DataFrame, int]:
+    """Per source: size, target, copies and hash threshold; and how many sources there are.
+    ``narrow`` (source, size, h) is passed over four times."""
+    totals = materialize(narrow.groupBy("source").agg(F.sum("size").alias("source_size")), "mix-totals")
+    n_sources = totals.count()
+    return materialize(thresholds(narrow, targets(totals, weights, share, limit), n_sources), "mix-cuts"), n_sources
+
+
+def taken(rows: DataFrame, cuts: DataFrame, n_sources: int) -> DataFrame:
+    """Rows with their source's size and target, how often the mix takes them, and how many words that is."""
+    times = F.col("copies") + F.when(F.col("h") <= F.col("cut"), 1).otherwise(0)
+    out = join_bounded(rows, cuts, ["source"], "inner", n_sources)
+    return out.withColumn("times", times.cast("long")).withColumn("taken", F.col("size") * F.col("times"))
+
+
+def mix(docs: DataFrame, weights: tuple[int, ...] = (3, 1, 2), share: float = 1.5, limit: float = 2.0) -> DataFrame:
+    """One row per document: doc_id, source, size, source_size, target, times, taken.
 
     Sources weigh ``weights`` in turn by code point (null last) and share ``share`` times all words; no source
-    gets more than ``limit`` times its own words. ``keep`` names columns to carry along.
+    gets more than ``limit`` times its own words.
     The text is read once; all later passes run over a narrow table. Row skew does no harm: every aggregate
     combines map-side and per-source rows are broadcast, after their number is checked.
     """
-    size = F.coalesce(F.regexp_count(F.col("text"), F.lit(SPACE_WORDS)), F.lit(0)).cast("long")
-    extra = [c for c in keep or [] if c not in ("doc_id", "source")]
-    sized = materialize(docs.select("doc_id", F.col("source").cast("string").alias("source"), *extra, size.alias("size"), hash_of().alias("h")), "mix")
-    totals = materialize(sized.groupBy("source").agg(F.sum("size").alias("source_size")), "mix-totals")
-    n_sources = totals.count()
-    cuts = materialize(thresholds(sized, targets(totals, weights, share, limit), n_sources), "mix-cuts")
-    taken = F.col("size") * (F.col("copies") + F.when(F.col("h") <= F.col("cut"), 1).otherwise(0))
-    out = join_bounded(sized, cuts, ["source"], "inner", n_sources)
-    return out.select("doc_id", "size", "source_size", "target", taken.cast("long").alias("taken"), "source", *extra,
-                      (F.col("copies") + F.when(F.col("h") <= F.col("cut"), 1).otherwise(0)).alias("copies"))
+    narrow = materialize(measured(docs).select("doc_id", "source", "size", "h"), "mix")
+    cuts, n_sources = plan(narrow, weights, share, limit)
+    return taken(narrow, cuts, n_sources).select("doc_id", "source", "size", "source_size", "target", "times", "taken")
+
+
+def mixed_documents(docs: DataFrame, weights: tuple[int, ...] = (3, 1, 2), share: float = 1.5, limit: float = 2.0) -> DataFrame:
+    """The documents of the mix, as often as it takes them, with the columns of ``docs``. Texts are read twice and
+    never shuffled or sorted: the thresholds are a filter."""
+    narrow = materialize(measured(docs).select("source", "size", "h"), "mix")
+    cuts, n_sources = plan(narrow, weights, share, limit)
+    out = taken(measured(docs), cuts, n_sources).filter("times > 0")
+    return out.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("times").cast("int")))).select(*docs.columns)
 
 
 ORACLE = r"""

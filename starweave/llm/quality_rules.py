@@ -15,7 +15,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from starweave.llm.text import find_words, groups_of, id_and_text, runs, texts_of
+from starweave.llm.text import find_words, groups_of, id_and_text, keep_rows, runs, texts_of
 from starweave.plans.scratch import ship
 
 # Fixed values of the contract.
@@ -162,3 +162,8 @@ def quality_rules(docs: DataFrame, limits: Limits = Limits()) -> DataFrame:
                 yield pa.RecordBatch.from_arrays(cols, names=names)
 
     return id_and_text(docs).mapInArrow(rows, SCHEMA)
+
+
+def keep_good(docs: DataFrame, limits: Limits = Limits()) -> DataFrame:
+    """The documents that break no rule, all columns as they are."""
+    return keep_rows(docs, lambda texts: measure(texts, limits)["kept"])

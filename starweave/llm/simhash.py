@@ -21,11 +21,11 @@ from math import comb
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from starweave.llm.bktree import Forest
-from starweave.llm.text import groups_of, id_and_text, texts_of
+from starweave.llm.text import groups_of, texts_of
 from starweave.operators.edges import canonical_edges
 from starweave.operators.local_cc import union
 from starweave.plans.methods import partition_aware
@@ -82,16 +82,21 @@ def fingerprints_of(texts: list[str], s: Settings) -> np.ndarray:
 
 
 def fingerprints(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
-    """(doc_id, fp): the fingerprint as a signed long. A narrow map over the scan."""
+    """(doc_id, fp, row): the fingerprint as a signed long, and a hash of the whole row. A narrow map over the scan."""
     ship(docs.sparkSession)
+    rows_of = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), row_key(docs))
 
     def rows(batches):
         for batch in batches:
             texts = texts_of(batch.column(1))
             for a, b in groups_of(texts, 4_000_000):
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(fingerprints_of(texts[a:b], s).view(np.int64))], names=["doc_id", "fp"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(fingerprints_of(texts[a:b], s).view(np.int64)), batch.column(2).slice(a, b - a)], names=["doc_id", "fp", "row"])
 
-    return id_and_text(docs).mapInArrow(rows, "doc_id long, fp long")
+    return rows_of.mapInArrow(rows, "doc_id long, fp long, row long")
+
+
+def row_key(docs: DataFrame) -> Column:
+    return F.xxhash64(*[F.col(c).cast("string") for c in ("doc_id", "text") if c in docs.columns]).alias("row")
 
 
 def block_masks(n: int, s: Settings) -> list[int]:
@@ -158,13 +163,27 @@ def components(fps: DataFrame, n: int, s: Settings = Settings()) -> DataFrame:
     return partition_aware(edges, filtering=True, tau=s.local_edges).labels.select(F.col("node").alias("fp"), F.col("component").alias("root"))
 
 
-def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
-    """One row per document: doc_id, fingerprint (16 hexadecimal digits), component_id.
-    ``docs`` is read once."""
+def grouped(docs: DataFrame, s: Settings = Settings()) -> tuple[DataFrame, DataFrame]:
+    """Rows (doc_id, fp, row), and per distinct fp its component: (fp, root, component_id). ``docs`` is read once."""
     prints = materialize(fingerprints(docs, s), "fingerprints")
-    distinct = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("copies")), "distinct")
+    distinct = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "distinct")
     n = distinct.count()
     rooted = distinct.join(components(distinct.select("fp"), n, s), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     rooted = materialize(rooted, "rooted")
-    named = rooted.join(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "root").select("fp", "component_id")
+    return prints, rooted.join(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "root").select("fp", "root", "component_id")
+
+
+def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
+    """One row per document: doc_id, fingerprint (16 hexadecimal digits), component_id."""
+    prints, named = grouped(docs, s)
     return prints.join(named, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+def one_of_each(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
+    """One document of each component, with the columns of ``docs``: that of least id, null ids last, and of
+    least row hash where ids are equal. Texts are shuffled once, by row hash."""
+    prints, named = grouped(docs, s)
+    rank = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
+    winners = prints.join(named.select("fp", "root"), "fp").groupBy("root").agg(F.min(rank)["row"].alias("row")).select("row")
+    kept = docs.withColumn("_row", row_key(docs)).join(winners.withColumnRenamed("row", "_row"), "_row", "left_semi")
+    return kept.dropDuplicates(["_row"]).select(*docs.columns)
