@@ -13,6 +13,7 @@ empty table gives no rows. Very long texts are cut into many windows. Further co
 
 from __future__ import annotations
 
+import re
 import zlib
 from dataclasses import dataclass
 
@@ -22,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from starweave.llm.text import id_and_text, texts_of
+from starweave.llm.text import groups_of, id_and_text, texts_of
 from starweave.plans.scratch import materialize, ship
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
@@ -33,7 +34,7 @@ class Settings:
     vocabulary: str = ""
     window: int = 2048
     end_id: int = 1
-    cache: int = 1_000_000
+    cache: int = 1_500_000
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
@@ -42,29 +43,53 @@ def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-class WordCache:
+# Words of these characters alone are cut into the tokenizer's own units here: runs of letters, single digits,
+# runs of the rest, and the contractions. For them lower case and composition are the same in any library.
+_PLAIN = re.compile(r"[!-~À-ÖØ-öø-ÿ]*").fullmatch
+_UNITS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^a-z0-9ß-öø-ÿ]+").findall
+
+
+class _Units(dict):
+    """Ids of a unit, asked of the tokenizer once."""
+
+    def __init__(self, machine):
+        self.encode = machine.encode
+
+    def __missing__(self, unit: str) -> bytes:
+        ids = self[unit] = np.array(self.encode(unit, add_special_tokens=False).ids, "<u4").tobytes()
+        return ids
+
+
+class WordCache(dict):
     """Ids by white-space separated word. A word's ids don't depend on what surrounds it: the tokenizer drops
-    white space and merges only within what lies between; it has no token that holds a space."""
+    white space and merges only within what lies between; it has no token that holds a space. What isn't
+    plain, or may hold a special token, goes to the tokenizer whole."""
 
     def __init__(self, path: str, limit: int):
         from tokenizers import Tokenizer
 
         self.machine = Tokenizer.from_file(path)
+        self.units = _Units(self.machine)
         self.limit = limit
-        self.ids: dict[str, bytes] = {}
-
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        """The ids of each text as unsigned 32-bit integers."""
-        split = [t.split(" ") if "\n" not in t else t.replace("\n", " ").split(" ") for t in texts]
-        if len(self.ids) > self.limit:
-            self.ids.clear()
-        known = self.ids
-        new = list({w for words in split for w in words if w not in known})
-        for i in range(0, len(new), 50_000):
-            part = new[i : i + 50_000]
-            for w, e in zip(part, self.machine.encode_batch_fast(part, add_special_tokens=False)):
-                known[w] = np.array(e.ids, "<u4").tobytes()
-        return [np.frombuffer(b"".join(map(known.__getitem__, words)), "<u4") for words in split]
+
+    def __missing__(self, word: str) -> bytes:
+        if _PLAIN(word) and "<|" not in word:
+            ids = b"".join(map(self.units.__getitem__, _UNITS(word.lower())))
+        else:
+            ids = np.array(self.machine.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
+        self[word] = ids
+        return ids
+
+    def encode(self, text: str) -> bytes:
+        """The ids of a text as little-endian unsigned 32-bit integers."""
+        return b"".join(map(self.__getitem__, text.replace("\n", " ").split(" ")))
+
+    def trim(self) -> None:
+        """Forget all words beyond the limit; called between groups of texts."""
+        if len(self) > self.limit:
+            self.clear()
+        if len(self.units) > self.limit:
+            self.units.clear()
 
 
 _caches: dict[str, WordCache] = {}
@@ -85,22 +110,19 @@ def cut(docs: DataFrame, s: Settings) -> DataFrame:
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         cache = cache_of(s)
+        end, width = np.uint32(s.end_id).astype("<u4").tobytes(), 4 * s.window
         for batch in batches:
-            texts, at = texts_of(batch.column(1)), 0
-            while at < len(texts):
-                stop, chars = at, 0
-                while stop < len(texts) and (stop == at or chars < 4_000_000):
-                    chars += len(texts[stop])
-                    stop += 1
+            texts = texts_of(batch.column(1))
+            for a, b in groups_of(texts, 4_000_000):
                 out: list[list] = [[], [], [], [], []]
-                for doc, ids in zip(batch.column(0).slice(at, stop - at).to_pylist(), cache.encode(texts[at:stop])):
-                    ids = np.append(ids, np.uint32(s.end_id)).astype("<u4")
-                    for start in range(0, len(ids), s.window):
-                        piece = ids[start : start + s.window]
-                        for col, x in zip(out, (doc, start, len(piece), zlib.crc32(piece.tobytes()), len(ids))):
+                for doc, text in zip(batch.column(0).slice(a, b - a).to_pylist(), texts[a:b]):
+                    ids = cache.encode(text) + end
+                    for start in range(0, len(ids), width):
+                        piece = ids[start : start + width]
+                        for col, x in zip(out, (doc, start // 4, len(piece) // 4, zlib.crc32(piece), len(ids) // 4)):
                             col.append(x)
+                cache.trim()
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=[x.split()[0] for x in PIECES.split(", ")])
-                at = stop
 
     return id_and_text(docs).mapInArrow(rows, PIECES)
 
