@@ -55,7 +55,8 @@ def fingerprint_and_edit(docs: DataFrame) -> DataFrame:
     """One row per document: its fingerprint, that of its edited text, and likenesses to it and to the next document.
 
     The edit replaces the last third by the start of the next document in descending order of ids. The order is
-    found on a narrow table; texts are shuffled once by row hash, and only the starts that are asked for travel again.
+    found on a narrow table; texts are shuffled once by row hash (both sides of the join read that one exchange, so
+    they must ask it for the same columns), and only the starts that are asked for travel again.
     """
     rows = id_and_text(docs).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
     rows = rows.withColumn("k", F.xxhash64("doc_id", "text"))
@@ -68,12 +69,13 @@ def fingerprint_and_edit(docs: DataFrame) -> DataFrame:
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = rows.repartition(parts, "k")
     given = with_signatures(dealt.dropDuplicates(["k"]).join(asked, "k"), "text", "next_sigs")
-    given = given.select(F.col("asker").alias("k"), F.expr("left(text, take)").alias("start"), "next_sigs", F.col("doc_id").alias("next_id"))
-    full = dealt.join(given, "k").withColumn("n_chars", F.char_length("text").cast("long"))
+    packed = F.unhex(F.array_join("next_sigs", ""))  # four bytes a signature on the way
+    given = given.select(F.col("asker").alias("k"), F.expr("left(text, take)").alias("start"), packed.alias("packed"), F.col("doc_id").alias("next_doc_id"))
+    full = dealt.join(given, "k").withColumn("next_sigs", F.regexp_extract_all(F.lower(F.hex("packed")), F.lit(".{8}"), F.lit(0))).withColumn("n_chars", F.char_length("text").cast("long"))
     full = full.withColumn("edited", F.concat(F.expr("left(text, cast(n_chars - floor(n_chars / 3) as int))"), F.col("start")))
     full = with_signatures(with_signatures(full, "text", "sigs"), "edited", "edited_sigs")
     return full.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), F.array_join("sigs", "").alias("fingerprint"), F.array_join("edited_sigs", "").alias("edited_fingerprint"),
-                       likeness(F.col("sigs"), F.col("edited_sigs")).alias("near_edited"), likeness(F.col("sigs"), F.col("next_sigs")).alias("near_next"))
+                       likeness(F.col("sigs"), F.col("edited_sigs")).alias("near_edited"), likeness(F.col("sigs"), F.col("next_sigs")).alias("near_next"), "next_doc_id")
 
 
 def near_duplicates(docs: DataFrame, least: float = 0.8) -> tuple[DataFrame, DataFrame]:
@@ -123,12 +125,12 @@ def oracle() -> str:
 
     return f"""
 WITH d AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
-n AS (SELECT *, length(text) AS n_chars, coalesce(lead(text) OVER w, first_value(text) OVER (ORDER BY doc_id DESC)) AS next FROM d WINDOW w AS (ORDER BY doc_id DESC)),
-e AS (SELECT doc_id, text, next, n_chars, left(text, n_chars - n_chars // 3) || left(next, n_chars // 3) AS edited FROM n),
-s1 AS (SELECT doc_id, text, next, n_chars, edited, sigs FROM ({sets('e', 'text', 'sigs')})),
-s2 AS (SELECT doc_id, next, n_chars, edited, sigs, edited_sigs FROM ({sets('s1', 'edited', 'edited_sigs')})),
-s3 AS (SELECT doc_id, n_chars, edited, sigs, edited_sigs, next_sigs FROM ({sets('s2', 'next', 'next_sigs')})),
+n AS (SELECT *, length(text) AS n_chars, coalesce(lead(text) OVER w, first_value(text) OVER (ORDER BY doc_id DESC)) AS next, coalesce(lead(doc_id) OVER w, max(doc_id) OVER ()) AS next_doc_id FROM d WINDOW w AS (ORDER BY doc_id DESC)),
+e AS (SELECT doc_id, next_doc_id, text, next, n_chars, left(text, n_chars - n_chars // 3) || left(next, n_chars // 3) AS edited FROM n),
+s1 AS (SELECT doc_id, next_doc_id, text, next, n_chars, edited, sigs FROM ({sets('e', 'text', 'sigs')})),
+s2 AS (SELECT doc_id, next_doc_id, next, n_chars, edited, sigs, edited_sigs FROM ({sets('s1', 'edited', 'edited_sigs')})),
+s3 AS (SELECT doc_id, next_doc_id, n_chars, edited, sigs, edited_sigs, next_sigs FROM ({sets('s2', 'next', 'next_sigs')})),
 j AS (SELECT *, len(list_intersect(sigs, edited_sigs)) AS x, len(list_intersect(sigs, next_sigs)) AS y FROM s3)
 SELECT doc_id, n_chars::BIGINT AS n_chars, sha256(edited) AS edited_sha256, array_to_string(sigs, '') AS fingerprint, array_to_string(edited_sigs, '') AS edited_fingerprint,
-       x::DOUBLE / (len(sigs) + len(edited_sigs) - x) AS near_edited, y::DOUBLE / (len(sigs) + len(next_sigs) - y) AS near_next
+       x::DOUBLE / (len(sigs) + len(edited_sigs) - x) AS near_edited, y::DOUBLE / (len(sigs) + len(next_sigs) - y) AS near_next, next_doc_id
 FROM j"""
