@@ -65,16 +65,20 @@ def _same(a: str, b: str) -> Column:
 
 def roots(parents: DataFrame, max_rounds: int = 64) -> DataFrame:
     """(conv_id, pos, root, depth) of a forest (conv_id, pos, parent): every pointer jumps to its target's
-    pointer until all name a root, about log2(longest chain) joins."""
-    jump = parents.select("conv_id", "pos", F.coalesce("parent", "pos").alias("root"), F.when(F.col("parent").isNull(), 0).otherwise(1).cast("long").alias("depth"))
-    jump = materialize(jump, "replies")
+    pointer until it names a root, about log2(longest chain) joins; only rows that aren't there yet are joined."""
+    top = F.col("parent").isNull()
+    first = parents.select("conv_id", "pos", F.coalesce("parent", "pos").alias("root"), F.when(top, 0).otherwise(1).cast("long").alias("depth"), top.alias("final"))
+    now = materialize(first, "replies")
+    settled, moving = now.filter("final"), now.filter("not final")
     for _ in range(max_rounds):
-        moved = Observation()
-        above = jump.filter("root <> pos").select(F.col("conv_id").alias("c"), F.col("pos").alias("p"), F.col("root").alias("up"), F.col("depth").alias("more"))
-        jump = jump.join(above, _same("conv_id", "c") & (F.col("root") == F.col("p")), "left").observe(moved, F.count("up").alias("n"))
-        jump = materialize(jump.select("conv_id", "pos", F.coalesce("up", "root").alias("root"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth")), "replies")
-        if not moved.get["n"]:
-            return jump
+        left = Observation()
+        target = settled.unionByName(moving).select(F.col("conv_id").alias("c"), F.col("pos").alias("p"), F.col("root").alias("up"), F.col("depth").alias("more"), F.col("final").alias("there"))
+        jumped = moving.join(target, _same("conv_id", "c") & (F.col("root") == F.col("p")))
+        jumped = jumped.select("conv_id", "pos", F.col("up").alias("root"), (F.col("depth") + F.col("more")).alias("depth"), F.col("there").alias("final"))
+        now = materialize(jumped.observe(left, F.count_if(~F.col("final")).alias("n")), "replies")
+        settled, moving = settled.unionByName(now.filter("final")), now.filter("not final")
+        if not left.get["n"]:
+            return settled.drop("final")
     raise RuntimeError(f"reply chains aren't resolved after {max_rounds} rounds")
 
 
