@@ -29,8 +29,14 @@ def by_md5(rho: int, seed: int | None = None) -> Partition:
 
 def by_map(table: Mapping[int, int], default: int = 0) -> Partition:
     """An explicit assignment, for small worked examples."""
-    pairs = [F.lit(x) for kv in table.items() for x in kv]
-    return lambda v: F.coalesce(F.try_element_at(F.create_map(*pairs), v.cast("int")), F.lit(default)).cast("int")
+
+    def xi(v: Column) -> Column:
+        found = F.lit(default)
+        for node, part in table.items():
+            found = F.when(v == node, part).otherwise(found)
+        return found.cast("int")
+
+    return xi
 
 
 def partition_balance(edges: DataFrame, xi: Partition) -> DataFrame:

@@ -187,7 +187,6 @@ def _windows(spark: SparkSession, sf_dir: str, *size: str) -> DataFrame:
 def around_queries() -> dict[str, tuple[Query, str]]:
     e3, e5 = sql.canonical(GRAPHS["g03"].sql), sql.canonical(GRAPHS["g05"].sql)
     t = load
-    prev = W.partitionBy("user_id").orderBy("ts", "event_id")
     hour = "epoch(ts)::BIGINT"
 
     def asof(s: SparkSession, d: str) -> DataFrame:
@@ -201,7 +200,11 @@ def around_queries() -> dict[str, tuple[Query, str]]:
         orders = t(s, d, "orders").select("o_totalprice")
         return orders.join(F.broadcast(days), (F.col("o_totalprice") >= F.col("low")) & (F.col("o_totalprice") < F.col("high"))).groupBy(F.col("id").alias("band")).agg(F.count("*").alias("n_orders"))
 
-    dot = F.aggregate(F.zip_with(F.transform("embedding", lambda x: x.cast("double")), F.transform("embedding", lambda x: x.cast("double")), lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
+    def norm2(s: SparkSession, d: str) -> DataFrame:
+        v = F.transform("embedding", lambda x: x.cast("double"))
+        dot = F.aggregate(F.zip_with(v, v, lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
+        return t(s, d, "embeddings").select("vec_id", F.round(dot, 5).alias("norm2"))
+
     return {
         "q_semi_join": (lambda s, d: t(s, d, "customer").join(t(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey"), "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)"),
         "q_anti_join": (lambda s, d: t(s, d, "part").join(edges_of(s, d, "g04").select(F.explode(F.array("hi", "lo")).alias("p")), F.col("p_partkey") == F.col("p"), "left_anti").select("p_partkey"),
@@ -214,11 +217,11 @@ def around_queries() -> dict[str, tuple[Query, str]]:
                             "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())"),
         "q_rank_components": (lambda s, d: analytics.component_sizes(labels(s, d, "g03", "union_find")).select("component", "n_nodes", F.dense_rank().over(W.orderBy(F.desc("n_nodes"))).cast("long").alias("rk")).filter("rk <= 3"),
                               f"SELECT component, n_nodes, rk FROM (SELECT component, count(*) AS n_nodes, dense_rank() OVER (ORDER BY count(*) DESC) AS rk FROM ({sql.components(GRAPHS['g03'].sql)}) GROUP BY component) WHERE rk <= 3"),
-        "q_running_sum": (lambda s, d: t(s, d, "events").select("event_id", F.sum("event_id").over(prev.rowsBetween(W.unboundedPreceding, 0)).alias("so_far")), "SELECT event_id, sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)::BIGINT AS so_far FROM events"),
+        "q_running_sum": (lambda s, d: t(s, d, "events").select("event_id", F.sum("event_id").over(W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(W.unboundedPreceding, 0)).alias("so_far")), "SELECT event_id, sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)::BIGINT AS so_far FROM events"),
         "q_set_ops": (lambda s, d: edges_of(s, d, "g01").intersect(edges_of(s, d, "g03")).unionByName(edges_of(s, d, "g05").exceptAll(edges_of(s, d, "g05").filter("lo % 2 = 0"))), f"SELECT hi, lo FROM ({e3}) UNION ALL SELECT hi, lo FROM ({e5}) WHERE lo % 2 <> 0"),
         "q_topk_hubs": (lambda s, d: degree_stats(edges_of(s, d, "g12")).orderBy(F.desc("degree"), "node").limit(5), f"SELECT node, count(*) AS degree FROM (SELECT unnest([hi, lo]) AS node FROM ({sql.canonical(GRAPHS['g12'].sql)})) GROUP BY node ORDER BY degree DESC, node LIMIT 5"),
         "q_json_prop": (lambda s, d: t(s, d, "events").groupBy(F.get_json_object("props", "$.k").cast("long").alias("k")).agg(F.count("*").alias("n"), F.min("event_id").alias("least")), "SELECT json_extract_string(props, '$.k')::BIGINT AS k, count(*) AS n, min(event_id) AS least FROM events GROUP BY 1"),
-        "q_array_dot": (lambda s, d: t(s, d, "embeddings").select("vec_id", F.round(dot, 5).alias("norm2")), "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)), 5) AS norm2 FROM embeddings"),
+        "q_array_dot": (norm2, "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)), 5) AS norm2 FROM embeddings"),
         "q_tumbling_window": (lambda s, d: _windows(s, d, "1 day"), f"SELECT floor({hour} / 86400)::BIGINT * 86400 AS starts, event_type, count(*) AS n FROM events GROUP BY 1, 2"),
         "q_sliding_window": (lambda s, d: _windows(s, d, "2 days", "1 day"), f"SELECT (floor({hour} / 86400)::BIGINT - k) * 86400 AS starts, event_type, count(*) AS n FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY 1, 2"),
         "q_session_window": (lambda s, d: _ts(t(s, d, "events")).groupBy(F.session_window("ts", "6 hours").alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.unix_micros("w.start").alias("starts"), "n"),
