@@ -16,34 +16,48 @@ from starweave.operators.stars import large_star, small_star
 from starweave.plans.rounds import NotConverged, Result, RoundStore, start
 from starweave.plans.scratch import materialize, ship
 
-#: The threshold under which the rest is solved in one task, and the rows a task is given beyond it.
-TAU, EDGES_PER_TASK = 20_000_000, 4_000_000
+#: The most edges that are solved in one task, the bytes an edge takes there, and the edges a task of the closing
+#: step is given.
+TAU, LOCAL_BYTES, EDGES_PER_TASK = 20_000_000, 100, 4_000_000
 
 
 def tasks_of(edges: DataFrame) -> int:
     return int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
+def auto_tau(edges: DataFrame) -> int:
+    """TAU, or what a quarter of an executor's memory (the driver's, in local mode) holds, if that's less."""
+    conf = edges.sparkSession.sparkContext.getConf()
+    local = conf.get("spark.master", "").startswith("local[") or conf.get("spark.master", "") == "local"
+    size = conf.get("spark.driver.memory" if local else "spark.executor.memory", "1g").lower().rstrip("b")
+    scale = {"k": 1 << 10, "m": 1 << 20, "g": 1 << 30, "t": 1 << 40}.get(size[-1:])
+    held = int(float(size[:-1]) * scale) if scale else int(size)
+    return min(TAU, held // (4 * LOCAL_BYTES))
+
+
 def auto_rho(edges: DataFrame, n_edges: int) -> int:
-    """As many partitions as shuffle tasks, and more where a task would get over EDGES_PER_TASK edges."""
+    """As many partitions as shuffle tasks, and more where a task would get over EDGES_PER_TASK edges. Whole
+    partitions share a task of the closing step where there are more of them than that."""
     return max(tasks_of(edges), -(-n_edges // EDGES_PER_TASK))
 
 
-def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | None = None, filtering: bool = True, tau: int = TAU, stop: str = "no_change",
+def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | None = None, filtering: bool = True, tau: int | None = None, stop: str = "no_change",
                     max_rounds: int = 200, strategy: str = "agg_join", finish: str = "union_find", larger: str = "flag", seed: int = 0) -> Result:
     """Star steps that link nodes to the least node of their own partition, then one independent pass per partition.
 
     ``filtering`` takes settled edges out of later rounds; with it, once at most ``tau`` edges are left they are
-    solved in one task (0: never). ``stop``: ``no_change`` ends when neither step modifies an edge, ``drained``
+    solved in one task (0: never; None: as many as its memory holds). ``stop``: ``no_change`` ends when neither step modifies an edge, ``drained``
     (with filtering) when no edge is left.
     """
     if stop not in ("no_change", "drained") or (stop == "drained" and not filtering):
         raise ValueError("stop is 'no_change', or 'drained' with filtering")
     ship(edges.sparkSession)
+    tau = auto_tau(edges) if tau is None else tau
     name = f"filtered_tau{'' if tau else '0'}" if filtering else "base"
     store = RoundStore(edges.sparkSession, name, rho or 0, tau if filtering else 0)
     out = start(edges, store)
     rho = store.rho = rho or auto_rho(edges, store.edges)
+    tasks = min(rho, auto_rho(edges, store.edges))
     xi = xi or by_hash(rho, seed)
     round_ = 0
     while store.edges:
@@ -62,7 +76,7 @@ def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | No
         if stop == "no_change" and not one["modified_edges"] + two["modified_edges"]:
             break
     forest = out.select("hi", "lo").unionByName(store.settled_edges())
-    return Result(finalize(forest, xi, max(1, min(rho, 4 * tasks_of(edges))) if rho < EDGES_PER_TASK else rho, finish), forest, store.rows, round_ + 1)
+    return Result(finalize(forest, xi, tasks, finish), forest, store.rows, round_ + 1)
 
 
 def alternating(edges: DataFrame, max_rounds: int = 200, strategy: str = "agg_join") -> Result:
