@@ -1,8 +1,8 @@
 """One star step over all nodes: every neighbour of a node is re-linked to a smaller one.
 
 A step reads edges (hi, lo) and writes edges (hi, lo, leaf, set_id). The neighbourhood is never gathered
-in a list; what a step needs of it are minima by (node, partition) and by node, which combine map-side,
-so a hub costs each task one row per partition it has seen. Targets are then joined back to the edges.
+in a list; what a step needs of it are minima by (node, partition), which combine map-side, and over these
+by node, so a hub costs each task one row per partition it has seen. Targets are then joined back to the edges.
 
 Large step, at u, for each larger neighbour v: link v to the least node of v's partition among u and its
 neighbours, or, if that's v itself, to the least of all. Small step, at u, for each smaller neighbour and
@@ -51,23 +51,33 @@ def _with_leaf(edges: DataFrame) -> DataFrame:
     return edges if "leaf" in edges.columns else edges.withColumn("leaf", F.lit(False))
 
 
+#: Codes of the sets while repeats are dropped; the largest wins, and integers stay in hash aggregation.
+SETS = ("cc", "in", "out")
+
+
 def _routed(rows: DataFrame, modified: Column, filtering: bool) -> Step:
     """Count what changed, drop repeats (a tag once given stays), count what is left."""
     before, after = Observation(), Observation()
     rows = rows.observe(before, F.count("*").alias("input_rows"), F.sum(modified.cast("long")).alias("modified_edges"))
     if filtering:
-        out = rows.groupBy("hi", "lo").agg(F.max("leaf").alias("leaf"), F.max("set_id").alias("set_id"))
+        out = rows.groupBy("hi", "lo").agg(F.max("leaf").alias("leaf"), F.max("set_code").alias("set_code"))
+        name = F.element_at(F.array(*[F.lit(x) for x in SETS]), F.col("set_code") + 1)
+        out = out.select("hi", "lo", "leaf", name.alias("set_id"))
     else:
         out = rows.select("hi", "lo").distinct().withColumns({"leaf": F.lit(False), "set_id": F.lit("out")})
     one = lambda name: F.sum((F.col("set_id") == name).cast("long"))
     return Step(out.observe(after, one("out").alias("output_edges"), one("in").alias("case1_edges"), one("cc").alias("case2_edges")), before, after)
 
 
-def _joined(rows: DataFrame, by_part: DataFrame, by_node: DataFrame, xi: Partition | None) -> DataFrame:
-    """Rows (u, v, pv) with the minima of their node. Without partitions both are by node."""
-    if xi is None:
-        return rows.join(by_node, "u").withColumn("loc", F.col("glob"))
-    return rows.join(by_part.join(by_node, "u"), ["u", "pv"])
+def _code(name: str) -> Column:
+    return F.lit(SETS.index(name))
+
+
+def _minima(seen: DataFrame, xi: Partition | None, by_part: dict[str, Column], by_node: dict[str, Column]) -> DataFrame:
+    """Minima by (u, pv), and over them by u. There are at most rho rows per node left then, whatever its
+    degree, so the window is safe for hubs."""
+    keys = ["u"] if xi is None else ["u", "pv"]
+    return seen.groupBy(*keys).agg(*[c.alias(n) for n, c in by_part.items()]).withColumns({n: c if xi is None else c.over(W.partitionBy("u")) for n, c in by_node.items()})
 
 
 def large_star(edges: DataFrame, xi: Partition | None = None, filtering: bool = False, strategy: str = "agg_join", hold: Hold | None = None) -> Step:
@@ -76,11 +86,10 @@ def large_star(edges: DataFrame, xi: Partition | None = None, filtering: bool =
     u, v, pv = F.col("u"), F.col("v"), F.col("pv")
     seen = both_ways(edges, "leaf").withColumn("pv", _part(xi, v))
     if strategy == "agg_join":
-        by_part = seen.groupBy("u", "pv").agg(F.min("v").alias("loc"), F.min("leaf").alias("tagged"))
-        whole = by_part if xi is not None else seen.select("u", v.alias("loc"), F.col("leaf").alias("tagged"))
-        by_node = whole.groupBy("u").agg(F.min("loc").alias("glob"), F.min("tagged").alias("all_leaf"))
+        over = (lambda c: c) if xi is None else F.min
+        least = _minima(seen, xi, {"loc": F.min("v"), "tagged": F.min("leaf")}, {"glob": over(F.col("loc")), "all_leaf": over(F.col("tagged"))})
         mine = edges.select(F.col("lo").alias("u"), F.col("hi").alias("v")).withColumn("pv", _part(xi, v))
-        rows = _joined(mine, by_part.drop("tagged"), by_node, xi)
+        rows = mine.join(least, ["u"] if xi is None else ["u", "pv"])
     elif strategy == "window":
         node, part = W.partitionBy("u"), W.partitionBy("u", "pv")
         rows = seen.repartition("u").withColumns({"loc": F.min("v").over(part), "glob": F.min("v").over(node), "all_leaf": F.min("leaf").over(node)}).filter(v > u)
@@ -96,7 +105,7 @@ def large_star(edges: DataFrame, xi: Partition | None = None, filtering: bool =
     finished = (u == glob) & F.col("all_leaf") if filtering else F.lit(False)
     stays = finished if hold is None else finished | hold(u, glob)
     target = F.when(stays, u).when(loc != v, loc).otherwise(glob)
-    rows = rows.select(v.alias("hi"), target.alias("lo"), F.lit(False).alias("leaf"), F.when(finished, "cc").otherwise("out").alias("set_id"), u.alias("was"))
+    rows = rows.select(v.alias("hi"), target.alias("lo"), F.lit(False).alias("leaf"), F.when(finished, _code("cc")).otherwise(_code("out")).alias("set_code"), u.alias("was"))
     return _routed(rows, F.col("lo") != F.col("was"), filtering)
 
 
@@ -110,13 +119,15 @@ def small_star(edges: DataFrame, xi: Partition | None = None, filtering: bool =
     if strategy == "agg_join":
         seen = mine.withColumn("has_larger", F.lit(False))
         seen = seen.unionByName(flags) if filtering and larger == "flag" else seen
-        by_part = seen.groupBy("u", "pv").agg(F.min("v").alias("loc"), F.max("has_larger").alias("has_larger"))
-        whole = by_part if xi is not None else seen.select("u", "pv", v.alias("loc"), "has_larger")
-        by_node = whole.groupBy("u").agg(F.min("loc").alias("glob"), F.min(own).alias("own"), F.max("has_larger").alias("has_larger")).filter(F.col("glob").isNotNull())
+        if xi is None:
+            least = _minima(seen, xi, {"loc": F.min("v"), "has_larger": F.max("has_larger")}, {"glob": F.col("loc"), "own": F.col("loc")})
+        else:
+            least = _minima(seen, xi, {"loc": F.min("v"), "larger_here": F.max("has_larger")}, {"glob": F.min("loc"), "own": F.min(own), "has_larger": F.max("larger_here")})
+        least = least.filter(F.col("loc").isNotNull())
         if filtering and larger == "semi":
             above = edges.select(F.col("lo").alias("u")).distinct().withColumn("_above", F.lit(True))
-            by_node = by_node.join(above, "u", "left").withColumn("has_larger", F.coalesce("_above", F.lit(False))).drop("_above")
-        rows = _joined(mine, by_part.drop("has_larger"), by_node, xi)
+            least = least.join(above, "u", "left").withColumn("has_larger", F.coalesce("_above", F.lit(False))).drop("_above")
+        rows = mine.join(least, ["u"] if xi is None else ["u", "pv"])
     elif strategy == "window":
         node, part = W.partitionBy("u"), W.partitionBy("u", "pv")
         seen = mine.withColumn("has_larger", F.lit(False))
@@ -137,5 +148,5 @@ def small_star(edges: DataFrame, xi: Partition | None = None, filtering: bool =
     last = itself & ~F.col("has_larger") if filtering else F.lit(False)
     rows = rows.select(
         F.when(itself, u).otherwise(v).alias("hi"), F.when(itself, F.coalesce("own", "glob")).when(loc != v, loc).otherwise(glob).alias("lo"),
-        (last & F.col("own").isNull()).alias("leaf"), F.when(last & F.col("own").isNotNull(), "in").otherwise("out").alias("set_id"), (~itself).alias("moved"))
+        (last & F.col("own").isNull()).alias("leaf"), F.when(last & F.col("own").isNotNull(), _code("in")).otherwise(_code("out")).alias("set_code"), (~itself).alias("moved"))
     return _routed(rows, F.col("moved"), filtering)
