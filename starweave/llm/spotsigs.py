@@ -37,7 +37,7 @@ def with_signatures(df: DataFrame, text: str, out: str) -> DataFrame:
     marked = F.array_join(F.transform("_words", lambda w: F.when(w.isin(ANCHORS), anchor).otherwise(w)), " ")
     df = df.withColumn("_chain", F.split(F.rtrim(F.regexp_replace(marked, r"(?:\^ )+", anchor)), " "))
     link = lambda i: F.coalesce(F.ltrim(F.get("_chain", i), F.lit(anchor)), F.lit(""))
-    spots = F.transform("_chain", lambda x, i: F.when(x.startswith(anchor) & (x != anchor), F.concat_ws(" ", *[link(i + j) for j in range(CHAIN)])))
+    spots = F.transform("_chain", lambda x, i: F.when(x.startswith(anchor) & (F.ltrim(x, F.lit(anchor)) != ""), F.concat_ws(" ", *[link(i + j) for j in range(CHAIN)])))
     df = df.withColumn("_spots", F.array_distinct(F.filter(spots, lambda x: x.isNotNull())))
     pairs = F.transform("_words", lambda w, i: F.concat_ws(" ", w, F.coalesce(F.get("_words", i + 1), F.lit(""))))
     rest = F.when(F.size("_words") == 0, F.array(F.col(text))).otherwise(pairs)
@@ -120,7 +120,7 @@ def oracle() -> str:
     def sets(source: str, text: str, out: str) -> str:
         chain = f"string_split(rtrim(regexp_replace(list_aggregate([CASE WHEN w IN ({anchors}) THEN '^' ELSE w END FOR w IN words], 'string_agg', ' '), '(?:\\^ )+', '^', 'g')), ' ')"
         return (f"SELECT *, {_SIGS.format(text=text)} AS {out} FROM (SELECT *, list_distinct([ltrim(chain[i], '^') || ' ' || coalesce(ltrim(chain[i + 1], '^'), '') "
-                f"FOR i IN range(1, len(chain) + 1) IF starts_with(chain[i], '^') AND chain[i] <> '^']) AS spots FROM "
+                f"FOR i IN range(1, len(chain) + 1) IF starts_with(chain[i], '^') AND ltrim(chain[i], '^') <> '']) AS spots FROM "
                 f"(SELECT *, coalesce({chain}, []) AS chain FROM (SELECT *, regexp_extract_all(lower({text}), '[\\p{{L}}\\p{{N}}]+') AS words FROM {source})))")
 
     return f"""
