@@ -34,7 +34,7 @@ class Settings:
     vocabulary: str = ""
     window: int = 2048
     end_id: int = 1
-    cache: int = 1_500_000
+    cache: int = 500_000
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:

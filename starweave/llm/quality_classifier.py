@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starweave.llm.subwords import ECHOES, distinct_words, echoes, grams, labelled_sample, sample_features
+from starweave.llm.subwords import ECHOES, distinct_words, echoes, grams, in_slices, labelled_sample, sample_features
 from starweave.llm.text import fold_of, groups_of, id_and_text, keep_rows, runs, texts_of
 from starweave.plans.scratch import ship
 
@@ -27,7 +27,7 @@ from starweave.plans.scratch import ship
 class Settings:
     """``rows`` bounds the labelled documents that are learned from."""
 
-    rows: int = 3000
+    rows: int = 2000
     folds: int = 5
     sizes: tuple[int, ...] = (3, 4, 5)
     buckets: int = 1 << 16
@@ -73,10 +73,13 @@ def train(labels: np.ndarray, ids: list[np.ndarray], counts: list[np.ndarray], s
 
 def score_texts(texts: list[str], model: Model, s: Settings) -> np.ndarray:
     words, index, counts = distinct_words(texts)
-    ids, size = grams(words, s.sizes, s.buckets)
-    start, end = runs(size)
-    upto = np.concatenate(([0.0], np.cumsum(model.margin[ids], dtype=np.float64)))
-    total, many = (upto[end] - upto[start])[index], size[index]
+    of_word, size = np.zeros(len(words)), np.zeros(len(words), np.int64)
+    for i, j in in_slices(words):
+        ids, size[i:j] = grams(words[i:j], s.sizes, s.buckets)
+        start, end = runs(size[i:j])
+        upto = np.concatenate(([0.0], np.cumsum(model.margin[ids], dtype=np.float64)))
+        of_word[i:j] = upto[end] - upto[start]
+    total, many = of_word[index], size[index]
     a, b = runs(counts)
     upto, seen = np.concatenate(([0.0], np.cumsum(total))), np.concatenate(([0], np.cumsum(many)))
     echo = echoes(index, counts)
@@ -97,7 +100,7 @@ def apply(docs: DataFrame, model: Model, s: Settings = Settings()) -> DataFrame:
     def rows(batches):
         for batch in batches:
             texts = texts_of(batch.column(1))
-            for a, b in groups_of(texts, 6_000_000):
+            for a, b in groups_of(texts, 4_000_000):
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(np.round(score_texts(texts[a:b], shared.value, s), 9))], names=["doc_id", "score"])
 
     scored = id_and_text(docs).mapInArrow(rows, "doc_id long, score double")
@@ -111,4 +114,4 @@ def quality_scores(docs: DataFrame, labels: DataFrame, s: Settings = Settings())
 def keep_good(docs: DataFrame, model: Model, s: Settings = Settings()) -> DataFrame:
     """The documents scored at ``s.threshold`` or more, all columns as they are."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    return keep_rows(docs, lambda texts: np.round(score_texts(texts, shared.value, s), 9) >= s.threshold, 6_000_000)
+    return keep_rows(docs, lambda texts: np.round(score_texts(texts, shared.value, s), 9) >= s.threshold, 4_000_000)

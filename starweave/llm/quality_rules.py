@@ -156,7 +156,7 @@ def quality_rules(docs: DataFrame, limits: Limits = Limits()) -> DataFrame:
     def rows(batches):
         for batch in batches:
             texts = texts_of(batch.column(1))
-            for a, b in groups_of(texts, 3_000_000):
+            for a, b in groups_of(texts, 2_000_000):
                 m = measure(texts[a:b], limits)
                 cols = [batch.column(0).slice(a, b - a), *[pa.array(m[n], k) for n, k in zip(names[1:], types[1:])]]
                 yield pa.RecordBatch.from_arrays(cols, names=names)

@@ -57,6 +57,12 @@ def grams(words: list[str], sizes: tuple[int, ...], buckets: int, whole: bool =
     return (all_ids[order] % np.uint64(buckets)).astype(np.int64), np.bincount(all_owners, minlength=len(words)).astype(np.int64)
 
 
+def in_slices(words: list[str], size: int = 16_000):
+    """Positions to take a long list of words by, so that their features never lie in memory all at once."""
+    for a in range(0, len(words), size):
+        yield a, min(a + size, len(words))
+
+
 def expand(index: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
     """Positions of all members of the runs named by ``index``, run after run."""
     n = size[index]

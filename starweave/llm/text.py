@@ -54,7 +54,7 @@ def groups_of(texts: list[str], chars: int):
         yield start, len(texts)
 
 
-def keep_rows(docs: DataFrame, keep, chars: int = 3_000_000) -> DataFrame:
+def keep_rows(docs: DataFrame, keep, chars: int = 2_000_000) -> DataFrame:
     """The rows of ``docs``, all columns as they are, whose texts ``keep(list of texts)`` marks True. No shuffle."""
     ship(docs.sparkSession)
     at = docs.columns.index("text")

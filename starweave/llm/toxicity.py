@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starweave.llm.subwords import distinct_words, document_features, expand, grams, labelled_sample
+from starweave.llm.subwords import distinct_words, document_features, expand, grams, in_slices, labelled_sample
 from starweave.llm.text import fold_of, groups_of, id_and_text, runs, texts_of
 from starweave.plans.scratch import ship
 
@@ -79,11 +79,13 @@ def present(text: str, s: Settings) -> np.ndarray:
 
 def score_texts(texts: list[str], model: Model, s: Settings) -> np.ndarray:
     words, index, counts = distinct_words([t.lower() for t in texts])
-    ids, size = grams(words, s.sizes, s.buckets)
-    kept = model.slot[ids]
-    owner = np.repeat(np.arange(len(words)), size)[kept >= 0]
-    kept = kept[kept >= 0].astype(np.int64)
-    some = np.bincount(owner, minlength=len(words)).astype(np.int64)
+    some, slots = np.zeros(len(words), np.int64), [np.zeros(0, np.int64)]
+    for i, j in in_slices(words):
+        ids, size = grams(words[i:j], s.sizes, s.buckets)
+        kept = model.slot[ids]
+        some[i:j] = np.bincount(np.repeat(np.arange(j - i), size)[kept >= 0], minlength=j - i)
+        slots.append(kept[kept >= 0].astype(np.int64))
+    kept = np.concatenate(slots)
     doc = np.repeat(np.arange(len(texts)), counts)
     hit = some[index] > 0
     pair = np.unique(doc[hit] * max(len(words), 1) + index[hit])
@@ -140,7 +142,7 @@ def apply(docs: DataFrame, model: Model, s: Settings = Settings()) -> DataFrame:
     def rows(batches):
         for batch in batches:
             texts = texts_of(batch.column(1))
-            for a, b in groups_of(texts, 6_000_000):
+            for a, b in groups_of(texts, 4_000_000):
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(np.round(score_texts(texts[a:b], shared.value, s), 9))], names=["doc_id", "score"])
 
     scored = id_and_text(docs).mapInArrow(rows, "doc_id long, score double")
