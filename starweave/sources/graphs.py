@@ -136,6 +136,8 @@ def _lag_sql(columns: str, condition: str = "") -> str:
 
 _LINES_SQL = f"""SELECT DISTINCT doc_id, md5(line) AS h FROM (SELECT doc_id, trim(unnest(string_split(text, chr(10)))) AS line FROM documents) WHERE length(line) >= {LINE_CHARS}"""
 _PAGES_SQL = "SELECT 'p:' || page_id AS page, 'h:' || regexp_extract(url, '//([^/]*)', 1) AS host FROM pages"
+#: All pairs of documents that share a line; the same components as the links of g09.
+LINE_PAIRS_SQL = f"WITH l AS ({_LINES_SQL}) SELECT a.doc_id AS src, b.doc_id AS dst FROM l a JOIN l b ON a.h = b.h AND a.doc_id < b.doc_id"
 DICTIONARY_SQL = f"""SELECT raw, row_number() OVER (ORDER BY raw) - 1 AS id FROM (SELECT page AS raw FROM ({_PAGES_SQL}) UNION SELECT host FROM ({_PAGES_SQL}))"""
 
 
@@ -152,7 +154,7 @@ GRAPHS: dict[str, Graph] = {g.name[:3]: g for g in (
     Graph("g06_event_chain", event_chain, _lag_sql(""), "long paths"),
     Graph("g07_event_session", event_session, _lag_sql("", f"AND ts - prev <= INTERVAL {GAP_HOURS} HOURS"), "sessions"),
     Graph("g08_doc_exact", doc_exact, "SELECT doc_id AS src, min(doc_id) OVER (PARTITION BY md5(text)) AS dst FROM documents", "stars of exact copies"),
-    Graph("g09_doc_line", doc_line, f"WITH l AS ({_LINES_SQL}) SELECT a.doc_id AS src, b.doc_id AS dst FROM l a JOIN l b ON a.h = b.h AND a.doc_id < b.doc_id", "documents that share lines"),
+    Graph("g09_doc_line", doc_line, f"SELECT * FROM (SELECT doc_id AS src, min(doc_id) OVER (PARTITION BY h) AS dst FROM ({_LINES_SQL})) WHERE src <> dst", "documents that share lines"),
     Graph("g10_emb_sim", emb_sim, f"WITH e AS (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS v FROM embeddings) SELECT a.vec_id AS src, b.vec_id AS dst FROM e a JOIN e b ON a.vec_id < b.vec_id WHERE list_cosine_similarity(a.v, b.v) >= {COSINE}", "similarity"),
     Graph("g11_conv_chain", conv_chain, "SELECT a.conv_id * 1000 + a.turn AS src, b.conv_id * 1000 + b.turn AS dst FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND b.turn = a.turn + 1", "short paths"),
     Graph("g12_page_host", page_host, f"WITH d AS ({DICTIONARY_SQL}) SELECT a.id AS src, b.id AS dst FROM ({_PAGES_SQL}) p JOIN d a ON p.page = a.raw JOIN d b ON p.host = b.raw", "hyperlinks with hubs"),
