@@ -42,19 +42,19 @@ def auto_rho(edges: DataFrame, n_edges: int) -> int:
 
 
 def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | None = None, filtering: bool = True, tau: int | None = None, stop: str = "no_change",
-                    max_rounds: int = 200, strategy: str = "agg_join", finish: str = "union_find", larger: str = "flag", seed: int = 0) -> Result:
+                    max_rounds: int = 200, strategy: str = "agg_join", finish: str = "union_find", larger: str = "flag", seed: int = 0, state: str | None = None) -> Result:
     """Star steps that link nodes to the least node of their own partition, then one independent pass per partition.
 
     ``filtering`` takes settled edges out of later rounds; with it, once at most ``tau`` edges are left they are
     solved in one task (0: never; None: as many as its memory holds). ``stop``: ``no_change`` ends when neither step modifies an edge, ``drained``
-    (with filtering) when no edge is left.
+    (with filtering) when no edge is left. ``state``: a folder from which a stopped run goes on.
     """
     if stop not in ("no_change", "drained") or (stop == "drained" and not filtering):
         raise ValueError("stop is 'no_change', or 'drained' with filtering")
     ship(edges.sparkSession)
     tau = auto_tau(edges) if tau is None else tau
     name = f"filtered_tau{'' if tau else '0'}" if filtering else "base"
-    store = RoundStore(edges.sparkSession, name, rho or 0, tau if filtering else 0)
+    store = RoundStore(edges.sparkSession, name, rho or 0, tau if filtering else 0, state)
     out = start(edges, store)
     rho = store.rho = rho or auto_rho(edges, store.edges)
     tasks = min(rho, auto_rho(edges, store.edges))
@@ -69,26 +69,26 @@ def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | No
             out = materialize(local_cc(out), "local")
             store.note(round_, "local", came, came, began)
             break
-        out, one = store.put(round_, "large", large_star(out, xi, filtering, strategy))
+        out, one = store.put(round_, "large", lambda: large_star(out, xi, filtering, strategy))
         if not store.edges:
             break
-        out, two = store.put(round_, "small", small_star(out, xi, filtering, strategy, larger))
+        out, two = store.put(round_, "small", lambda: small_star(out, xi, filtering, strategy, larger))
         if stop == "no_change" and not one["modified_edges"] + two["modified_edges"]:
             break
     forest = out.select("hi", "lo").unionByName(store.settled_edges())
     return Result(finalize(forest, xi, tasks, finish), forest, store.rows, round_ + 1)
 
 
-def alternating(edges: DataFrame, max_rounds: int = 200, strategy: str = "agg_join") -> Result:
+def alternating(edges: DataFrame, max_rounds: int = 200, strategy: str = "agg_join", state: str | None = None) -> Result:
     """Large-star and small-star in turn until neither modifies an edge."""
-    store = RoundStore(edges.sparkSession, "alternating", 1, 0)
+    store = RoundStore(edges.sparkSession, "alternating", 1, 0, state)
     out, round_ = start(edges, store), 0
     while store.edges:
         round_ += 1
         if round_ > max_rounds:
             raise NotConverged(f"alternating: {store.edges} edges after {max_rounds} rounds")
-        out, one = store.put(round_, "large", large_star(out, strategy=strategy))
-        out, two = store.put(round_, "small", small_star(out, strategy=strategy))
+        out, one = store.put(round_, "large", lambda: large_star(out, strategy=strategy))
+        out, two = store.put(round_, "small", lambda: small_star(out, strategy=strategy))
         if not one["modified_edges"] + two["modified_edges"]:
             break
     return Result(labels_from_stars(out), out, store.rows, round_)
@@ -104,9 +104,9 @@ def two_phase(edges: DataFrame, max_rounds: int = 400, strategy: str = "agg_join
             round_ += 1
             if round_ > max_rounds:
                 raise NotConverged(f"two_phase: {store.edges} edges after {max_rounds} rounds")
-            out, got = store.put(round_, "large", large_star(out, strategy=strategy))
+            out, got = store.put(round_, "large", lambda: large_star(out, strategy=strategy))
             changed = got["modified_edges"]
-        out, got = store.put(round_, "small", small_star(out, strategy=strategy))
+        out, got = store.put(round_, "small", lambda: small_star(out, strategy=strategy))
         if not got["modified_edges"]:
             break
     return Result(labels_from_stars(out), out, store.rows, round_)
@@ -127,7 +127,7 @@ def alternating_split(edges: DataFrame, rho: int = 100, threshold: int | None =
         for op in ("large", "small"):
             step = large_star(out, strategy=strategy, hold=hubs.held(rho)) if op == "large" else small_star(out, strategy=strategy)
             began, came = time.time(), store.edges
-            plain, got = store.put(round_, op, step)
+            plain, got = store.put(round_, op, lambda: step)
             out = materialize(hubs.split_hubs(plain, rho, threshold), "split")
             after = _fingerprint(out)
             store.edges = after[0]
@@ -136,7 +136,7 @@ def alternating_split(edges: DataFrame, rho: int = 100, threshold: int | None =
             break
         before = after
     plain = hubs.merge_copies(out, rho)
-    last, _ = store.put(round_ + 1, "cleanup", small_star(materialize(plain, "merged"), strategy=strategy))
+    last, _ = store.put(round_ + 1, "cleanup", lambda: small_star(materialize(plain, "merged"), strategy=strategy))
     return Result(labels_from_stars(last), last, store.rows, round_ + 1)
 
 

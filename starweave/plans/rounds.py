@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from starweave.operators.stars import Step
@@ -21,26 +22,50 @@ class RoundStore:
 
     A step is written once, its counters come from that same write, and the next plan starts from the files.
     Only what later rounds read stays: the last step's ``out``, every step's ``in`` and ``cc``.
+    With ``root`` given, counters are written too, and a run that was stopped goes on after its last complete
+    step when it is started again with the same input, options and ``root``.
     """
 
     spark: SparkSession
     method: str
     rho: int
     tau: int
-    root: str = ""
+    root: str | None = None
     rows: list[tuple] = field(default_factory=list)
     settled: list[str] = field(default_factory=list)
     edges: int = 0
     _out: str | None = None
 
     def __post_init__(self) -> None:
+        self.durable = self.root is not None
         self.root = self.root or new_dir(self.spark, self.method)
 
-    def put(self, round_: int, op: str, step: Step) -> tuple[DataFrame, dict[str, int]]:
+    def _there(self, path: str) -> bool:
+        where = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        return where.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(where)
+
+    def once(self, path: str, work: Callable[[], dict[str, int]]) -> dict[str, int]:
+        """Do a step's work, or take its counters where a durable run has done it before."""
+        done = f"{path}.counts"
+        if self.durable and self._there(f"{done}/_SUCCESS"):
+            return self.spark.read.schema("counts map<string,long>").json(done).first()[0]
+        if self.durable and self._there(path):
+            drop(self.spark, path)
+        got = work()
+        if self.durable:
+            self.spark.createDataFrame([(got,)], "counts map<string,long>").coalesce(1).write.mode("overwrite").json(done)
+        return got
+
+    def put(self, round_: int, op: str, make: Callable[[], Step]) -> tuple[DataFrame, dict[str, int]]:
         """Write a step; its ``out`` edges and its counters."""
         began, path, came = time.time(), f"{self.root}/round={round_}-{op}", self.edges
-        step.edges.write.partitionBy("set_id").parquet(path)
-        got = step.counts()
+
+        def work() -> dict[str, int]:
+            step = make()
+            step.edges.write.partitionBy("set_id").parquet(path)
+            return step.counts()
+
+        got = self.once(path, work)
         self.rows.append((self.method, self.rho, self.tau, round_, op, came, got["output_edges"], got["modified_edges"], got["case1_edges"], got["case2_edges"], int(1000 * (time.time() - began))))
         for name, n in (("in", got["case1_edges"]), ("cc", got["case2_edges"])):
             if n:
@@ -49,7 +74,7 @@ class RoundStore:
         if old:
             drop(self.spark, old)
         self.edges = got["output_edges"]
-        return self.read([self._out] if self._out else []), got
+        return self.read([self._out] if self._out and not (self.durable and not self._there(self._out)) else []), got
 
     def note(self, round_: int, op: str, came: int, left: int, began: float) -> None:
         self.rows.append((self.method, self.rho, self.tau, round_, op, came, left, 0, 0, 0, int(1000 * (time.time() - began))))
@@ -77,11 +102,14 @@ class Result:
 
 def start(edges: DataFrame, store: RoundStore) -> DataFrame:
     """Materialize the canonical input, as distinct (hi, lo), and count it while writing."""
-    from pyspark.sql import Observation
+    path = f"{store.root}/input"
+
+    def work() -> dict[str, int]:
+        seen = Observation()
+        edges.select("hi", "lo").observe(seen, F.count("*").alias("n")).write.parquet(path)
+        return {"n": seen.get["n"]}
 
-    seen, path = Observation(), f"{store.root}/input"
-    edges.select("hi", "lo").observe(seen, F.count("*").alias("n")).write.parquet(path)
-    store.edges = seen.get["n"]
+    store.edges = store.once(path, work)["n"]
     return edges.sparkSession.read.schema("hi long, lo long").parquet(path).withColumn("leaf", F.lit(False))
 
 

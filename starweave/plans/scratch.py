@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import os
+import shutil
 import tempfile
 import uuid
 from pathlib import Path
@@ -53,8 +54,8 @@ def _drop_all() -> None:
     for spark, path in _written:
         try:
             drop(spark, path)
-        except Exception:  # the JVM may have ended before us; nothing is left to do then
-            return
+        except Exception:  # the JVM may have ended before us; a mounted folder can still be emptied
+            shutil.rmtree(path.removeprefix("file:"), ignore_errors=True)
 
 
 def ship(spark: SparkSession) -> None:

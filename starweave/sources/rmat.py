@@ -35,6 +35,11 @@ def rmat(spark: SparkSession, scale: int, edge_factor: int = 15, probabilities:
     return rows.select(src.alias("src"), dst.alias("dst"))
 
 
+def rmat_published(spark: SparkSession, k: int, seed: int = 42) -> DataFrame:
+    """The published sizes: 15 * 2^k draws, k from 21 to 29 there."""
+    return rmat(spark, k, 15, QUADRANTS, seed)
+
+
 def rmat_sql(scale: int, edge_factor: int = 15, seed: int = 42) -> str:
     """The same draws in DuckDB's SQL."""
     t1, t2, t3 = thresholds(QUADRANTS)

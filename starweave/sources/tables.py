@@ -20,7 +20,7 @@ def read_edges(spark: SparkSession, path: str, format: str = "parquet", src: str
     elif format == "adjacency":
         cells = F.split(F.trim("value"), r"\s+")
         rows = spark.read.text(path).filter("trim(value) <> '' and not startswith(trim(value), '#')").select(cells.alias("c"))
-        df = rows.select(F.col("c")[0].cast("long").alias(src), F.explode(F.slice("c", F.lit(2), F.size("c"))).cast("long").alias(dst))
+        df = rows.select(F.col("c")[0].cast("long").alias(src), F.explode(F.transform(F.slice("c", F.lit(2), F.size("c")), lambda x: x.cast("long"))).alias(dst))
     elif format == "table":
         df = spark.table(path)
     elif format == "json":

@@ -129,10 +129,10 @@ def test_settled_sets(spark):
     store = RoundStore(spark, "sets", 3, 0)
     out = start(e, store)
     for k in range(1, 12):
-        out, _ = store.put(k, "large", large_star(out, xi, True))
+        out, _ = store.put(k, "large", lambda out=out: large_star(out, xi, True))
         if not store.edges:
             break
-        out, _ = store.put(k, "small", small_star(out, xi, True))
+        out, _ = store.put(k, "small", lambda out=out: small_star(out, xi, True))
     inner, crossing = (store.read([p for p in store.settled if p.endswith(name)]) for name in ("in", "cc"))
     assert inner.count() and checks.check_same_partition(inner, xi).count() == 0 and checks.check_forest(inner).count() == 0
     assert crossing.count() and checks.check_same_partition(crossing, xi).count() == crossing.count()
@@ -181,3 +181,15 @@ def test_load_is_more_even_by_partition(spark):
     steep, flat = (slope(scaling_by_load(e, (1, 2, 4, 8), xi), "workers", "busiest").first()[0] for xi in (by_md5(32), None))
     assert steep < flat < 0
     assert [r["round"] for r in load_by_round(e, 4, 2, by_md5(8), True).orderBy("round").collect()] == [1, 2]
+
+
+@pytest.mark.parametrize("method, options", [("filtered_tau0", {"rho": 3}), ("alternating", {})])
+def test_a_stopped_run_goes_on(spark, tmp_path, method, options):
+    e, state = edges(spark, GRAPHS["random"]), str(tmp_path / "state")
+    whole = METHODS[method](e, **options)
+    with pytest.raises(NotConverged):
+        METHODS[method](e, state=state, max_rounds=2, **options)
+    rest = METHODS[method](e, state=state, **options)
+    assert got(rest) == got(whole) == expected(GRAPHS["random"])
+    assert [r[3:10] for r in rest.stats] == [r[3:10] for r in whole.stats]
+    assert sum(r[10] for r in rest.stats[:4]) < sum(r[10] for r in whole.stats[:4])
