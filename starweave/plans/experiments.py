@@ -98,33 +98,71 @@ def task_spread(spark: SparkSession, event_log: str) -> DataFrame:
     return out.select("stage", "tasks", *[F.col("q")[i].alias(n) for i, n in enumerate(("min_ms", "q1", "median", "q3", "max_ms"))], "shuffle_written", "shuffle_read", "bytes_read", "bytes_written")
 
 
-def main(sf_dir: str, graphs: Iterable[str], build: Callable, cores: int) -> None:
-    from starweave.sources.rmat import rmat
+PUBLISHED = {"alternating_split": {"rho": 100}, "base": {"rho": 100}, "filtered_tau0": {"rho": 100}, "filtered": {"rho": 100, "tau": 20_000}}
+
 
+def session(cores: int) -> SparkSession:
     spark = SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", cores).config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    options = {"alternating_split": {"rho": 100}, "base": {"rho": 100}, "filtered_tau0": {"rho": 100}, "filtered": {"rho": 100, "tau": 20_000}}
-    head = RUNS.replace(" string", "").replace(" double", "").replace(" int", "").replace(" long", "")
-    print(f"{head}  ({cores} cores)")
-    tables = {g: materialize(canonical_edges(build(g)(spark, sf_dir)), "graph") for g in graphs}
-    timed("warm-up", next(iter(tables.values())), "filtered_tau0", rho=8)
-    for g, edges in tables.items():
+    return spark
+
+
+def show(row: tuple) -> None:
+    print(*row, sep=", ", flush=True)
+
+
+def tables(sf_dir: str, graphs: Iterable[str], build: Callable, cores: int) -> None:
+    """All methods on each graph; the first graph over thresholds; random graphs of growing size."""
+    from starweave.sources.rmat import rmat
+
+    spark = session(cores)
+    print(RUNS.replace(" string", "").replace(" double", "").replace(" int", "").replace(" long", ""))
+    held = {g: materialize(canonical_edges(build(g)(spark, sf_dir)), "graph") for g in graphs}
+    timed("warm-up", next(iter(held.values())), "filtered_tau0", rho=8)
+    for g, edges in held.items():
         for method in COMPARED:
-            print(*timed(g, edges, method, **options.get(method, {})), sep=", ", flush=True)
-    first, edges = next(iter(tables.items()))
+            show(timed(g, edges, method, **PUBLISHED.get(method, {})))
+    first, edges = next(iter(held.items()))
     for tau in (0, 200, 2_000, 20_000, 200_000, 2_000_000):
-        print(*timed(first, edges, "filtered_tau0" if not tau else "filtered", f"tau={tau}", rho=100, **({"tau": tau} if tau else {})), sep=", ", flush=True)
+        show(timed(first, edges, "filtered", f"tau={tau}", rho=100, tau=tau) if tau else timed(first, edges, "filtered_tau0", "tau=0", rho=100))
     for scale in (10, 12, 14, 16):
         edges = materialize(canonical_edges(rmat(spark, scale)), "rmat")
         for method in COMPARED:
-            print(*timed(f"rmat_{scale}", edges, method, **options.get(method, {})), sep=", ", flush=True)
+            show(timed(f"rmat_{scale}", edges, method, **PUBLISHED.get(method, {})))
     spark.stop()
 
 
+def workers(sf_dir: str, g: str, build: Callable, methods: Iterable[str], counts: Iterable[int]) -> None:
+    """The same graph on 1, 2, ... cores, a session each, and the slope of log time over log cores."""
+    points: dict[str, list[tuple[int, float]]] = {m: [] for m in methods}
+    for cores in counts:
+        spark = session(cores)
+        edges = materialize(canonical_edges(build(g)(spark, sf_dir)), "graph")
+        timed("warm-up", edges.limit(1000), "filtered_tau0", rho=8)
+        for m in methods:
+            row = timed(g, edges, m, f"cores={cores}", **({"rho": 100, "tau": 200_000} if m == "filtered" else PUBLISHED.get(m, {})))
+            points[m].append((cores, row[3]))
+            show(row)
+        if cores == max(counts):
+            for m, p in points.items():
+                found = slope(spark.createDataFrame(p, "cores int, seconds double"), "cores", "seconds").first()[0]
+                print(f"slope, {m}, {found:.2f}", flush=True)
+        spark.stop()
+
+
+def main(args: list[str]) -> None:
+    """``[sf_dir] [cores] [graphs]``, or ``[sf_dir] workers [graph] [methods] [cores,cores,...]``."""
+    from starweave.sources.graphs import GRAPHS
+
+    args = [*args, *("/root/testdata/sf0.1", "8", "", "", "")[len(args) :]]
+    build = lambda g: GRAPHS[g].build
+    if args[1] == "workers":
+        workers(args[0], args[2] or "g01", build, (args[3] or ",".join(COMPARED)).split(","), [int(c) for c in (args[4] or "1,2,4,8").split(",")])
+    else:
+        tables(args[0], (args[2] or "g01,g03,g04,g05,g06").split(","), build, int(args[1]))
+
+
 if __name__ == "__main__":
     import sys
 
-    from starweave.sources.graphs import GRAPHS
-
-    folder = sys.argv[1] if len(sys.argv) > 1 else "/root/testdata/sf0.1"
-    main(folder, sys.argv[3].split(",") if len(sys.argv) > 3 else ["g01", "g03", "g04", "g05", "g06"], lambda g: GRAPHS[g].build, int(sys.argv[2]) if len(sys.argv) > 2 else 8)
+    main(sys.argv[1:])

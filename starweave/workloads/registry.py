@@ -263,6 +263,7 @@ def unsql_queries() -> dict[str, Query]:
         "rounds_and_times_g04": compared,
         "speedups_g04": lambda s, d: experiments.speedups(compared(s, d)),
         "load_by_round_g05": lambda s, d: experiments.load_by_round(edges_of(s, d, "g05"), 16, 2, by_md5(RHO), True),
+        "final_input_g04": lambda s, d: partition_balance(solve(s, d, "g04", "filtered_tau0").forest, by_md5(RHO)),
         "tau_sweep_g04": lambda s, d: s.createDataFrame([experiments.timed("g04", edges_of(s, d, "g04"), "filtered", f"tau={t}", rho=RHO, tau=t) for t in (10, 200, 20_000)], experiments.RUNS),
         "data_scaling_rmat": lambda s, d: s.createDataFrame([experiments.timed(f"rmat_{k}", canonical_edges(rmat(s, k)), "filtered", str(k), rho=RHO, tau=TAU) for k in (6, 8, 10)], experiments.RUNS),
         "stream_incremental_final": stream,
