@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import re
 import zlib
+from array import array
 from dataclasses import dataclass
 
 import numpy as np
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from starweave.llm.text import groups_of, id_and_text, texts_of
+from starweave.llm.text import groups_of, id_and_text, texts_of, worker_cache
 from starweave.plans.scratch import materialize, ship
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
@@ -34,7 +35,7 @@ class Settings:
     vocabulary: str = ""
     window: int = 2048
     end_id: int = 1
-    cache: int = 500_000
+    cache: int = 800_000
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
@@ -43,62 +44,76 @@ def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-# Words of these characters alone are cut into the tokenizer's own units here: runs of letters, single digits,
-# runs of the rest, and the contractions. For them lower case and composition are the same in any library.
-_PLAIN = re.compile(r"[!-~À-ÖØ-öø-ÿ]*").fullmatch
-_UNITS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^a-z0-9ß-öø-ÿ]+").findall
+# Texts of these characters alone are cut into the tokenizer's own units here: runs of letters, single digits,
+# runs of the rest, and the contractions. For them white space, lower case and composition are the same in any library.
+_PLAIN = re.compile(r"[ \t\n\r!-~À-ÖØ-öø-ÿ]*").fullmatch
+_UNITS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^ \t\n\ra-z0-9ß-öø-ÿ]+").findall
 
 
-class _Units(dict):
-    """Ids of a unit, asked of the tokenizer once."""
+class _Generations(dict):
+    """A bounded memo. When half the limit is reached the entries become the old generation, and those that are
+    asked for again come back, so common entries stay."""
 
-    def __init__(self, machine):
-        self.encode = machine.encode
+    def __init__(self, limit: int):
+        self.limit, self.old = limit, {}
 
-    def __missing__(self, unit: str) -> bytes:
-        ids = self[unit] = np.array(self.encode(unit, add_special_tokens=False).ids, "<u4").tobytes()
-        return ids
+    def __missing__(self, key: str) -> bytes:
+        found = self.old.get(key)
+        if found is None:
+            found = self.make(key)
+        self[key] = found
+        return found
 
+    def trim(self) -> None:
+        """Called between groups of texts."""
+        if len(self) > self.limit // 2:
+            self.old = dict(self)
+            self.clear()
+
+
+def byte_letters() -> dict[int, str]:
+    """Byte-level tokenizers write each byte as a letter: printable ones as themselves, the rest from U+0100 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(rest)}
+
+
+class _Units(_Generations):
+    """Ids of a unit, asked of the tokenizer's model; a plain unit needs none of the steps before it."""
+
+    def __init__(self, machine, limit: int):
+        super().__init__(limit)
+        self.tokenize, self.letters = machine.model.tokenize, byte_letters()
 
-class WordCache(dict):
-    """Ids by white-space separated word. A word's ids don't depend on what surrounds it: the tokenizer drops
-    white space and merges only within what lies between; it has no token that holds a space. What isn't
-    plain, or may hold a special token, goes to the tokenizer whole."""
+    def make(self, unit: str) -> bytes:
+        found = self.tokenize(unit.encode().decode("latin-1").translate(self.letters))
+        return array("I", [t.id for t in found]).tobytes()
+
+
+class WordCache(_Generations):
+    """Ids of texts, from those of their units or, where a text isn't plain or may hold a special token, of
+    its words. A word's ids don't depend on what surrounds it: the tokenizer drops white space and merges only
+    within what lies between; it has no token that holds a space."""
 
     def __init__(self, path: str, limit: int):
         from tokenizers import Tokenizer
 
+        super().__init__(limit)
         self.machine = Tokenizer.from_file(path)
-        self.units = _Units(self.machine)
-        self.limit = limit
+        self.units = _Units(self.machine, limit)
 
-    def __missing__(self, word: str) -> bytes:
-        if _PLAIN(word) and "<|" not in word:
-            ids = b"".join(map(self.units.__getitem__, _UNITS(word.lower())))
-        else:
-            ids = np.array(self.machine.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
-        self[word] = ids
-        return ids
+    def make(self, word: str) -> bytes:
+        return array("I", self.machine.encode(word, add_special_tokens=False).ids).tobytes()
 
     def encode(self, text: str) -> bytes:
         """The ids of a text as little-endian unsigned 32-bit integers."""
+        if _PLAIN(text) and "<|" not in text:
+            return b"".join(map(self.units.__getitem__, _UNITS(text.lower())))
         return b"".join(map(self.__getitem__, text.replace("\n", " ").split(" ")))
 
     def trim(self) -> None:
-        """Forget all words beyond the limit; called between groups of texts."""
-        if len(self) > self.limit:
-            self.clear()
-        if len(self.units) > self.limit:
-            self.units.clear()
-
-
-_caches: dict[str, WordCache] = {}
-
-
-def cache_of(s: Settings) -> WordCache:
-    if s.vocabulary not in _caches:
-        _caches[s.vocabulary] = WordCache(s.vocabulary, s.cache)
-    return _caches[s.vocabulary]
+        super().trim()
+        self.units.trim()
 
 
 def cut(docs: DataFrame, s: Settings) -> DataFrame:
@@ -109,7 +124,7 @@ def cut(docs: DataFrame, s: Settings) -> DataFrame:
         import os
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        cache = cache_of(s)
+        cache = worker_cache(f"packing {s}", lambda: WordCache(s.vocabulary, s.cache))
         end, width = np.uint32(s.end_id).astype("<u4").tobytes(), 4 * s.window
         for batch in batches:
             texts = texts_of(batch.column(1))

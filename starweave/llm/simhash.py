@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from starweave.llm.bktree import Forest
-from starweave.llm.text import groups_of, texts_of
+from starweave.llm.text import groups_of, texts_of, worker_cache
 from starweave.operators.edges import canonical_edges
 from starweave.operators.local_cc import union
 from starweave.plans.methods import partition_aware
@@ -87,6 +87,7 @@ def fingerprints(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     rows_of = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), row_key(docs))
 
     def rows(batches):
+        worker_cache("simhash")
         for batch in batches:
             texts = texts_of(batch.column(1))
             for a, b in groups_of(texts, 4_000_000):

@@ -38,6 +38,18 @@ def fold_of(doc_id: Column, folds: int) -> Column:
     return F.coalesce(F.pmod(F.crc32(doc_id.cast("string")), F.lit(folds)), F.lit(0)).cast("int")
 
 
+_held: dict[str, object] = {}
+
+
+def worker_cache(owner: str, make=lambda: None):
+    """What an operator keeps between the tasks of a worker process. There is one such cache at a time: another
+    operator's is dropped, so that a long session doesn't pile them up."""
+    if owner not in _held:
+        _held.clear()
+        _held[owner] = make()
+    return _held[owner]
+
+
 def texts_of(column: pa.Array) -> list[str]:
     return ["" if t is None else t for t in column.to_pylist()]
 
@@ -60,6 +72,7 @@ def keep_rows(docs: DataFrame, keep, chars: int = 2_000_000) -> DataFrame:
     at = docs.columns.index("text")
 
     def rows(batches):
+        worker_cache("filter")
         for batch in batches:
             texts = texts_of(batch.column(at))
             for a, b in groups_of(texts, chars):
