@@ -1,7 +1,8 @@
-"""Language-model scoring: an interpolated modified Kneser-Ney bigram model.
+"""Language-model scoring: an interpolated modified Kneser-Ney model of any order from 2 (``Settings.order``).
 
-Pairs of adjacent tokens are counted in Spark: each task sums its own pairs and deals them out as packed arrays
-by a hash of the pair; a second exchange brings together what concerns one context or one word. Counts end in
+Runs of ``order`` tokens are counted in Spark: each task sums its own and deals them out as packed arrays by a hash
+of context and word. Each further exchange brings together the runs one token shorter, counted by how many different
+tokens precede them, and what concerns one context. Counts end in
 sorted hash arrays, one file per shard in the shared folder, which the scoring tasks map into memory, so
 no worker holds the model. Every training text counts, nothing is pruned, and the model grows with the corpus.
 
@@ -35,6 +36,7 @@ SCORES = "doc_id long, n_tokens long, n_known long, base_score double, score dou
 
 @dataclass(frozen=True)
 class Settings:
+    order: int = 2
     folds: int = 10
     base_add: float = 0.1
     chunk_chars: int = 12_000_000
@@ -49,10 +51,10 @@ class Model:
     shards: int
     tokens: int
     types: int
-    pairs: int
-    discounts: tuple[float, float, float]
-    lower_discounts: tuple[float, float, float]
-    lower_rest: float
+    #: Per order from 1: the discounts; of order 1 also its total and what its discounts leave.
+    discounts: tuple[tuple[float, float, float], ...]
+    total: int
+    rest: float
 
 
 def token_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -81,6 +83,38 @@ def pair_shard(before: np.ndarray, word: np.ndarray, shards: int) -> np.ndarray:
     return ((scramble(before) + part) % np.uint64(shards)).astype(np.int64)
 
 
+def history(word: np.ndarray, before: np.ndarray, counts: np.ndarray, n: int) -> list[np.ndarray]:
+    """Each token, its predecessor, the one before that, to ``n`` columns; the start mark stands before a text."""
+    out = [word, before]
+    first = np.cumsum(counts) - counts
+    while len(out) < n:
+        far = np.empty_like(word)
+        far[1:] = out[-1][:-1]
+        far[first] = before[first]
+        out.append(far)
+    return out[:n]
+
+
+def run_key(tokens: list[np.ndarray]) -> np.ndarray:
+    """Hash of a run of tokens, given from the last to the first."""
+    key = tokens[0]
+    for t in tokens[1:]:
+        key = pair_key(t, key)
+    return key
+
+
+def pack_runs(tokens: list[np.ndarray], *values: np.ndarray) -> bytes:
+    return np.array([len(tokens[0])], "<u4").tobytes() + b"".join(map(six_bytes, tokens)) + b"".join(v.astype("<u4").tobytes() for v in values)
+
+
+def unpack_runs(data: bytes, n: int) -> list[np.ndarray]:
+    """The ``n`` token columns and the value columns."""
+    raw = memoryview(data)
+    size = int(np.frombuffer(raw[:4], "<u4")[0])
+    out = [from_six(raw[4 + 6 * size * i : 4 + 6 * size * (i + 1)]) for i in range(n)]
+    return out + [x.astype(np.int64) for x in np.frombuffer(raw[4 + 6 * size * n :], "<u4").reshape(-1, size)] if size else out + [np.zeros(0, np.int64)] * 2
+
+
 def own_shard(key: np.ndarray, shards: int) -> np.ndarray:
     return (scramble(key) % np.uint64(shards)).astype(np.int64)
 
@@ -119,14 +153,14 @@ def unpack_pairs(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def pack_table(key: np.ndarray, *values: np.ndarray) -> bytes:
-    return np.array([len(key)], "<u4").tobytes() + six_bytes(key) + b"".join(v.astype("<u4").tobytes() for v in values)
+    return np.array([len(key)], "<u4").tobytes() + key.astype("<u8").tobytes() + b"".join(v.astype("<u4").tobytes() for v in values)
 
 
 def unpack_table(data: bytes, columns: int) -> tuple[np.ndarray, ...]:
     raw = memoryview(data)
     n = int(np.frombuffer(raw[:4], "<u4")[0])
-    start = 4 + 6 * n
-    return from_six(raw[4:start]), *[np.frombuffer(raw[start + 4 * n * i : start + 4 * n * (i + 1)], "<u4").astype(np.int64) for i in range(columns)]
+    start = 4 + 8 * n
+    return np.frombuffer(raw[4:start], "<u8"), *[np.frombuffer(raw[start + 4 * n * i : start + 4 * n * (i + 1)], "<u4").astype(np.int64) for i in range(columns)]
 
 
 def by_shard(shard: np.ndarray, shards: int):
@@ -194,65 +228,76 @@ def discounts_of(n: list[int]) -> tuple[float, float, float]:
 
 
 def train(texts: DataFrame, folder: str, s: Settings = Settings()) -> Model:
-    """Count the (text) rows and write the model's shards below ``folder``: one job, two exchanges of packed arrays."""
-    spark = texts.sparkSession
+    """Count the (text) rows and write the model's shards below ``folder``: one job, an exchange of packed arrays per order."""
+    spark, order = texts.sparkSession, s.order
     ship(spark)
-    shards = 1 << max(4, (s.shards_per_split * texts.rdd.getNumPartitions() - 1).bit_length())
+    shards = 1 << max(4, (s.shards_per_split * (order - 1) * texts.rdd.getNumPartitions() - 1).bit_length())
     path = mounted(folder)
     os.makedirs(path, exist_ok=True)
 
+    def summed_runs(tokens, *values):
+        key = run_key(tokens)
+        by = np.argsort(key, kind="stable")
+        key = key[by]
+        at = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
+        return key[at], [t[by[at]] for t in tokens], [np.add.reduceat(v[by], at) if len(at) else v[:0] for v in values]
+
+    def dealt(tokens, *values):
+        """Packed arrays by shard: of context and last token, or of the token alone."""
+        shard = pair_shard(run_key(tokens[1:]), tokens[0], shards) if len(tokens) > 1 else own_shard(tokens[0], shards)
+        return [(b, "run", pack_runs([t[rows] for t in tokens], *[v[rows] for v in values])) for b, rows in by_shard(shard, shards)]
+
     def count(batches):
         for batch in batches:
             held = texts_of(batch.column(0))
             for a, b in groups_of(held, s.chunk_chars):
-                word, before, _ = token_hashes(held[a:b])
-                key = pair_key(before, word)
-                order = np.argsort(key)
-                key = key[order]
-                at = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-                n, first = np.diff(np.concatenate((at, [len(key)]))), order[at]
-                word, before = word[first], before[first]
-                del key, order
-                for shard, rows in by_shard(pair_shard(before, word, shards), shards):
-                    rows = rows[np.argsort(before[rows], kind="stable")]
-                    yield _rows([(shard, "pair", pack_pairs(before[rows], word[rows], n[rows]))])
-
-    def merge(batches):
-        for shard, kinds in _by_bucket(batches).items():
-            before, word, n = (np.concatenate(x) for x in zip(*map(unpack_pairs, kinds["pair"])))
-            key = pair_key(before, word)
-            order = np.argsort(key)
-            key, before, word, n = key[order], before[order], word[order], n[order]
-            at = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-            key, before, word, n = key[at], before[at], word[at], np.add.reduceat(n, at)
-            write_arrays(f"{path}/pair-{shard}", key, n.astype("<u4"))
-            out = [(shard, "classes", np.array([len(n), *_classes(n)], "<i8").tobytes())]
-            context = summed(before, n, *[(n == k).astype(np.int64) for k in (1, 2)], (n >= 3).astype(np.int64))
-            words = summed(word, np.ones(len(word), np.int64), n)
-            for kind, table in (("context", context), ("word", words)):
-                for b, rows in by_shard(own_shard(table[0], shards), shards):
-                    out.append((b, kind, pack_table(*[x[rows] for x in table])))
-            yield _rows(out)
-
-    def finish(batches):
-        for shard, kinds in _by_bucket(batches).items():
-            total = np.zeros(13, np.int64)
-            for data in kinds.get("classes", []):
-                total[:5] += np.frombuffer(data, "<i8")
-            context = summed(*(np.concatenate(x) for x in zip(*(unpack_table(d, 4) for d in kinds["context"])))) if "context" in kinds else (np.zeros(0, np.uint64), *[np.zeros(0, np.int64)] * 4)
-            write_arrays(f"{path}/context-{shard}", context[0], context[1].astype("<u8"), *[x.astype("<u4") for x in context[2:]])
-            words = summed(*(np.concatenate(x) for x in zip(*(unpack_table(d, 2) for d in kinds["word"])))) if "word" in kinds else (np.zeros(0, np.uint64), *[np.zeros(0, np.int64)] * 2)
-            write_arrays(f"{path}/word-{shard}", words[0], words[1].astype("<u4"), words[2].astype("<u8"))
-            total[5:] = [len(words[0]), words[2].sum(), words[1].sum(), *_classes(words[1]), (words[1] >= 3).sum()]
-            yield pa.RecordBatch.from_arrays([pa.array([total.tolist()], pa.list_(pa.int64()))], names=["totals"])
-
-    counted = texts.mapInArrow(count, PACKED).repartitionById(shards, F.col("bucket"))
-    merged = counted.mapInArrow(merge, PACKED).repartitionById(shards, F.col("bucket"))
-    row = merged.mapInArrow(finish, "totals array<long>").agg(*[F.coalesce(F.sum(F.get("totals", i)), F.lit(0)) for i in range(13)]).first()
-    pairs, n, types, tokens, continued, lower, many = row[0], list(row[1:5]), row[5], row[6], row[7], list(row[8:12]), row[12]
-    d = discounts_of(lower)
-    rest = (d[0] * lower[0] + d[1] * lower[1] + d[2] * many) / continued if continued else 1.0
-    return Model(path, shards, tokens, types, pairs, discounts_of(n), d, rest)
+                tokens = history(*token_hashes(held[a:b]), order)
+                _, tokens, (n,) = summed_runs(tokens, np.ones(len(tokens[0]), np.int64))
+                for row in dealt(tokens, n, n):
+                    yield _rows([row])
+
+    def merge(k):
+        """Of runs of k tokens: write counts and the contexts of runs of k + 1, deal out contexts and runs of k - 1."""
+
+        def rows(batches):
+            for shard, kinds in _by_bucket(batches).items():
+                out = [(shard, "totals", d) for d in kinds.get("totals", [])]
+                if "context" in kinds:
+                    context = summed(*(np.concatenate(x) for x in zip(*(unpack_table(d, 4) for d in kinds["context"]))))
+                    write_arrays(f"{path}/context{k + 1}-{shard}", context[0], context[1].astype("<u8"), *[x.astype("<u4") for x in context[2:]])
+                if "run" in kinds:
+                    *tokens, n, seen = (np.concatenate(x) for x in zip(*(unpack_runs(d, k) for d in kinds["run"])))
+                    key, tokens, (n, seen) = summed_runs(tokens, n, seen)
+                    write_arrays(f"{path}/run{k}-{shard}", key, n.astype("<u4"), *([seen.astype("<u8")] if k == 1 else []))
+                    total = np.zeros((order, 8), np.int64)
+                    total[k - 1] = [len(n), n.sum(), seen.sum(), *_classes(n), (n >= 3).sum()]
+                    out.append((shard, "totals", total.tobytes()))
+                    if k > 1:
+                        context = summed(run_key(tokens[1:]), n, *[(n == j).astype(np.int64) for j in (1, 2)], (n >= 3).astype(np.int64))
+                        for b, at in by_shard(own_shard(context[0], shards), shards):
+                            out.append((b, "context", pack_table(*[x[at] for x in context])))
+                        _, shorter, values = summed_runs(tokens[:-1], np.ones(len(n), np.int64), seen)
+                        out += dealt(shorter, *values)
+                if out:
+                    yield _rows(out)
+
+        return rows
+
+    def last(batches):
+        for batch in merge(1)(batches):
+            for kind, data in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()):
+                assert kind == "totals"
+                yield pa.RecordBatch.from_arrays([pa.array([np.frombuffer(data, "<i8").tolist()], pa.list_(pa.int64()))], names=["totals"])
+
+    moved = texts.mapInArrow(count, PACKED).repartitionById(shards, F.col("bucket"))
+    for k in range(order, 1, -1):
+        moved = moved.mapInArrow(merge(k), PACKED).repartitionById(shards, F.col("bucket"))
+    row = moved.mapInArrow(last, "totals array<long>").agg(*[F.coalesce(F.sum(F.get("totals", i)), F.lit(0)) for i in range(8 * order)]).first()
+    of = [list(row[8 * k : 8 * k + 8]) for k in range(order)]
+    discounts = tuple(discounts_of(x[3:7]) for x in of)
+    (types, total, tokens, one, two, *_, many), d = of[0], discounts[0]
+    rest = (d[0] * one + d[1] * two + d[2] * many) / total if total else 1.0
+    return Model(path, shards, tokens, types, discounts, total, rest)
 
 
 def look_up(folder: str, kind: str, keys: np.ndarray, shard: np.ndarray, shards: int, types: tuple[str, ...]) -> list[np.ndarray]:
@@ -281,19 +326,18 @@ def score_texts(texts: list[str], m: Model, add: float) -> tuple[np.ndarray, ...
     """Per text: tokens, known tokens, base score, model score."""
     word, before, counts = token_hashes(texts)
     doc = np.repeat(np.arange(len(texts)), counts)
+    tokens = history(word, before, counts, len(m.discounts))
     words, at_word = np.unique(word, return_inverse=True)
-    continued, seen = look_up(m.folder, "word", words, own_shard(words, m.shards), m.shards, ("<u4", "<u8"))
-    total = max(int(m.pairs), 1)
-    low = discounted(continued, m.lower_discounts) / total + m.lower_rest / (m.types + 1)
-    contexts, at_context = np.unique(before, return_inverse=True)
-    times, one, two, more = look_up(m.folder, "context", contexts, own_shard(contexts, m.shards), m.shards, ("<u8", "<u4", "<u4", "<u4"))
-    d = m.discounts
-    rest = np.where(times > 0, (d[0] * one + d[1] * two + d[2] * more) / np.maximum(times, 1), 1.0)
-    key = pair_key(before, word)
-    pairs, first, at_pair = np.unique(key, return_index=True, return_inverse=True)
-    (n,) = look_up(m.folder, "pair", pairs, pair_shard(before[first], word[first], m.shards), m.shards, ("<u4",))
-    high = discounted(n, d)[at_pair] / np.maximum(times, 1)[at_context]
-    p = high + rest[at_context] * low[at_word]
+    continued, seen = look_up(m.folder, "run1", words, own_shard(words, m.shards), m.shards, ("<u4", "<u8"))
+    p = (discounted(continued, m.discounts[0]) / max(m.total, 1) + m.rest / (m.types + 1))[at_word]
+    for k, d in enumerate(m.discounts[1:], 2):
+        before = run_key(tokens[1:k])
+        contexts, at_context = np.unique(before, return_inverse=True)
+        times, one, two, more = look_up(m.folder, f"context{k}", contexts, own_shard(contexts, m.shards), m.shards, ("<u8", "<u4", "<u4", "<u4"))
+        rest = np.where(times > 0, (d[0] * one + d[1] * two + d[2] * more) / np.maximum(times, 1), 1.0)
+        runs, first, at_run = np.unique(run_key(tokens[:k]), return_index=True, return_inverse=True)
+        (n,) = look_up(m.folder, f"run{k}", runs, pair_shard(before[first], word[first], m.shards), m.shards, ("<u4",))
+        p = discounted(n, d)[at_run] / np.maximum(times, 1)[at_context] + rest[at_context] * p
     base = np.log10((seen + add) / (m.tokens + add * (m.types + 1)))[at_word]
     size = len(texts)
     return counts, np.bincount(doc, (seen > 0)[at_word], size).astype(np.int64), np.bincount(doc, base, size), np.bincount(doc, np.log10(p), size)

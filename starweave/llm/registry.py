@@ -31,7 +31,7 @@ def op4_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return kneser_ney.model_scores(_table(spark, sf_dir, "documents"))
+    return kneser_ney.model_scores(_table(spark, sf_dir, "documents"), kneser_ney.Settings(order=3))
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
