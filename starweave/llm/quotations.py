@@ -1,7 +1,8 @@
 """Chat formatting by quotation linking, in DataFrame functions only.
 
-Each line's quote level is parsed from its markers; own lines are the message, quoted lines are hashed after
-normalisation and joined to the message that first said them, first in the same conversation, then in any.
+Each line's quote level is parsed from its markers; own lines are the message. Quoted lines, and whole runs of lines of
+one level without a blank between them (so that another wrapping does no harm), are hashed after normalisation and
+joined to the message that first said them: earlier in the same conversation, else in another one.
 A message answers the message that holds most of its level-1 quotes (the latest on a tie), or, without a
 linked quote, the one before it. Roots and depths follow by pointer doubling; bodies come without quotes,
 in an order in which every message follows what it answers.
@@ -15,6 +16,7 @@ a link. Further columns aren't read. An empty table gives no rows.
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Observation
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from starweave.llm.text import ranked
@@ -37,30 +39,53 @@ def normalized(line: Column) -> Column:
     return F.trim(F.regexp_replace(F.lower(line), r"[^\p{L}\p{N}]+", " "))
 
 
+def _same(a: str, b: str) -> Column:
+    return F.col(a).eqNullSafe(F.col(b))
+
+
+def levelled(text: Column) -> Column:
+    """Array of (raw, level), one per line; a line that attributes the deeper quote directly below it has level -1."""
+    raws = F.split(text, "\n")
+
+    def line(raw: Column, below: Column) -> Column:
+        heads = raw.rlike(ATTRIBUTION) & (F.coalesce(quote_level(below), F.lit(0)) > quote_level(raw))
+        return F.struct(raw.alias("raw"), F.when(heads, F.lit(-1)).otherwise(quote_level(raw)).alias("level"))
+
+    return F.zip_with(raws, F.slice(raws, 2, F.size(raws)), line)
+
+
 def parsed_lines(messages: DataFrame) -> DataFrame:
-    """(conv_id, pos, i, level, line, h) of every line; attribution lines that precede quotes have level -1."""
-    lines = messages.select("conv_id", "pos", F.posexplode(F.split("text", "\n")).alias("i", "raw"))
-    level = F.when(F.col("raw").rlike(ATTRIBUTION), F.lit(-1)).otherwise(quote_level(F.col("raw")))
-    lines = lines.withColumn("level", level).withColumn("line", unquoted(F.col("raw")))
-    norm = normalized(F.col("line"))
-    return lines.withColumn("h", F.when(F.length(norm) > 0, F.xxhash64(norm))).drop("raw")
+    """(conv_id, pos, level, h, run): hashes of every line with words, and of the run it stands in."""
+    lines = messages.select("conv_id", "pos", F.posexplode(levelled(F.col("text"))).alias("i", "x"))
+    lines = lines.select("conv_id", "pos", "i", F.col("x.level").alias("level"), normalized(unquoted(F.col("x.raw"))).alias("norm"))
+    within = W.partitionBy("conv_id", "pos").orderBy("i")
+    blank = F.length("norm") == 0
+    starts = blank | F.lag(blank, 1, True).over(within) | (F.col("level") != F.lag("level").over(within))
+    lines = lines.withColumn("n", F.sum(starts.cast("int")).over(within)).filter(~blank & (F.col("level") >= 0))
+    runs = lines.groupBy("conv_id", "pos", "n", "level").agg(F.array_sort(F.collect_list(F.struct("i", "norm")))["norm"].alias("norms"))
+    return runs.select("conv_id", "pos", "level", F.xxhash64(F.array_join("norms", " ")).alias("run"), F.explode("norms").alias("norm")).select("conv_id", "pos", "level", F.xxhash64("norm").alias("h"), "run")
 
 
 def linked_quotes(lines: DataFrame) -> DataFrame:
-    """(conv_id, pos, level, h, origin_conv, origin_pos): quoted lines and the message that first said them."""
-    own = lines.filter((F.col("level") == 0) & F.col("h").isNotNull())
-    here = own.groupBy(F.col("conv_id").alias("c"), F.col("h").alias("oh")).agg(F.min("pos").alias("first_here"))
+    """(conv_id, pos, level, h, origin_conv, origin_pos): quoted lines and the message that first said them or their run.
+    An origin in the same conversation is earlier than the quote."""
+    own = lines.filter("level = 0").select("conv_id", "pos", F.explode(F.array("h", "run")).alias("key"))
+    here = own.groupBy(F.col("conv_id").alias("c"), F.col("key").alias("oh")).agg(F.min("pos").alias("first_here"))
     anywhere = here.groupBy(F.col("oh").alias("ah")).agg(F.min(F.struct("c", "first_here")).alias("first"))
-    quoted = lines.filter((F.col("level") > 0) & F.col("h").isNotNull()).select("conv_id", "pos", "level", "h").distinct()
-    found = quoted.join(here, F.col("conv_id").eqNullSafe(F.col("c")) & (F.col("h") == F.col("oh")) & (F.col("first_here") < F.col("pos")), "left")
-    found = found.join(anywhere, F.col("h") == F.col("ah"), "left")
+    quoted = lines.filter("level > 0").select("conv_id", "pos", "level", "h", F.posexplode(F.array("h", "run")).alias("kind", "key")).distinct()
+    found = quoted.join(here, F.col("conv_id").eqNullSafe(F.col("c")) & (F.col("key") == F.col("oh")) & (F.col("first_here") < F.col("pos")), "left").drop("c", "oh")
+    found = materialize(found.join(anywhere, F.col("key") == F.col("ah"), "left").drop("ah"), "found")
+    # The first conversation of all may be the quote's own, where it isn't earlier: then the first of the others.
+    open_ = found.filter(F.col("first_here").isNull() & F.col("first").isNotNull() & F.col("conv_id").eqNullSafe(F.col("first.c")))
+    wanted = open_.select(F.col("key").alias("ok"), F.col("first.c").alias("not_c")).distinct()
+    others = here.join(wanted, (F.col("oh") == F.col("ok")) & ~F.col("c").eqNullSafe(F.col("not_c"))).groupBy("ok").agg(F.min(F.struct("c", "first_here")).alias("other"))
+    found = found.join(others, F.col("key") == F.col("ok"), "left")
     local = F.col("first_here").isNotNull()
-    return found.select("conv_id", "pos", "level", "h", F.when(local, F.col("conv_id")).otherwise(F.col("first.c")).alias("origin_conv"),
-                        F.when(local, F.col("first_here")).otherwise(F.col("first.first_here")).alias("origin_pos"))
-
-
-def _same(a: str, b: str) -> Column:
-    return F.col(a).eqNullSafe(F.col(b))
+    far = F.when(F.col("conv_id").eqNullSafe(F.col("first.c")), F.col("other")).otherwise(F.col("first"))
+    origin = F.when(local, F.struct(F.col("conv_id").alias("c"), "first_here")).otherwise(far)
+    rank = F.when(local, F.col("kind")).when(far.isNotNull(), F.col("kind") + 2).otherwise(4)
+    best = found.groupBy("conv_id", "pos", "level", "h").agg(F.min_by(origin, rank).alias("o"))
+    return best.select("conv_id", "pos", "level", "h", F.col("o.c").alias("origin_conv"), F.col("o.first_here").alias("origin_pos"))
 
 
 def roots(parents: DataFrame, max_rounds: int = 64) -> DataFrame:
@@ -91,7 +116,7 @@ def reply_ordered(conversations: DataFrame) -> DataFrame:
     messages = materialize(ranked(texts, ["conv_id"], order, "pos"), "messages")
     lines = parsed_lines(messages)
     links = materialize(linked_quotes(lines), "quotes")
-    votes = links.filter((F.col("level") == 1) & _same("conv_id", "origin_conv")).groupBy("conv_id", "pos", "origin_pos").agg(F.count("*").alias("n"))
+    votes = links.filter((F.col("level") == 1) & _same("conv_id", "origin_conv") & (F.col("origin_pos") < F.col("pos"))).groupBy("conv_id", "pos", "origin_pos").agg(F.count("*").alias("n"))
     answered = votes.groupBy("conv_id", "pos").agg(F.max(F.struct("n", "origin_pos"))["origin_pos"].alias("answers"))
     about = links.groupBy("conv_id", "pos").agg(F.count("*").alias("n_quoted"), F.count("origin_pos").alias("n_linked"), F.min(F.when(~_same("conv_id", "origin_conv"), F.col("origin_conv"))).alias("quotes_conv"))
     renamed = lambda df: df.withColumnsRenamed({"conv_id": "c", "pos": "p"})
@@ -99,7 +124,7 @@ def reply_ordered(conversations: DataFrame) -> DataFrame:
     parents = messages.select("conv_id", "pos").join(renamed(answered), key, "left")
     parents = parents.select("conv_id", "pos", F.coalesce("answers", F.when(F.col("pos") > 0, F.col("pos") - 1)).alias("parent"))
     parents = materialize(parents, "parents")
-    own = F.filter(F.split("text", "\n"), lambda x: (quote_level(x) == 0) & ~x.rlike(ATTRIBUTION))
+    own = F.filter(levelled(F.col("text")), lambda x: x["level"] == 0)["raw"]
     out = messages.select("conv_id", "turn", "role", "pos", F.btrim(F.array_join(own, "\n"), F.lit(" \t\r\n")).alias("body"))
     out = out.join(renamed(about), key, "left").drop("c", "p").join(renamed(parents), key).drop("c", "p").join(renamed(roots(parents)), key).drop("c", "p")
     return out.select("conv_id", "turn", "role", F.col("pos").alias("position"), F.col("parent").alias("reply_to"), F.col("root").alias("thread_root"), "depth",
