@@ -95,26 +95,28 @@ def doc_line(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _pairs(lines.join(least, "h").filter("doc_id <> least"), F.col("doc_id"), F.col("least"))
 
 
-def emb_sim(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All pairs of a fixed, small vector table; the pairs are formed in blocks of one side against the broadcast other,
-    whose size is checked."""
+def emb_sim(spark: SparkSession, sf_dir: str, block: int = 500) -> DataFrame:
+    """All pairs of the vectors, exactly and at any size: rows are dealt into pieces, and each pair of pieces is a cell
+    of an equi-join that compares about ``block`` rows with as many."""
     vectors = load(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
     norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))
     vectors = vectors.withColumn("n", norm)
-    n = vectors.count()
-    if n > 50_000:
-        raise ValueError(f"{n} vectors: all pairs are for small tables")
-    a = vectors.repartition(max(1, n // 250)).alias("a")
-    b = F.broadcast(vectors).alias("b")
+    k = max(4, -(-vectors.count() // block))
+    parts = min(k * (k + 1) // 2, 10_000)
+    vectors = vectors.withColumn("piece", F.pmod(F.xxhash64("vec_id"), F.lit(k)).cast("int"))
+    rows = vectors.withColumn("i", F.col("piece")).withColumn("j", F.explode(F.sequence("piece", F.lit(k - 1))))
+    columns = vectors.withColumn("j", F.col("piece")).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("piece"))))
+    a, b = rows.repartition(parts, "i", "j").alias("a"), columns.repartition(parts, "i", "j").alias("b")
     dot = F.aggregate(F.zip_with("a.v", "b.v", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    near = a.join(b, F.col("a.vec_id") < F.col("b.vec_id")).filter(dot / (F.col("a.n") * F.col("b.n")) >= COSINE)
-    return _pairs(near, F.col("a.vec_id"), F.col("b.vec_id"))
+    once = (F.col("a.vec_id") < F.col("b.vec_id")) | ((F.col("a.i") < F.col("a.j")) & (F.col("a.vec_id") != F.col("b.vec_id")))
+    near = a.hint("merge").join(b, (F.col("a.i") == F.col("b.i")) & (F.col("a.j") == F.col("b.j"))).filter(once).filter(dot / (F.col("a.n") * F.col("b.n")) >= COSINE)
+    return _pairs(near, F.least("a.vec_id", "b.vec_id"), F.greatest("a.vec_id", "b.vec_id"))
 
 
 def conv_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     turns = load(spark, sf_dir, "conversations").select("conv_id", "turn")
-    node = lambda t: F.col("conv_id") * 1000 + t
     after = turns.select("conv_id", (F.col("turn") - 1).alias("turn"))
+    node = lambda t: F.col("conv_id") * 1000 + t
     return _pairs(turns.join(after, ["conv_id", "turn"]), node(F.col("turn")), node(F.col("turn") + 1))
 
 
