@@ -114,9 +114,13 @@ def emb_sim(spark: SparkSession, sf_dir: str, block: int = 500) -> DataFrame:
 
 
 def conv_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Node ids are conv_id * 1000 + turn, with a larger multiplier where a conversation has more turns than that."""
     turns = load(spark, sf_dir, "conversations").select("conv_id", "turn")
+    least, most = turns.agg(F.min("turn"), F.max("turn")).first()
+    low = min(least or 0, 0)
+    span = max(1000, (most or 0) - low + 1)
+    node = lambda t: F.col("conv_id") * span + t - low
     after = turns.select("conv_id", (F.col("turn") - 1).alias("turn"))
-    node = lambda t: F.col("conv_id") * 1000 + t
     return _pairs(turns.join(after, ["conv_id", "turn"]), node(F.col("turn")), node(F.col("turn") + 1))
 
 

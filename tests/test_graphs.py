@@ -1,5 +1,5 @@
 """Experiment graphs at sizes that the given tables don't have."""
-from starweave.sources.graphs import emb_sim
+from starweave.sources.graphs import conv_chain, emb_sim
 
 
 def test_similar_vectors_are_compared_in_cells(spark, sf_dir):
@@ -10,3 +10,11 @@ def test_similar_vectors_are_compared_in_cells(spark, sf_dir):
         pairs = emb_sim(spark, sf_dir, block)
         assert sorted(map(tuple, pairs.collect())) == want
         assert "NestedLoop" not in pairs._jdf.queryExecution().executedPlan().toString()
+
+
+def test_long_conversations_stay_apart(spark, tmp_path):
+    spark.range(1003).selectExpr("1L as conv_id", "id as turn", "'u' as role", "'x' as text").union(spark.range(3).selectExpr("2L", "id", "'u'", "'x'")).write.parquet(f"{tmp_path}/conversations.parquet")
+    pairs = [tuple(r) for r in conv_chain(spark, str(tmp_path)).collect()]
+    assert len(set(pairs)) == len(pairs) == 1004
+    ends = {x for p in pairs for x in p}
+    assert len(ends) == 1006 and len(ends) - len(pairs) == 2
