@@ -27,7 +27,7 @@ from starweave.plans.scratch import ship
 class Settings:
     """``rows`` bounds the labelled documents that are learned from."""
 
-    rows: int = 2000
+    rows: int = 3000
     folds: int = 5
     sizes: tuple[int, ...] = (3, 4, 5)
     buckets: int = 1 << 16
