@@ -7,6 +7,7 @@ pair within the radius is missed. t grows with the number of fingerprints so tha
 Trees travel with their queries rather than by broadcast, as no bound on their size holds at any scale. A shard
 over ``Settings.shard_rows`` is dealt out over pairs of its pieces. A task returns a spanning forest of
 the links it has found, never the pairs, so groups of thousands of copies cost their number, not its square.
+A search holds a bounded number of (query, node) pairs, whatever the trees' shape.
 
 Texts without words (null, empty, white space) have fingerprint zero and are linked like any other; texts
 of under four words have one shingle. Equal texts share a fingerprint and count once in the search. A null
@@ -25,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from starweave.llm.bktree import Forest
-from starweave.llm.text import groups_of, texts_of, worker_cache
+from starweave.llm.text import groups_of, join_bounded, texts_of, worker_cache
 from starweave.operators.edges import canonical_edges
 from starweave.operators.local_cc import union
 from starweave.plans.methods import partition_aware
@@ -119,32 +120,36 @@ def shard_links(shard: np.ndarray, value: np.ndarray, radius: int) -> tuple[np.n
     shard, value = shard[order], value[order]
     forest = Forest(shard, value)
     label = np.arange(len(value))
-    part = 50_000
-    for a in range(0, len(value), part):
-        for q, p in forest.search(np.arange(a, min(a + part, len(value))), radius):
-            other = q != p
-            if other.any():
-                label = union(label, q[other], p[other])
+    for q, p in forest.search(np.arange(len(value)), radius):
+        other = q != p
+        if other.any():
+            label = union(label, q[other], p[other])
     linked = label != np.arange(len(value))
     return value[linked], value[label[linked]]
 
 
+def sharded(fps: DataFrame, n: int, s: Settings, group: tuple[str, ...] = ()) -> DataFrame:
+    """(shard, columns of ``fps``): each fingerprint ``fp`` once per choice of blocks, so that any two within the radius
+    (and of equal ``group`` columns) share a shard; rows of a shard are in one task. There are ``n`` rows of each group."""
+    masks = block_masks(n, s)
+    keyed = fps.select(*fps.columns, F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(m)) for m in masks])).alias("_m", "_block"))
+    names = [*group, "_m", "_block"]
+    big = keyed.groupBy(*names).agg(F.count("*").alias("_rows")).filter(F.col("_rows") > s.shard_rows)
+    big = materialize(big, "big-shards")
+    pieces = F.ceil(F.coalesce(F.col("_rows"), F.lit(1)) / s.shard_rows).cast("int")
+    split = keyed.join(big, names, "left").withColumn("_k", pieces).withColumn("_a", F.pmod(F.xxhash64("fp", F.lit(7)), F.col("_k")).cast("int"))
+    pairs = split.withColumn("_b", F.explode(F.sequence(F.lit(0), F.col("_k") - 1)))
+    shard = F.xxhash64(*names, F.least("_a", "_b"), F.greatest("_a", "_b"))
+    tasks = max(int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-n * len(masks) // s.task_rows))
+    return pairs.select(shard.alias("shard"), *fps.columns).repartition(tasks, "shard")
+
+
 def links(fps: DataFrame, n: int, s: Settings = Settings()) -> DataFrame:
     """Links (src, dst) between distinct fingerprints whose closure is that of all pairs within the radius.
 
     ``fps`` (fp) has ``n`` distinct rows. Each is sent to C(r + t, t) shards; the shuffle is 12 bytes a row.
     """
-    spark = fps.sparkSession
-    ship(spark)
-    masks = block_masks(n, s)
-    keyed = fps.select("fp", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(m)) for m in masks])).alias("m", "block"))
-    big = keyed.groupBy("m", "block").agg(F.count("*").alias("rows")).filter(F.col("rows") > s.shard_rows)
-    big = materialize(big, "big-shards")
-    pieces = F.ceil(F.coalesce(F.col("rows"), F.lit(1)) / s.shard_rows).cast("int")
-    split = keyed.join(big, ["m", "block"], "left").withColumn("k", pieces).withColumn("a", F.pmod(F.xxhash64("fp", F.lit(7)), F.col("k")).cast("int"))
-    pairs = split.withColumn("b", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
-    shard = F.xxhash64("m", "block", F.least("a", "b"), F.greatest("a", "b"))
-    tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-n * len(masks) // s.task_rows))
+    ship(fps.sparkSession)
     radius = s.radius
 
     def found(batches):
@@ -155,7 +160,7 @@ def links(fps: DataFrame, n: int, s: Settings = Settings()) -> DataFrame:
             both = np.unique(np.stack((src.view(np.int64), dst.view(np.int64))), axis=1) if len(src) else np.zeros((2, 0), np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(both[0]), pa.array(both[1])], names=["src", "dst"])
 
-    return pairs.select(shard.alias("shard"), "fp").repartition(tasks, "shard").mapInArrow(found, "src long, dst long")
+    return sharded(fps.select("fp"), n, s).mapInArrow(found, "src long, dst long")
 
 
 def components(fps: DataFrame, n: int, s: Settings = Settings()) -> DataFrame:
@@ -180,11 +185,27 @@ def near_duplicates(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     return prints.join(named, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
+def least_rows(docs: DataFrame, rooted: DataFrame) -> DataFrame:
+    """One row of ``docs`` per root, with its columns: that of least id, null ids last, and of least row hash where ids
+    are equal. ``rooted`` (doc_id, row, root) has a row for each of ``docs``.
+
+    What goes is named by (doc_id, row); rows that stay are never shuffled while these names are few enough to
+    be broadcast. Only rows that are there more than once are gathered.
+    """
+    rank = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
+    best = rooted.groupBy("root").agg(F.min(rank).alias("best"))
+    named = rooted.groupBy("root", "doc_id", "row").agg(F.count("*").alias("n")).join(best, "root")
+    stays = F.col("doc_id").eqNullSafe(F.col("best.doc_id")) & (F.col("row") == F.col("best.row"))
+    odd = materialize(named.filter(~stays | (F.col("n") > 1)).select(F.col("doc_id").cast("long").alias("_id"), F.col("row").alias("_row"), stays.alias("again")), "not-single")
+    n_odd = odd.count()
+    keyed = docs.withColumns({"_id": F.col("doc_id").cast("long"), "_row": row_key(docs)})
+    once = join_bounded(keyed, odd, ["_id", "_row"], "left_anti", n_odd)
+    again = join_bounded(keyed, odd.filter("again").select("_id", "_row"), ["_id", "_row"], "left_semi", n_odd).dropDuplicates(["_id", "_row"])
+    return once.unionByName(again).select(*docs.columns)
+
+
 def one_of_each(docs: DataFrame, s: Settings = Settings()) -> DataFrame:
     """One document of each component, with the columns of ``docs``: that of least id, null ids last, and of
-    least row hash where ids are equal. Texts are shuffled once, by row hash."""
+    least row hash where ids are equal."""
     prints, named = grouped(docs, s)
-    rank = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
-    winners = prints.join(named.select("fp", "root"), "fp").groupBy("root").agg(F.min(rank)["row"].alias("row")).select("row")
-    kept = docs.withColumn("_row", row_key(docs)).join(winners.withColumnRenamed("row", "_row"), "_row", "left_semi")
-    return kept.dropDuplicates(["_row"]).select(*docs.columns)
+    return least_rows(docs, prints.join(named.select("fp", "root"), "fp").select("doc_id", "row", "root"))

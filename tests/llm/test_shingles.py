@@ -3,7 +3,11 @@ import random
 from itertools import combinations
 
 import corpus_pipeline
-from test_llm import SPACE, lower
+import numpy as np
+import pytest
+from test_llm import SPACE, lower, odd_rows
+
+from starweave.llm import bktree, shingles, simhash
 
 
 def brute_kept(rows):
@@ -26,7 +30,7 @@ def brute_kept(rows):
     return sorted({find(i) for i in sets})
 
 
-def test_near_copies_against_all_pairs(spark, sf_dir):
+def near_copies():
     rng = random.Random(3)
     rows = []
     for base in range(12):
@@ -41,7 +45,44 @@ def test_near_copies_against_all_pairs(spark, sf_dir):
         hub[i * 3] = f"c{i}"
         rows.append((len(rows), " ".join(hub), "en", "web", 0))
     rows += [(len(rows) + i, t, "en", "web", 0) for i, t in enumerate(("a b", "A  b", "", None, "a b c d e f"))]
-    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
-    for df in (docs, spark.read.parquet(f"{sf_dir}/documents.parquet")):
+    return rows
+
+
+COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def test_near_copies_against_all_pairs(spark, sf_dir):
+    for df in (spark.createDataFrame(near_copies(), COLUMNS), spark.read.parquet(f"{sf_dir}/documents.parquet")):
         want = brute_kept([(r["doc_id"], r["text"]) for r in df.collect()])
         assert sorted(r["doc_id"] for r in corpus_pipeline.near_dedup(spark, df, sf_dir).collect()) == want
+
+
+@pytest.mark.parametrize("options", [{"dense": 0, "hubs": 1, "cell": 1000}, {"dense": 0, "hubs": 3}, {"search": simhash.Settings(shard_rows=10)}])
+def test_dense_and_large_shards_lose_nothing(spark, options):
+    """Every shard taken for a dense one, with links to one point only and cells of a few documents; shards cut in pieces."""
+    rows = near_copies()
+    got = shingles.one_of_each(spark.createDataFrame(rows, COLUMNS), shingles.Settings(**options))
+    assert sorted(r["doc_id"] for r in got.collect()) == brute_kept([r[:2] for r in rows])
+
+
+def test_odd_rows_repeats_and_empty_tables(spark):
+    docs = spark.createDataFrame(odd_rows(), "lang string, doc_id long, text string, source string, n_chars long, score double, size long, h long, h2 long")
+    kept = shingles.one_of_each(docs)
+    assert kept.columns == docs.columns
+    rows = kept.collect()
+    assert len(rows) == len({tuple(r) for r in rows}) and {tuple(r) for r in rows} <= set(odd_rows())
+    assert sorted(r["doc_id"] for r in rows) == brute_kept([(r[1], r[2]) for r in odd_rows() if r[1] is not None])
+    assert shingles.one_of_each(docs.limit(0)).count() == 0
+
+
+def test_search_of_dense_trees_is_bounded():
+    """Three shards of thousands of points that are all within the radius: no level holds more than the frontier."""
+    rng = np.random.default_rng(1)
+    value = np.unique(sum(np.uint64(1) << rng.integers(0, 64, 4000, np.uint64) for _ in range(2)).astype(np.uint64))
+    shard = np.repeat(np.arange(3), len(value))
+    forest = bktree.Forest(shard, np.tile(value, 3))
+    found = 0
+    for q, p in forest.search(np.arange(len(shard)), 4):
+        assert len(q) <= 2 * bktree.FRONTIER
+        found += len(q)
+    assert found == 3 * int((np.bitwise_count(value[:, None] ^ value[None]) <= 4).sum())
