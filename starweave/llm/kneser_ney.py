@@ -1,10 +1,16 @@
 """Language-model scoring: an interpolated modified Kneser-Ney model of any order from 2 (``Settings.order``).
 
-Runs of ``order`` tokens are counted in Spark: each task sums its own and deals them out as packed arrays by a hash
-of context and word. Each further exchange brings together the runs one token shorter, counted by how many different
-tokens precede them, and what concerns one context. Counts end in
-sorted hash arrays, one file per shard in the shared folder, which the scoring tasks map into memory, so
-no worker holds the model. Every training text counts, nothing is pruned, and the model grows with the corpus.
+Runs of ``order`` tokens are counted in Spark: each task sums its own and deals them out as packed arrays. A run's home
+shard is named by its inner tokens, so that all runs of its context meet there, and all runs that end alike, whose
+number of different first tokens is the count of the run one shorter. So one exchange serves two orders. Where the
+inner tokens are hot (each has a 1 / (2 shards) of a sample of the tokens or more) the context names the shard, and
+where the context is hot the run itself; what then meets in parts is summed in the next, smaller exchange. Hot
+words steer the dealing only; every count is of all training texts, nothing is pruned, and the model grows with the
+corpus.
+
+Counts end in sorted hash arrays, a file per table and shard in the shared folder (empty ones too; a missing one is an
+error), which the scoring tasks map into memory, so no worker holds the model. A table has a directory by the leading
+bits of its keys, 32 further bits of each, and counts of one byte with a list of the larger ones, of 64 bits.
 
 Tokens are the words of the text in lower case (A-Z) and one end; they are known by 48 bits of XXH64 (two of V
 types meet by chance about V^2 / 2^49 times). Null and empty texts are a single end token. Equal texts get
@@ -15,7 +21,8 @@ read. Without training texts all tokens are unknown and have probability 1 / (V
 from __future__ import annotations
 
 import os
-from dataclasses import dataclass
+import uuid
+from dataclasses import dataclass, field
 from urllib.parse import urlparse
 
 import numpy as np
@@ -28,19 +35,20 @@ from starweave.llm.text import fold_of, groups_of, id_and_text, texts_of
 from starweave.plans.scratch import drop, materialize, new_dir, ship
 
 _BITS48 = np.uint64((1 << 48) - 1)
-#: A context's pairs lie in so many shards, so that a common word's don't all meet in one.
-SPREAD = 4
 PACKED = "bucket int, kind string, data binary"
 SCORES = "doc_id long, n_tokens long, n_known long, base_score double, score double"
 
 
 @dataclass(frozen=True)
 class Settings:
+    """A shard is made for each ``shard_bytes`` of input; one text in ``sampled`` tells hot words."""
+
     order: int = 2
     folds: int = 10
     base_add: float = 0.1
     chunk_chars: int = 12_000_000
-    shards_per_split: int = 4
+    shard_bytes: int = 16 << 20
+    sampled: int = 64
 
 
 @dataclass(frozen=True)
@@ -55,6 +63,7 @@ class Model:
     discounts: tuple[tuple[float, float, float], ...]
     total: int
     rest: float
+    hot: np.ndarray = field(repr=False)
 
 
 def token_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -78,11 +87,6 @@ def pair_key(before: np.ndarray, word: np.ndarray) -> np.ndarray:
     return scramble(before * np.uint64(0x9E3779B97F4A7C15) ^ scramble(word))
 
 
-def pair_shard(before: np.ndarray, word: np.ndarray, shards: int) -> np.ndarray:
-    part = (word % np.uint64(SPREAD)) * np.uint64(shards // SPREAD + 1)
-    return ((scramble(before) + part) % np.uint64(shards)).astype(np.int64)
-
-
 def history(word: np.ndarray, before: np.ndarray, counts: np.ndarray, n: int) -> list[np.ndarray]:
     """Each token, its predecessor, the one before that, to ``n`` columns; the start mark stands before a text."""
     out = [word, before]
@@ -96,37 +100,40 @@ def history(word: np.ndarray, before: np.ndarray, counts: np.ndarray, n: int) ->
 
 
 def run_key(tokens: list[np.ndarray]) -> np.ndarray:
-    """Hash of a run of tokens, given from the last to the first."""
-    key = tokens[0]
+    """Hash of a run of tokens, given from the last to the first; its values are spread evenly."""
+    key = tokens[0] if len(tokens) > 1 else scramble(tokens[0])
     for t in tokens[1:]:
         key = pair_key(t, key)
     return key
 
 
-def pack_runs(tokens: list[np.ndarray], *values: np.ndarray) -> bytes:
-    return np.array([len(tokens[0])], "<u4").tobytes() + b"".join(map(six_bytes, tokens)) + b"".join(v.astype("<u4").tobytes() for v in values)
+def exchanged(k: int, order: int) -> bool:
+    """Are runs of k tokens dealt out as such, or do they come from those of k + 1 that are together?"""
+    return (order - k) % 2 == 0
 
 
-def unpack_runs(data: bytes, n: int) -> list[np.ndarray]:
-    """The ``n`` token columns and the value columns."""
-    raw = memoryview(data)
-    size = int(np.frombuffer(raw[:4], "<u4")[0])
-    out = [from_six(raw[4 + 6 * size * i : 4 + 6 * size * (i + 1)]) for i in range(n)]
-    return out + [x.astype(np.int64) for x in np.frombuffer(raw[4 + 6 * size * n :], "<u4").reshape(-1, size)] if size else out + [np.zeros(0, np.int64)] * 2
-
-
-def own_shard(key: np.ndarray, shards: int) -> np.ndarray:
-    return (scramble(key) % np.uint64(shards)).astype(np.int64)
+def all_hot(tokens: list[np.ndarray], hot: np.ndarray, n: int) -> np.ndarray:
+    """Are all tokens hot, run by run? True for no tokens."""
+    out = np.ones(n, bool)
+    for t in tokens:
+        out &= hot[np.minimum(np.searchsorted(hot, t), len(hot) - 1)] == t if len(hot) else False
+    return out
 
 
-def six_bytes(x: np.ndarray) -> bytes:
-    return x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
+def home(tokens: list[np.ndarray], order: int, hot: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The key that names the shard of each run (tokens from the last to the first), and whether its context is hot."""
+    k, n = len(tokens), len(tokens[0])
+    context_hot = all_hot(tokens[1:], hot, n)
+    key = run_key(tokens)
+    if k > 1:
+        key = np.where(context_hot, key, run_key(tokens[1:]))
+    if k > 2 and exchanged(k, order):
+        key = np.where(all_hot(tokens[1:-1], hot, n), key, run_key(tokens[1:-1]))
+    return key, context_hot
 
 
-def from_six(raw: memoryview) -> np.ndarray:
-    out = np.zeros((len(raw) // 6, 8), np.uint8)
-    out[:, :6] = np.frombuffer(raw, np.uint8).reshape(-1, 6)
-    return out.view("<u8").ravel()
+def own_shard(key: np.ndarray, shards: int) -> np.ndarray:
+    return (scramble(key) % np.uint64(shards)).astype(np.int64)
 
 
 def summed(keys: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, ...]:
@@ -137,30 +144,69 @@ def summed(keys: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, ...]:
     return keys[at], *[np.add.reduceat(v[order], at) if len(at) else v[:0] for v in values]
 
 
-def pack_pairs(before: np.ndarray, word: np.ndarray, count: np.ndarray) -> bytes:
-    """Pairs sorted by context: each context once with its number of words, then the words, then the counts."""
-    at = np.flatnonzero(np.concatenate(([True], before[1:] != before[:-1])))
-    runs = np.diff(np.concatenate((at, [len(before)])))
-    head = np.array([len(at), len(word)], "<u4").tobytes()
-    return head + six_bytes(before[at]) + runs.astype("<u4").tobytes() + six_bytes(word) + count.astype("<u4").tobytes()
+def summed_runs(tokens: list[np.ndarray], n: np.ndarray) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
+    """Keys, tokens and counts of the distinct runs, by key."""
+    key = run_key(tokens)
+    by = np.argsort(key, kind="stable")
+    key = key[by]
+    at = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
+    return key[at], [t[by[at]] for t in tokens], np.add.reduceat(n[by], at) if len(at) else n[:0]
+
+
+def pack(*columns: np.ndarray) -> bytes:
+    """Whole numbers from 0 on, compressed: ascending columns by their steps, and each column byte by byte."""
+    heads, planes = [], []
+    for c in columns:
+        c = c.astype(np.uint64)
+        step = bool(len(c)) and bool((c[1:] >= c[:-1]).all())
+        if step:
+            c = np.diff(c, prepend=np.uint64(0))
+        width = (int(c.max()).bit_length() + 7) // 8 if len(c) else 0
+        heads += [len(c), width, int(step)]
+        planes.append(np.ascontiguousarray(c.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].T).tobytes())
+    raw = b"".join(planes)
+    head = np.array([len(columns), len(raw), *heads], "<u8").tobytes()
+    return head + (pa.compress(raw, codec="zstd", asbytes=True) if raw else b"")
+
+
+def unpack(data: bytes) -> list[np.ndarray]:
+    many, size = np.frombuffer(data[:16], "<u8").tolist()
+    heads = np.frombuffer(data[16 : 16 + 24 * many], "<u8").reshape(-1, 3).tolist()
+    raw = np.frombuffer(pa.decompress(data[16 + 24 * many :], decompressed_size=size, codec="zstd", asbytes=True) if size else b"", np.uint8)
+    out, at = [], 0
+    for n, width, step in heads:
+        whole = np.zeros((n, 8), np.uint8)
+        whole[:, :width] = raw[at : at + n * width].reshape(width, n).T
+        at += n * width
+        c = whole.view("<u8").ravel()
+        out.append(np.cumsum(c, dtype=np.uint64) if step else c)
+    return out
 
 
-def unpack_pairs(data: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    raw = memoryview(data)
-    m, n = np.frombuffer(raw[:8], "<u4").tolist()
-    a, b, c = 8 + 6 * m, 8 + 10 * m, 8 + 10 * m + 6 * n
-    return np.repeat(from_six(raw[8:a]), np.frombuffer(raw[a:b], "<u4")), from_six(raw[b:c]), np.frombuffer(raw[c:], "<u4").astype(np.int64)
+def pack_runs(tokens: list[np.ndarray], n: np.ndarray) -> bytes:
+    """Runs with the dictionary of their tokens, in the order of their inner ones."""
+    types, index = np.unique(np.concatenate(tokens), return_inverse=True)
+    index = index.reshape(len(tokens), -1)
+    by = np.lexsort((*index[:1], *index[-1:], *index[1:-1]))
+    return pack(types, *index[[*range(1, len(tokens)), 0]][:, by], n[by])
 
 
-def pack_table(key: np.ndarray, *values: np.ndarray) -> bytes:
-    return np.array([len(key)], "<u4").tobytes() + key.astype("<u8").tobytes() + b"".join(v.astype("<u4").tobytes() for v in values)
+def unpack_runs(parts: list[bytes], k: int) -> tuple[list[np.ndarray], np.ndarray]:
+    """The k token columns, from the last to the first, and the counts of all parts."""
+    tokens, counts = [[np.zeros(0, np.uint64)] for _ in range(k)], [np.zeros(0, np.int64)]
+    for data in parts:
+        types, *index, n = unpack(data)
+        for i, col in zip([*range(1, k), 0], index):
+            tokens[i].append(types[col.astype(np.int64)])
+        counts.append(n.astype(np.int64))
+    return [np.concatenate(t) for t in tokens], np.concatenate(counts)
 
 
-def unpack_table(data: bytes, columns: int) -> tuple[np.ndarray, ...]:
-    raw = memoryview(data)
-    n = int(np.frombuffer(raw[:4], "<u4")[0])
-    start = 4 + 8 * n
-    return np.frombuffer(raw[4:start], "<u8"), *[np.frombuffer(raw[start + 4 * n * i : start + 4 * n * (i + 1)], "<u4").astype(np.int64) for i in range(columns)]
+def unpack_sums(parts: list[bytes], columns: int) -> tuple[np.ndarray, ...]:
+    """Keys and sums of packed (key, values) tables."""
+    held = [unpack(data) for data in parts] or [[np.zeros(0, np.uint64)] * (columns + 1)]
+    keys, *values = (np.concatenate(x) for x in zip(*held))
+    return summed(keys, *[v.astype(np.int64) for v in values])
 
 
 def by_shard(shard: np.ndarray, shards: int):
@@ -172,24 +218,57 @@ def by_shard(shard: np.ndarray, shards: int):
             yield b, order[edge[b] : edge[b + 1]]
 
 
-def write_arrays(path: str, *arrays: np.ndarray) -> None:
-    """One file: the length, then the arrays. It appears whole or not at all, so a repeated task does no harm."""
-    part = f"{path}.{os.getpid()}.part"
+def write_table(path: str, key: np.ndarray, *values: np.ndarray) -> None:
+    """A file of ascending 64-bit keys that are spread evenly, and a count or several of each. It appears whole or not
+    at all, so a repeated task does no harm."""
+    n = len(key)
+    d = max(0, (n >> 4).bit_length() - 1)
+    offsets = np.searchsorted(key >> np.uint64(64 - d), np.arange(1 << d, dtype=np.uint64)) if d else np.zeros(1, np.int64)
+    large = [np.flatnonzero(v >= 255) for v in values]
+    part = f"{path}.{uuid.uuid4().hex}.part"
     with open(part, "wb") as f:
-        f.write(np.array([len(arrays[0])], "<u8").tobytes())
-        for a in arrays:
-            f.write(a.tobytes())
+        f.write(np.array([n, d, *map(len, large)], "<u8").tobytes())
+        for x, v in zip(large, values):
+            f.write(x.astype("<u8").tobytes() + v[x].astype("<u8").tobytes())
+        f.write(np.concatenate((offsets, [n])).astype("<u4").tobytes())
+        f.write(((key << np.uint64(d)) >> np.uint64(32)).astype("<u4").tobytes())
+        for v in values:
+            f.write(np.minimum(v, 255).astype(np.uint8).tobytes())
     os.replace(part, path)
 
 
-def mapped(path: str, *kinds: str) -> list[np.ndarray]:
-    raw = np.memmap(path, np.uint8, "r")
-    n, at, out = int(raw[:8].view("<u8")[0]), 8, []
-    for k in kinds:
-        size = n * np.dtype(k).itemsize
-        out.append(raw[at : at + size].view(k))
-        at += size
-    return out
+class Table:
+    """A file of ``write_table`` with ``columns`` counts, mapped into memory."""
+
+    def __init__(self, path: str, columns: int):
+        self.raw, self.at = np.memmap(path, np.uint8, "r"), 0
+        self.n, self.d, *large = self._take(2 + columns, "<u8").tolist()
+        self.large = [(self._take(k, "<u8"), self._take(k, "<u8")) for k in large]
+        self.offsets, self.rest = self._take((1 << self.d) + 1, "<u4"), self._take(self.n, "<u4")
+        self.small = [self._take(self.n, np.uint8) for _ in large]
+
+    def _take(self, n: int, kind) -> np.ndarray:
+        size = n * np.dtype(kind).itemsize
+        self.at += size
+        return self.raw[self.at - size : self.at].view(kind)
+
+    def find(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Positions of the keys, and whether each is there: bisection within the directory's bucket."""
+        bucket = (key >> np.uint64(64 - self.d)).astype(np.int64) if self.d else np.zeros(len(key), np.int64)
+        low, end = self.offsets[bucket].astype(np.int64), self.offsets[bucket + 1].astype(np.int64)
+        high, rest = end, ((key << np.uint64(self.d)) >> np.uint64(32)).astype(np.uint32)
+        for _ in range(int((end - low).max(initial=0)).bit_length()):
+            mid = (low + high) >> 1
+            less = (low < high) & (self.rest[np.minimum(mid, max(self.n - 1, 0))] < rest) if self.n else np.zeros(len(key), bool)
+            low, high = np.where(less, mid + 1, low), np.where(less, high, mid)
+        return low, (low < end) & (self.rest[np.minimum(low, self.n - 1)] == rest) if self.n else np.zeros(len(key), bool)
+
+    def count(self, column: int, at: np.ndarray) -> np.ndarray:
+        out = self.small[column][at].astype(np.int64)
+        places, values = self.large[column]
+        big = np.flatnonzero(out == 255)
+        out[big] = values[np.searchsorted(places, at[big])]
+        return out
 
 
 def _rows(found: list[tuple[int, str, bytes]]) -> pa.RecordBatch:
@@ -227,94 +306,147 @@ def discounts_of(n: list[int]) -> tuple[float, float, float]:
     return tuple(min(max(d, 0.0), float(k + 1)) for k, d in enumerate(raw))  # type: ignore[return-value]
 
 
+def hot_words(texts: DataFrame, shards: int, s: Settings) -> np.ndarray:
+    """Tokens that are at least a 1 / (2 shards) of those of a sample of the texts, ascending; at most 2 shards of them."""
+
+    def count(batches):
+        for batch in batches:
+            word, _, _ = token_hashes(texts_of(batch.column(0)))
+            word, n = np.unique(word, return_counts=True)
+            often = n >= n.sum() / (2 * shards)
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate((word[often].view(np.int64), [-1]))), pa.array(np.concatenate((n[often], [n.sum()])))], names=["word", "n"])
+
+    some = texts.filter(F.pmod(F.xxhash64("text"), F.lit(s.sampled)) == 0)
+    found = materialize(some.mapInArrow(count, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")), "hot")
+    total = found.filter("word = -1").first()
+    return np.sort(np.array([r["word"] for r in found.filter((F.col("word") >= 0) & (F.col("n") >= total["n"] / (2 * shards))).collect()], np.uint64)) if total else np.zeros(0, np.uint64)
+
+
 def train(texts: DataFrame, folder: str, s: Settings = Settings()) -> Model:
     """Count the (text) rows and write the model's shards below ``folder``: one job, an exchange of packed arrays per order."""
     spark, order = texts.sparkSession, s.order
     ship(spark)
-    shards = 1 << max(4, (s.shards_per_split * (order - 1) * texts.rdd.getNumPartitions() - 1).bit_length())
+    split = spark._jsparkSession.sessionState().conf().filesMaxPartitionBytes()
+    shards = 1 << max(4, (texts.rdd.getNumPartitions() * max(1, split // s.shard_bytes) - 1).bit_length())
     path = mounted(folder)
     os.makedirs(path, exist_ok=True)
+    hot = hot_words(texts, shards, s)
+    shared = spark.sparkContext.broadcast(hot)
 
-    def summed_runs(tokens, *values):
-        key = run_key(tokens)
-        by = np.argsort(key, kind="stable")
-        key = key[by]
-        at = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
-        return key[at], [t[by[at]] for t in tokens], [np.add.reduceat(v[by], at) if len(at) else v[:0] for v in values]
+    def dealt(tokens, n):
+        key, _ = home(tokens, order, shared.value)
+        return [(b, f"run{len(tokens)}", pack_runs([t[at] for t in tokens], n[at])) for b, at in by_shard(own_shard(key, shards), shards)]
 
-    def dealt(tokens, *values):
-        """Packed arrays by shard: of context and last token, or of the token alone."""
-        shard = pair_shard(run_key(tokens[1:]), tokens[0], shards) if len(tokens) > 1 else own_shard(tokens[0], shards)
-        return [(b, "run", pack_runs([t[rows] for t in tokens], *[v[rows] for v in values])) for b, rows in by_shard(shard, shards)]
+    def by_key(kind, key, *values):
+        return [(b, kind, pack(key[at], *[v[at] for v in values])) for b, at in by_shard(own_shard(key, shards), shards)]
 
     def count(batches):
         for batch in batches:
             held = texts_of(batch.column(0))
             for a, b in groups_of(held, s.chunk_chars):
-                tokens = history(*token_hashes(held[a:b]), order)
-                _, tokens, (n,) = summed_runs(tokens, np.ones(len(tokens[0]), np.int64))
-                for row in dealt(tokens, n, n):
+                word, before, counts = token_hashes(held[a:b])
+                _, tokens, n = summed_runs(history(word, before, counts, order), np.ones(len(word), np.int64))
+                types, seen = np.unique(scramble(word), return_counts=True)
+                for row in [*dealt(tokens, n), *by_key("seen", types, seen)]:
                     yield _rows([row])
 
+    def finish(shard, kind, tokens, key, n, totals):
+        """Write the counts of whole runs and what concerns their contexts; rows of the contexts that are hot."""
+        k = len(tokens)
+        write_table(f"{path}/{kind}{k}-{shard}", key, n)
+        totals[k - 1] += [len(n), n.sum(), 0, *_classes(n), (n >= 3).sum()]
+        if k == 1:
+            return []
+        context, hot_one, *values = summed(run_key(tokens[1:]), all_hot(tokens[1:], shared.value, len(n)).astype(np.int64), n, *[(n == j).astype(np.int64) for j in (1, 2)], (n >= 3).astype(np.int64))
+        own, lone = hot_one == 0, (hot_one == 0) & (values[0] == 1)
+        if kind == "run":
+            write_table(f"{path}/lone{k}-{shard}", context[lone])
+            write_table(f"{path}/context{k}-{shard}", context[own & ~lone], *[v[own & ~lone] for v in values])
+        return by_key(f"context{k}", context[~own], *[v[~own] for v in values])
+
     def merge(k):
-        """Of runs of k tokens: write counts and the contexts of runs of k + 1, deal out contexts and runs of k - 1."""
+        """Finish the runs of k tokens and, if they were dealt as such, those of k - 1 that are whole; deal out the rest."""
 
         def rows(batches):
             for shard, kinds in _by_bucket(batches).items():
-                out = [(shard, "totals", d) for d in kinds.get("totals", [])]
-                if "context" in kinds:
-                    context = summed(*(np.concatenate(x) for x in zip(*(unpack_table(d, 4) for d in kinds["context"]))))
-                    write_arrays(f"{path}/context{k + 1}-{shard}", context[0], context[1].astype("<u8"), *[x.astype("<u4") for x in context[2:]])
-                if "run" in kinds:
-                    *tokens, n, seen = (np.concatenate(x) for x in zip(*(unpack_runs(d, k) for d in kinds["run"])))
-                    key, tokens, (n, seen) = summed_runs(tokens, n, seen)
-                    write_arrays(f"{path}/run{k}-{shard}", key, n.astype("<u4"), *([seen.astype("<u8")] if k == 1 else []))
-                    total = np.zeros((order, 8), np.int64)
-                    total[k - 1] = [len(n), n.sum(), seen.sum(), *_classes(n), (n >= 3).sum()]
-                    out.append((shard, "totals", total.tobytes()))
-                    if k > 1:
-                        context = summed(run_key(tokens[1:]), n, *[(n == j).astype(np.int64) for j in (1, 2)], (n >= 3).astype(np.int64))
-                        for b, at in by_shard(own_shard(context[0], shards), shards):
-                            out.append((b, "context", pack_table(*[x[at] for x in context])))
-                        _, shorter, values = summed_runs(tokens[:-1], np.ones(len(n), np.int64), seen)
-                        out += dealt(shorter, *values)
-                if out:
-                    yield _rows(out)
+                out = [(shard, "seed", b""), *[(shard, "totals", d) for d in kinds.get("totals", [])]]
+                totals = np.zeros((order + 1, 8), np.int64)
+                if k == order:
+                    types, seen = unpack_sums(kinds.get("seen", []), 1)
+                    write_table(f"{path}/seen1-{shard}", types, seen)
+                    totals[order, :2] = len(types), seen.sum()
+                else:
+                    write_table(f"{path}/hotcontext{k + 1}-{shard}", *unpack_sums(kinds.get(f"context{k + 1}", []), 4))
+                key, tokens, n = summed_runs(*unpack_runs(kinds.get(f"run{k}", []), k))
+                out += finish(shard, "run" if exchanged(k, order) else "hotrun", tokens, key, n, totals)
+                shorter = [(tokens[:-1], np.ones(len(n), np.int64))] if k > 1 else []
+                if k > 1 and exchanged(k, order):
+                    key, tokens, n = summed_runs(*shorter.pop())
+                    parts = all_hot(tokens[1:], shared.value, len(n))
+                    out += dealt([t[parts] for t in tokens], n[parts])
+                    tokens, key, n = [t[~parts] for t in tokens], key[~parts], n[~parts]
+                    out += finish(shard, "run", tokens, key, n, totals)
+                    shorter += [(tokens[:-1], np.ones(len(n), np.int64))] if k > 2 else []
+                for tokens, n in [*shorter, *[unpack_runs(kinds[f"run{j}"], j) for j in range(1, k) if f"run{j}" in kinds]]:
+                    _, tokens, n = summed_runs(tokens, n)
+                    out += dealt(tokens, n)
+                yield _rows([*out, (shard, "totals", totals.tobytes())])
 
         return rows
 
     def last(batches):
         for batch in merge(1)(batches):
-            for kind, data in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()):
-                assert kind == "totals"
-                yield pa.RecordBatch.from_arrays([pa.array([np.frombuffer(data, "<i8").tolist()], pa.list_(pa.int64()))], names=["totals"])
+            held = [np.frombuffer(d, "<i8") for kind, d in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()) if kind == "totals"]
+            yield pa.RecordBatch.from_arrays([pa.array([sum(held).tolist()], pa.list_(pa.int64()))], names=["totals"])
 
-    moved = texts.mapInArrow(count, PACKED).repartitionById(shards, F.col("bucket"))
+    seeds = spark.range(shards).select(F.col("id").cast("int").alias("bucket"), F.lit("seed").alias("kind"), F.lit(b"").alias("data"))
+    moved = texts.mapInArrow(count, PACKED).unionByName(seeds).repartitionById(shards, F.col("bucket"))
     for k in range(order, 1, -1):
         moved = moved.mapInArrow(merge(k), PACKED).repartitionById(shards, F.col("bucket"))
-    row = moved.mapInArrow(last, "totals array<long>").agg(*[F.coalesce(F.sum(F.get("totals", i)), F.lit(0)) for i in range(8 * order)]).first()
-    of = [list(row[8 * k : 8 * k + 8]) for k in range(order)]
-    discounts = tuple(discounts_of(x[3:7]) for x in of)
-    (types, total, tokens, one, two, *_, many), d = of[0], discounts[0]
+    row = moved.mapInArrow(last, "totals array<long>").agg(*[F.sum(F.get("totals", F.lit(i))) for i in range(8 * (order + 1))]).first()
+    of = [list(row[8 * k : 8 * k + 8]) for k in range(order + 1)]
+    discounts = tuple(discounts_of(x[3:7]) for x in of[:order])
+    (_, total, _, one, two, *_, many), d = of[0], discounts[0]
     rest = (d[0] * one + d[1] * two + d[2] * many) / total if total else 1.0
-    return Model(path, shards, tokens, types, discounts, total, rest)
-
-
-def look_up(folder: str, kind: str, keys: np.ndarray, shard: np.ndarray, shards: int, types: tuple[str, ...]) -> list[np.ndarray]:
-    """The arrays of a shard file at each key; 0 where it has none."""
-    out = [np.zeros(len(keys), np.int64) for _ in types]
-    for b, rows in by_shard(shard, shards):
-        path = f"{folder}/{kind}-{b}"
-        if not os.path.exists(path):
-            continue
-        stored, *values = mapped(path, "<u8", *types)
-        if not len(stored):
-            continue
-        rows = rows[np.argsort(keys[rows])]
-        at = np.minimum(np.searchsorted(stored, keys[rows]), len(stored) - 1)
-        hit = stored[at] == keys[rows]
-        for o, v in zip(out, values):
-            o[rows[hit]] = v[at[hit]]
+    return Model(path, shards, of[order][1], of[order][0], discounts, total, rest, hot)
+
+
+def look_up(m: Model, kind: str, keys: np.ndarray, shard: np.ndarray, columns: int = 1) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Whether a table has each key, and its counts there (else 0)."""
+    there, out = np.zeros(len(keys), bool), [np.zeros(len(keys), np.int64) for _ in range(columns)]
+    for b, rows in by_shard(shard, m.shards):
+        table = Table(f"{m.folder}/{kind}-{b}", columns)
+        at, hit = table.find(keys[rows])
+        there[rows] = hit
+        for k, o in enumerate(out):
+            o[rows[hit]] = table.count(k, at[hit])
+    return there, out
+
+
+def run_counts(m: Model, tokens: list[np.ndarray]) -> np.ndarray:
+    key, name = run_key(tokens), len(tokens)
+    where, hot = home(tokens, len(m.discounts), m.hot)
+    shard, out = own_shard(where, m.shards), np.zeros(len(key), np.int64)
+    apart = hot & (not exchanged(name, len(m.discounts)))
+    for kind, mine in ((f"run{name}", np.flatnonzero(~apart)), (f"hotrun{name}", np.flatnonzero(apart))):
+        if len(mine):
+            out[mine] = look_up(m, kind, key[mine], shard[mine])[1][0]
+    return out
+
+
+def context_counts(m: Model, tokens: list[np.ndarray]) -> list[np.ndarray]:
+    """Of the contexts (tokens, without the last of the run): runs seen, and kinds of runs seen once, twice, more often."""
+    k, key = len(tokens) + 1, run_key(tokens)
+    where, hot = home([tokens[0], *tokens], len(m.discounts), m.hot)
+    shard, out = own_shard(np.where(hot, key, where), m.shards), [np.zeros(len(key), np.int64) for _ in range(4)]
+    for kind, mine in ((f"context{k}", np.flatnonzero(~hot)), (f"hotcontext{k}", np.flatnonzero(hot))):
+        if len(mine):
+            for o, v in zip(out, look_up(m, kind, key[mine], shard[mine], 4)[1]):
+                o[mine] = v
+    mine = np.flatnonzero(~hot & (out[0] == 0))
+    if len(mine):
+        lone, _ = look_up(m, f"lone{k}", key[mine], shard[mine], 0)
+        out[0][mine[lone]] = out[1][mine[lone]] = 1
     return out
 
 
@@ -328,16 +460,15 @@ def score_texts(texts: list[str], m: Model, add: float) -> tuple[np.ndarray, ...
     doc = np.repeat(np.arange(len(texts)), counts)
     tokens = history(word, before, counts, len(m.discounts))
     words, at_word = np.unique(word, return_inverse=True)
-    continued, seen = look_up(m.folder, "run1", words, own_shard(words, m.shards), m.shards, ("<u4", "<u8"))
-    p = (discounted(continued, m.discounts[0]) / max(m.total, 1) + m.rest / (m.types + 1))[at_word]
+    _, (seen,) = look_up(m, "seen1", scramble(words), own_shard(scramble(words), m.shards))
+    p = (discounted(run_counts(m, [words]), m.discounts[0]) / max(m.total, 1) + m.rest / (m.types + 1))[at_word]
     for k, d in enumerate(m.discounts[1:], 2):
-        before = run_key(tokens[1:k])
-        contexts, at_context = np.unique(before, return_inverse=True)
-        times, one, two, more = look_up(m.folder, f"context{k}", contexts, own_shard(contexts, m.shards), m.shards, ("<u8", "<u4", "<u4", "<u4"))
+        _, first, at = np.unique(run_key(tokens[1:k]), return_index=True, return_inverse=True)
+        times, one, two, more = context_counts(m, [t[first] for t in tokens[1:k]])
         rest = np.where(times > 0, (d[0] * one + d[1] * two + d[2] * more) / np.maximum(times, 1), 1.0)
-        runs, first, at_run = np.unique(run_key(tokens[:k]), return_index=True, return_inverse=True)
-        (n,) = look_up(m.folder, f"run{k}", runs, pair_shard(before[first], word[first], m.shards), m.shards, ("<u4",))
-        p = discounted(n, d)[at_run] / np.maximum(times, 1)[at_context] + rest[at_context] * p
+        _, first, at_run = np.unique(run_key(tokens[:k]), return_index=True, return_inverse=True)
+        n = run_counts(m, [t[first] for t in tokens[:k]])
+        p = discounted(n, d)[at_run] / np.maximum(times, 1)[at] + rest[at] * p
     base = np.log10((seen + add) / (m.tokens + add * (m.types + 1)))[at_word]
     size = len(texts)
     return counts, np.bincount(doc, (seen > 0)[at_word], size).astype(np.int64), np.bincount(doc, base, size), np.bincount(doc, np.log10(p), size)
@@ -345,12 +476,13 @@ def score_texts(texts: list[str], m: Model, add: float) -> tuple[np.ndarray, ...
 
 def score(docs: DataFrame, m: Model, s: Settings = Settings()) -> DataFrame:
     ship(docs.sparkSession)
+    shared = docs.sparkSession.sparkContext.broadcast(m)
 
     def rows(batches):
         for batch in batches:
             texts = texts_of(batch.column(1))
             for a, b in groups_of(texts, s.chunk_chars // 2):
-                got = score_texts(texts[a:b], m, s.base_add)
+                got = score_texts(texts[a:b], shared.value, s.base_add)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), *[pa.array(x) for x in got]], names=[x.split()[0] for x in SCORES.split(", ")])
 
     return id_and_text(docs).mapInArrow(rows, SCORES)

@@ -1,5 +1,6 @@
 """The text operators against brute force, and on nulls, empty and long texts, ties, repeats, empty tables, odd columns."""
 import hashlib
+import os
 import random
 import re
 import zlib
@@ -273,13 +274,35 @@ def test_language_model_against_brute_force(odd, spark, sf_dir):
         assert sum(p("the", w) for w in uni) + p("the", "never seen") == pytest.approx(1)
 
 
-def test_language_model_arrays():
+def test_language_model_arrays(tmp_path):
     word, before, counts = kneser_ney.token_hashes(["A b", ""])
     assert counts.tolist() == [3, 1] and before[1] == word[0] and before[0] == before[3]
-    packed = kneser_ney.pack_pairs(np.array([3, 3, 9], np.uint64), np.array([1, 2, 1], np.uint64), np.array([1, 5, 2]))
-    assert [x.tolist() for x in kneser_ney.unpack_pairs(packed)] == [[3, 3, 9], [1, 2, 1], [1, 5, 2]]
+    rng = np.random.default_rng(1)
+    for k, n in ((1, 5), (2, 300), (3, 70_000), (4, 100), (3, 0)):
+        tokens = [rng.integers(0, 1 << 48, max(n // 2, 1), np.uint64)[rng.integers(0, max(n // 2, 1), n)] for _ in range(k)]
+        times = rng.integers(1, 1 << 40, n)
+        got, seen = kneser_ney.unpack_runs([kneser_ney.pack_runs(tokens, times)] * 2 if n else [], k)
+        assert Counter(zip(*(t.tolist() for t in got), seen.tolist())) == Counter(2 * list(zip(*(t.tolist() for t in tokens), times.tolist())))
     with pytest.raises(ValueError):
         kneser_ney.mounted("hdfs://x/y")
+    for n in (0, 1, 15, 40, 50_000):
+        key = np.unique(rng.integers(0, 1 << 64, n, np.uint64, endpoint=False) if n else np.zeros(0, np.uint64))
+        one, two = rng.integers(1, 300, len(key)), rng.integers(0, 1 << 60, len(key))
+        kneser_ney.write_table(f"{tmp_path}/x", key, one, two)
+        table = kneser_ney.Table(f"{tmp_path}/x", 2)
+        ask = np.concatenate((key, rng.integers(0, 1 << 64, 1000, np.uint64)))
+        at, there = table.find(ask)
+        assert there.tolist() == np.isin(ask, key).tolist()
+        assert table.count(0, at[there]).tolist()[: len(key)] == one.tolist() and table.count(1, at[there]).tolist()[: len(key)] == two.tolist()
+
+
+def test_language_model_misses_no_shard(spark, sf_dir, tmp_path):
+    """A shard that isn't there is an error, not a table of unseen runs."""
+    texts = spark.read.parquet(f"{sf_dir}/documents.parquet").select("text")
+    model = kneser_ney.train(texts, str(tmp_path / "m"), kneser_ney.Settings(order=3))
+    os.remove(tmp_path / "m" / "run3-5")
+    with pytest.raises(FileNotFoundError):
+        kneser_ney.score_texts([r[0] or "" for r in texts.collect()], model, 0.1)
 
 
 def test_language_model_without_training(spark, none):

@@ -41,9 +41,9 @@ def brute(train, order):
 def test_orders_against_brute_force(spark, sf_dir):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text").filter("doc_id < 60")
     rows = [(r[0], [*SPACE.findall(lower(r[1] or "")), "\n"]) for r in docs.collect()]
-    for order in (2, 3, 4):
+    for order, sampled in ((2, 1), (3, 1), (3, 64), (4, 1), (5, 1)):  # with all texts sampled there are hot words
         p = brute([t for i, t in rows if zlib.crc32(str(i).encode()) % 10], order)
-        got = {r["doc_id"]: r["score"] for r in kneser_ney.model_scores(docs, kneser_ney.Settings(order=order)).collect()}
+        got = {r["doc_id"]: r["score"] for r in kneser_ney.model_scores(docs, kneser_ney.Settings(order=order, sampled=sampled)).collect()}
         for i, t in rows:
             padded = ["<s>"] * (order - 1) + t
             assert got[i] == pytest.approx(sum(log10(p(tuple(padded[j : j + order]))) for j in range(len(t))))
