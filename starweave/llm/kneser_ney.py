@@ -46,7 +46,7 @@ class Settings:
     order: int = 2
     folds: int = 10
     base_add: float = 0.1
-    chunk_chars: int = 12_000_000
+    chunk_chars: int = 14_000_000
     shard_bytes: int = 16 << 20
     sampled: int = 64
 
@@ -154,14 +154,15 @@ def summed_runs(tokens: list[np.ndarray], n: np.ndarray) -> tuple[np.ndarray, li
 
 
 def pack(*columns: np.ndarray) -> bytes:
-    """Whole numbers from 0 on, compressed: ascending columns by their steps, and each column byte by byte."""
+    """Whole numbers from 0 on, compressed: mostly ascending columns by their steps, and each column byte by byte."""
     heads, planes = [], []
     for c in columns:
         c = c.astype(np.uint64)
-        step = bool(len(c)) and bool((c[1:] >= c[:-1]).all())
-        if step:
-            c = np.diff(c, prepend=np.uint64(0))
         width = (int(c.max()).bit_length() + 7) // 8 if len(c) else 0
+        step = width > 1 and np.count_nonzero(c[1:] >= c[:-1]) > 0.6 * len(c)
+        if step:  # a step down is one up past the width's end
+            c = np.diff(c, prepend=np.uint64(0))
+            c &= np.uint64((1 << 8 * width) - 1)
         heads += [len(c), width, int(step)]
         planes.append(np.ascontiguousarray(c.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].T).tobytes())
     raw = b"".join(planes)
@@ -179,7 +180,7 @@ def unpack(data: bytes) -> list[np.ndarray]:
         whole[:, :width] = raw[at : at + n * width].reshape(width, n).T
         at += n * width
         c = whole.view("<u8").ravel()
-        out.append(np.cumsum(c, dtype=np.uint64) if step else c)
+        out.append(np.cumsum(c, dtype=np.uint64) & np.uint64((1 << 8 * width) - 1) if step else c)
     return out
 
 
@@ -346,8 +347,9 @@ def train(texts: DataFrame, folder: str, s: Settings = Settings()) -> Model:
             for a, b in groups_of(held, s.chunk_chars):
                 word, before, counts = token_hashes(held[a:b])
                 _, tokens, n = summed_runs(history(word, before, counts, order), np.ones(len(word), np.int64))
-                types, seen = np.unique(scramble(word), return_counts=True)
-                for row in [*dealt(tokens, n), *by_key("seen", types, seen)]:
+                types, seen = np.unique(word, return_counts=True)
+                of_types = [(b, "seen", pack(types[at], seen[at])) for b, at in by_shard(own_shard(scramble(types), shards), shards)]
+                for row in [*dealt(tokens, n), *of_types]:
                     yield _rows([row])
 
     def finish(shard, kind, tokens, key, n, totals):
@@ -373,7 +375,7 @@ def train(texts: DataFrame, folder: str, s: Settings = Settings()) -> Model:
                 totals = np.zeros((order + 1, 8), np.int64)
                 if k == order:
                     types, seen = unpack_sums(kinds.get("seen", []), 1)
-                    write_table(f"{path}/seen1-{shard}", types, seen)
+                    write_table(f"{path}/seen1-{shard}", *summed(scramble(types), seen))
                     totals[order, :2] = len(types), seen.sum()
                 else:
                     write_table(f"{path}/hotcontext{k + 1}-{shard}", *unpack_sums(kinds.get(f"context{k + 1}", []), 4))
@@ -481,7 +483,7 @@ def score(docs: DataFrame, m: Model, s: Settings = Settings()) -> DataFrame:
     def rows(batches):
         for batch in batches:
             texts = texts_of(batch.column(1))
-            for a, b in groups_of(texts, s.chunk_chars // 2):
+            for a, b in groups_of(texts, 6_000_000):
                 got = score_texts(texts[a:b], shared.value, s.base_add)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), *[pa.array(x) for x in got]], names=[x.split()[0] for x in SCORES.split(", ")])
 
