@@ -24,7 +24,7 @@ def connected_components(df: DataFrame, src: str = "src", dst: str = "dst", vert
     """(node, component) for every node of the edges and of ``vertices`` (one column): the least id of its component.
 
     Loops, repeats and reversed pairs don't matter; nodes known only from loops or ``vertices`` are components of
-    their own. Ids that aren't integers are numbered in their own order first.
+    their own. Ids that aren't integers are numbered in their own order first and given back in their own type.
     """
     kinds = dict(df.dtypes)
     numeric = kinds[src] in _NUMBERS and kinds[dst] in _NUMBERS
@@ -35,6 +35,7 @@ def connected_components(df: DataFrame, src: str = "src", dst: str = "dst", vert
         labels, own = run(df, src, dst, method, **options).labels, own.select(F.col("node").cast("long").alias("node"))
     else:
         coded, dictionary = encode_ids(df, src, dst)
-        labels, own = decode_ids(run(coded, method=method, **options).labels, dictionary), own.select(F.col("node").cast("string").alias("node"))
+        labels = decode_ids(run(coded, method=method, **options).labels, dictionary)
+        own = own.select(F.col("node").cast(dictionary.schema["raw"].dataType).alias("node"))
     alone = own.dropna().distinct().join(labels.select("node"), "node", "left_anti")
     return labels.unionByName(alone.select("node", F.col("node").alias("component")))

@@ -29,12 +29,15 @@ def build_dictionary(values: DataFrame, column: str) -> DataFrame:
 
 
 def encode_ids(edges: DataFrame, src: str, dst: str, dictionary: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    """(src, dst) as long ids, and the dictionary used. Pairs with a null end are dropped."""
+    """(src, dst) as long ids, and the dictionary used. Pairs with a null end are dropped. Ids keep their type, so they
+    are numbered in its order: 9 before 10 for decimals, which text would turn round. Ends of two types get the type that
+    Spark finds common to both."""
+    both = edges.select(F.col(src).alias("_s"), F.col(dst).alias("_d"), F.array(src, dst).alias("_both")).dropna(subset=["_s", "_d"])
+    kind = both.schema["_both"].dataType.elementType
     if dictionary is None:
-        ends = edges.select(F.explode(F.array(F.col(src).cast("string"), F.col(dst).cast("string"))).alias("raw"))
-        dictionary = materialize(build_dictionary(ends, "raw"), "ids")
+        dictionary = materialize(build_dictionary(both.select(F.explode("_both").alias("raw")), "raw"), "ids")
     a, b = dictionary.select(F.col("raw").alias("_a"), F.col("id").alias("_ia")), dictionary.select(F.col("raw").alias("_b"), F.col("id").alias("_ib"))
-    out = edges.select(F.col(src).cast("string").alias("_s"), F.col(dst).cast("string").alias("_d"))
+    out = both.select(F.col("_s").cast(kind).alias("_s"), F.col("_d").cast(kind).alias("_d"))
     out = out.join(a, F.col("_s") == F.col("_a")).join(b, F.col("_d") == F.col("_b"))
     return out.select(F.col("_ia").alias("src"), F.col("_ib").alias("dst")), dictionary
 

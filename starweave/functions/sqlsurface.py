@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from array import array
+
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import udtf
 
 from starweave.api import connected_components
+from starweave.operators.local_cc import least_reachable
 from starweave.plans.scratch import ship
 
 
@@ -16,27 +20,19 @@ def register(spark: SparkSession) -> None:
 
     @udtf(returnType="node: bigint, component: bigint")
     class LocalComponents:
+        """Rows are only gathered, as arrays of longs; the union is the closing step's, over whole arrays."""
+
         def __init__(self):
-            self.up: dict[int, int] = {}
-
-        def root(self, x: int) -> int:
-            up = self.up
-            up.setdefault(x, x)
-            top = x
-            while up[top] != top:
-                top = up[top]
-            while up[x] != top:
-                up[x], x = top, up[x]
-            return top
+            self.hi, self.lo = array("q"), array("q")
 
         def eval(self, row):
-            a, b = self.root(row["hi"]), self.root(row["lo"])
-            if a != b:
-                self.up[max(a, b)] = min(a, b)
+            self.hi.append(row["hi"])
+            self.lo.append(row["lo"])
 
         def terminate(self):
-            for x in list(self.up):
-                yield x, self.root(x)
+            if self.hi:
+                nodes, least = least_reachable(*(np.frombuffer(x, np.int64) for x in (self.hi, self.lo)))
+                yield from zip(nodes.tolist(), least.tolist())
 
     spark.udtf.register("local_components", LocalComponents)
 

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from starweave.functions.partitioning import Partition
 from starweave.operators.local_cc import LABELS, stars
-from starweave.plans.scratch import materialize, ship
+from starweave.plans.scratch import Succession, materialize, ship
 
 
 def labels_from_stars(edges: DataFrame) -> DataFrame:
@@ -34,10 +34,11 @@ def finalize(edges: DataFrame, xi: Partition, tasks: int, mode: str = "union_fin
 
 def pointer_doubling(edges: DataFrame) -> DataFrame:
     """Replace each parent by its parent until none has one; every node has one parent at most."""
-    links = materialize(edges.select("hi", "lo"), "pointers")
+    kept = Succession("pointers")
+    links = kept.put(edges.select("hi", "lo"))
     while True:
         above = links.select(F.col("hi").alias("lo"), F.col("lo").alias("up"))
         moved = Observation()
-        links = materialize(links.join(above, "lo", "left").observe(moved, F.count("up").alias("n")).select("hi", F.coalesce("up", "lo").alias("lo")), "pointers")
+        links = kept.put(links.join(above, "lo", "left").observe(moved, F.count("up").alias("n")).select("hi", F.coalesce("up", "lo").alias("lo")))
         if not moved.get["n"]:
             return links

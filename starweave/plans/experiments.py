@@ -16,7 +16,7 @@ from starweave.functions.partitioning import Partition
 from starweave.operators.edges import both_ways, canonical_edges
 from starweave.operators.stars import large_star, small_star
 from starweave.plans.methods import METHODS
-from starweave.plans.scratch import materialize
+from starweave.plans.scratch import Succession, materialize
 
 #: The methods of the experiments, in the order of their tables.
 COMPARED = ("alternating", "alternating_split", "base", "filtered_tau0", "filtered")
@@ -42,17 +42,37 @@ def five_numbers(values: DataFrame, column: str) -> DataFrame:
 
 def load_by_round(edges: DataFrame, reducers: int, rounds: int, xi: Partition | None = None, filtering: bool = False) -> DataFrame:
     """Five-number summaries of the reducers' rows in the large step of each of the first rounds."""
-    out, tables = edges.select("hi", "lo"), []
+    kept, out, tables = Succession("load"), edges.select("hi", "lo"), []
     for k in range(1, rounds + 1):
-        tables.append(five_numbers(reducer_load(out, reducers, xi), "n_rows").withColumn("round", F.lit(k)))
-        out = materialize(large_star(out, xi, filtering).edges.filter("set_id = 'out'").select("hi", "lo", "leaf"), "load")
-        out = materialize(small_star(out, xi, filtering).edges.filter("set_id = 'out'").select("hi", "lo", "leaf"), "load")
+        tables.append(materialize(five_numbers(reducer_load(out, reducers, xi), "n_rows").withColumn("round", F.lit(k)), "load"))
+        out = kept.put(large_star(out, xi, filtering).edges.filter("set_id = 'out'").select("hi", "lo", "leaf"))
+        out = kept.put(small_star(out, xi, filtering).edges.filter("set_id = 'out'").select("hi", "lo", "leaf"))
     whole = tables[0]
     for t in tables[1:]:
         whole = whole.unionByName(t)
     return whole
 
 
+STEPS = "round int, op string, input_edges long, output_edges long, modified_edges long, case1_edges long, case2_edges long"
+
+
+def first_rounds(edges: DataFrame, rounds: int, xi: Partition | None = None, filtering: bool = False) -> tuple[list[tuple], list[DataFrame]]:
+    """Rows of STEPS for exactly the first rounds of a method, whether or not it would have ended before, and the edges
+    (round, hi, lo) that each large step has put aside. Without ``xi`` the method is the alternating one."""
+    out = materialize(edges.select("hi", "lo").withColumn("leaf", F.lit(False)), "rounds")
+    came, rows, aside = out.count(), [], []
+    for k in range(1, rounds + 1):
+        for op, step in (("large", large_star), ("small", small_star)):
+            made = step(out, xi, filtering)
+            whole = materialize(made.edges, "rounds")
+            got = made.counts()
+            rows.append((k, op, came, got["output_edges"], got["modified_edges"], got["case1_edges"], got["case2_edges"]))
+            if op == "large":
+                aside.append(whole.filter("set_id = 'cc'").select(F.lit(k).alias("round"), "hi", "lo"))
+            out, came = whole.filter("set_id = 'out'").select("hi", "lo", "leaf"), got["output_edges"]
+    return rows, aside
+
+
 def slope(points: DataFrame, x: str, y: str) -> DataFrame:
     """Least-squares slope of log(y) over log(x)."""
     return points.agg(F.regr_slope(F.log(F.col(y).cast("double")), F.log(F.col(x).cast("double"))).alias("slope"))

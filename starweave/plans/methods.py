@@ -14,7 +14,7 @@ from starweave.operators.edges import both_ways
 from starweave.operators.local_cc import local_cc
 from starweave.operators.stars import large_star, small_star
 from starweave.plans.rounds import NotConverged, Result, RoundStore, start
-from starweave.plans.scratch import materialize, ship
+from starweave.plans.scratch import Succession, materialize, ship
 
 #: The most edges that are solved in one task, the bytes an edge takes there, and the edges a task of the closing
 #: step is given.
@@ -25,20 +25,45 @@ def tasks_of(edges: DataFrame) -> int:
     return int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
-def auto_tau(edges: DataFrame) -> int:
-    """TAU, or what a quarter of an executor's memory (the driver's, in local mode) holds, if that's less."""
+def _bytes(size: str, unit: int) -> int:
+    """A memory setting; a bare number is in ``unit`` bytes."""
+    text = size.strip().lower().rstrip("b")
+    scale = {"k": 1 << 10, "m": 1 << 20, "g": 1 << 30, "t": 1 << 40}.get(text[-1:])
+    return int(float(text[:-1]) * scale) if scale else int(float(text) * unit)
+
+
+def python_memory(edges: DataFrame) -> int:
+    """What the Python worker of one task may hold, as the array work runs there and not in the JVM: its share of
+    ``spark.executor.pyspark.memory`` or, where that isn't set, of half of the executor's memory overhead (a tenth
+    of its heap and 384 MB at least). In local mode the workers have the machine's memory beside the driver's heap: a
+    quarter of that heap is taken."""
     conf = edges.sparkSession.sparkContext.getConf()
-    local = conf.get("spark.master", "").startswith("local[") or conf.get("spark.master", "") == "local"
-    size = conf.get("spark.driver.memory" if local else "spark.executor.memory", "1g").lower().rstrip("b")
-    scale = {"k": 1 << 10, "m": 1 << 20, "g": 1 << 30, "t": 1 << 40}.get(size[-1:])
-    held = int(float(size[:-1]) * scale) if scale else int(size)
-    return min(TAU, held // (4 * LOCAL_BYTES))
+    master = conf.get("spark.master", "")
+    if master.startswith("local[") or master == "local":
+        return _bytes(conf.get("spark.driver.memory", "1g"), 1) // 4
+    cores = max(1, int(conf.get("spark.executor.cores", "1")) // max(1, int(conf.get("spark.task.cpus", "1"))))
+    if own := conf.get("spark.executor.pyspark.memory", None):
+        return _bytes(own, 1 << 20) // cores
+    heap = _bytes(conf.get("spark.executor.memory", "1g"), 1)
+    factor = float(conf.get("spark.executor.memoryOverheadFactor", "0.1"))
+    over = conf.get("spark.executor.memoryOverhead", None)
+    return (_bytes(over, 1 << 20) if over else max(int(heap * factor), 384 << 20)) // 2 // cores
+
+
+def auto_tau(edges: DataFrame) -> int:
+    """TAU, or as many edges as a task's Python worker holds, if that's less."""
+    return min(TAU, python_memory(edges) // LOCAL_BYTES)
 
 
 def auto_rho(edges: DataFrame, n_edges: int) -> int:
-    """As many partitions as shuffle tasks, and more where a task would get over EDGES_PER_TASK edges. Whole
-    partitions share a task of the closing step where there are more of them than that."""
-    return max(tasks_of(edges), -(-n_edges // EDGES_PER_TASK))
+    """As many partitions as shuffle tasks, and more where a task would get over EDGES_PER_TASK edges or more than its
+    worker holds. Whole partitions share a task of the closing step where there are more of them than that."""
+    return max(tasks_of(edges), -(-n_edges // max(1, min(EDGES_PER_TASK, python_memory(edges) // LOCAL_BYTES))))
+
+
+def _shown(xi: Partition) -> str:
+    """A partition function as text: its expression over a column."""
+    return str(xi(F.col("v")))
 
 
 def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | None = None, filtering: bool = True, tau: int | None = None, stop: str = "no_change",
@@ -55,6 +80,7 @@ def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | No
     tau = auto_tau(edges) if tau is None else tau
     name = f"filtered_tau{'' if tau else '0'}" if filtering else "base"
     store = RoundStore(edges.sparkSession, name, rho or 0, tau if filtering else 0, state)
+    store.same_run(edges, rho=rho, tau=tau if filtering else 0, xi=f"hash:{seed}" if xi is None else _shown(xi), stop=stop, strategy=strategy, larger=larger)
     out = start(edges, store)
     rho = store.rho = rho or auto_rho(edges, store.edges)
     tasks = min(rho, auto_rho(edges, store.edges))
@@ -82,6 +108,7 @@ def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | No
 def alternating(edges: DataFrame, max_rounds: int = 200, strategy: str = "agg_join", state: str | None = None) -> Result:
     """Large-star and small-star in turn until neither modifies an edge."""
     store = RoundStore(edges.sparkSession, "alternating", 1, 0, state)
+    store.same_run(edges, strategy=strategy)
     out, round_ = start(edges, store), 0
     while store.edges:
         round_ += 1
@@ -94,9 +121,10 @@ def alternating(edges: DataFrame, max_rounds: int = 200, strategy: str = "agg_jo
     return Result(labels_from_stars(out), out, store.rows, round_)
 
 
-def two_phase(edges: DataFrame, max_rounds: int = 400, strategy: str = "agg_join") -> Result:
+def two_phase(edges: DataFrame, max_rounds: int = 400, strategy: str = "agg_join", state: str | None = None) -> Result:
     """Large-star to a fixed point, then one small-star; again until the small-star modifies nothing."""
-    store = RoundStore(edges.sparkSession, "two_phase", 1, 0)
+    store = RoundStore(edges.sparkSession, "two_phase", 1, 0, state)
+    store.same_run(edges, strategy=strategy)
     out, round_ = start(edges, store), 0
     while store.edges:
         changed = 1
@@ -117,8 +145,8 @@ def alternating_split(edges: DataFrame, rho: int = 100, threshold: int | None =
     ``rho`` copies; one closing round removes the copies. Degrees cost a pass a step, and edges may grow."""
     threshold = rho if threshold is None else threshold
     store = RoundStore(edges.sparkSession, "alternating_split", rho, 0)
-    first = start(edges, store)
-    out = materialize(hubs.split_hubs(hubs.encode(first, rho), rho, threshold), "split")
+    first, kept = start(edges, store), Succession("split")
+    out = kept.put(hubs.split_hubs(hubs.encode(first, rho), rho, threshold))
     before, round_ = _fingerprint(out), 0
     while store.edges:
         round_ += 1
@@ -128,7 +156,7 @@ def alternating_split(edges: DataFrame, rho: int = 100, threshold: int | None =
             step = large_star(out, strategy=strategy, hold=hubs.held(rho)) if op == "large" else small_star(out, strategy=strategy)
             began, came = time.time(), store.edges
             plain, got = store.put(round_, op, lambda: step)
-            out = materialize(hubs.split_hubs(plain, rho, threshold), "split")
+            out = kept.put(hubs.split_hubs(plain, rho, threshold))
             after = _fingerprint(out)
             store.edges = after[0]
             store.rows[-1] = (*store.rows[-1][:5], came, after[0], got["modified_edges"], 0, 0, int(1000 * (time.time() - began)))
@@ -148,8 +176,8 @@ def _fingerprint(edges: DataFrame) -> tuple:
 
 def label_propagation(edges: DataFrame, max_rounds: int = 1000) -> Result:
     """Every node takes the least label among itself and its neighbours, until none changes: diameter rounds."""
-    near = materialize(both_ways(edges.select("hi", "lo")), "near")
-    labels = materialize(near.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("least")).select("node", F.least("node", "least").alias("component")), "labels")
+    near, kept = materialize(both_ways(edges.select("hi", "lo")), "near"), Succession("labels")
+    labels = kept.put(near.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("least")).select("node", F.least("node", "least").alias("component")))
     rows, round_ = [], 0
     while True:
         round_ += 1
@@ -158,7 +186,7 @@ def label_propagation(edges: DataFrame, max_rounds: int = 1000) -> Result:
         began, moved = time.time(), Observation()
         heard = near.join(labels.select(F.col("node").alias("v"), "component"), "v").groupBy(F.col("u").alias("node")).agg(F.min("component").alias("heard"))
         step = labels.join(heard, "node").observe(moved, F.sum((F.col("heard") < F.col("component")).cast("long")).alias("n"), F.count("*").alias("all"))
-        labels = materialize(step.select("node", F.least("component", "heard").alias("component")), "labels")
+        labels = kept.put(step.select("node", F.least("component", "heard").alias("component")))
         n = moved.get["n"] or 0
         rows.append(("label_propagation", 1, 0, round_, "spread", moved.get["all"], moved.get["all"], n, 0, 0, int(1000 * (time.time() - began))))
         if not n:

@@ -23,7 +23,8 @@ class RoundStore:
     A step is written once, its counters come from that same write, and the next plan starts from the files.
     Only what later rounds read stays: the last step's ``out``, every step's ``in`` and ``cc``.
     With ``root`` given, counters are written too, and a run that was stopped goes on after its last complete
-    step when it is started again with the same input, options and ``root``.
+    step when it is started again with the same input, options and ``root``; with another input or other options it
+    is refused.
     """
 
     spark: SparkSession
@@ -76,6 +77,22 @@ class RoundStore:
         self.edges = got["output_edges"]
         return self.read([self._out] if self._out and not (self.durable and not self._there(self._out)) else []), got
 
+    def same_run(self, edges: DataFrame, **options) -> None:
+        """Hold a durable run against what its folder was begun with: the edge set and the options."""
+        if not self.durable:
+            return
+        mixed = lambda seed: F.coalesce(F.sum(F.xxhash64("hi", "lo", F.lit(seed)).cast("decimal(38,0)")), F.lit(0)).cast("string")
+        now = edges.agg(F.count("*").cast("string").alias("edges"), mixed(1).alias("one"), mixed(2).alias("two")).first().asDict()
+        now |= {"method": self.method} | {k: str(v) for k, v in options.items()}
+        path = f"{self.root}/run.json"
+        if self._there(f"{path}/_SUCCESS"):
+            then = self.spark.read.schema("run map<string,string>").json(path).first()[0]
+            if then != now:
+                other = sorted(k for k in {*then, *now} if then.get(k) != now.get(k))
+                raise ValueError(f"{self.root} holds the state of another run: {', '.join(other)} differ")
+        else:
+            self.spark.createDataFrame([(now,)], "run map<string,string>").coalesce(1).write.mode("overwrite").json(path)
+
     def note(self, round_: int, op: str, came: int, left: int, began: float) -> None:
         self.rows.append((self.method, self.rho, self.tau, round_, op, came, left, 0, 0, 0, int(1000 * (time.time() - began))))
 

@@ -16,10 +16,13 @@ _written: list[tuple[SparkSession, str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The session's checkpoint folder; a fresh one of our own only where none is set (tests)."""
+    """The session's checkpoint folder; a fresh one of our own only where none is set in local mode (tests). On a cluster
+    that is an error, as executors wouldn't see a folder of the driver's."""
     sc = spark.sparkContext
     found = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not found:
+        if not (sc.master == "local" or sc.master.startswith("local[")):
+            raise ValueError(f"spark.checkpoint.dir must name a folder that all executors of {sc.master} share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="starweave-"))
         found = sc.getCheckpointDir()
     return found.rstrip("/")
@@ -42,6 +45,21 @@ def materialize(df: DataFrame, what: str = "table") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+class Succession:
+    """The latest table of a loop: each is written before its predecessor is removed."""
+
+    def __init__(self, what: str):
+        self.what, self.path = what, None
+
+    def put(self, df: DataFrame) -> DataFrame:
+        path = new_dir(df.sparkSession, self.what)
+        df.write.parquet(path)
+        if self.path:
+            drop(df.sparkSession, self.path)
+        self.path = path
+        return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def drop(spark: SparkSession, path: str) -> None:
     """Remove a folder made by ``new_dir``, on whatever file system it is."""
     jvm = spark._jvm

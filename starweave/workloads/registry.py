@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -12,7 +13,7 @@ from starweave.functions import analytics
 from starweave.functions.ids import build_dictionary
 from starweave.functions.partitioning import by_md5, partition_balance
 from starweave.operators.edges import canonical_edges, degree_stats
-from starweave.operators.stars import large_star, small_star
+from starweave.operators.stars import Step, large_star, small_star
 from starweave.plans import experiments
 from starweave.plans.methods import METHODS, Result
 from starweave.plans.scratch import materialize
@@ -22,8 +23,10 @@ from starweave.sources.tables import load
 from starweave.workloads import sql
 
 Query = Callable[[SparkSession, str], DataFrame]
-#: Partitions of the small local runs, and a threshold low enough for distributed rounds to happen there.
-RHO, TAU = 8, 1000
+#: Partitions of the small local runs, and thresholds: of most queries, of whole graphs (a share of their edges, so that there are
+#: distributed rounds at any size), and of the smaller graphs behind the façade and the stream.
+RHO, TAU, TAU_SHARE, TAU_SMALL = 8, 1000, 10, 20
+ROUNDS = 3
 SPREAD = ("g03", "g05", "g06")
 OPTIONS = {"alternating_split": {"rho": RHO}, "base": {"rho": RHO}, "filtered_tau0": {"rho": RHO}, "filtered": {"rho": RHO, "tau": TAU}}
 SHORT = {"filtered": "filtered_tau", "label_propagation": "label_prop"}
@@ -41,10 +44,16 @@ def labels(spark: SparkSession, sf_dir: str, g: str, method: str = "filtered", *
     return solve(spark, sf_dir, g, method, **options).labels
 
 
+def labels_after_rounds(spark: SparkSession, sf_dir: str, g: str) -> Result:
+    """The filtered method with a threshold of a tenth of the graph's edges: its first steps are distributed ones."""
+    edges = materialize(edges_of(spark, sf_dir, g), g)
+    return METHODS["filtered"](edges, rho=RHO, tau=max(1, edges.count() // TAU_SHARE))
+
+
 def component_queries() -> dict[str, tuple[Query, str]]:
     out: dict[str, tuple[Query, str]] = {}
     for g, graph in GRAPHS.items():
-        out[f"cc_filtered_{graph.name}"] = (lambda s, d, g=g: labels(s, d, g), sql.components(graph.sql))
+        out[f"cc_filtered_{graph.name}"] = (lambda s, d, g=g: labels_after_rounds(s, d, g).labels, sql.components(graph.sql))
     for g in SPREAD:
         for m in METHODS:
             out[f"cc_{SHORT.get(m, m)}_{g}"] = (lambda s, d, g=g, m=m: labels(s, d, g, m), sql.components(GRAPHS[g].sql))
@@ -55,18 +64,22 @@ def component_queries() -> dict[str, tuple[Query, str]]:
     return out
 
 
-def _step(spark: SparkSession, sf_dir: str, g: str, op: str) -> DataFrame:
+def _one_step(spark: SparkSession, sf_dir: str, g: str, op: str) -> Step:
     edges, xi = edges_of(spark, sf_dir, g), by_md5(RHO) if op.startswith("pa_") else None
     filtered = op.endswith("filtered")
     if filtered:
         degrees = degree_stats(edges)
         edges = edges.join(degrees, edges["hi"] == degrees["node"]).select("hi", "lo", (F.col("degree") == 1).alias("leaf"))
-    step = (large_star if "large" in op else small_star)(edges, xi, filtered).edges
-    return step if filtered else step.select("hi", "lo")
+    return (large_star if "large" in op else small_star)(edges, xi, filtered)
+
+
+def _step(spark: SparkSession, sf_dir: str, g: str, op: str) -> DataFrame:
+    step = _one_step(spark, sf_dir, g, op).edges
+    return step if op.endswith("filtered") else step.select("hi", "lo")
 
 
 def _modified(spark: SparkSession, sf_dir: str, g: str, op: str) -> DataFrame:
-    step = (large_star if "large" in op else small_star)(edges_of(spark, sf_dir, g), by_md5(RHO) if op.startswith("pa_") else None)
+    step = _one_step(spark, sf_dir, g, op)
     step.edges.write.format("noop").mode("overwrite").save()
     return spark.createDataFrame([(step.counts()["modified_edges"],)], "modified_edges long")
 
@@ -76,13 +89,32 @@ def step_queries() -> dict[str, tuple[Query, str]]:
     for g in ("g03", "g05"):
         for op in ("large", "small", "pa_large", "pa_small", "pa_large_filtered", "pa_small_filtered"):
             out[f"step_{op}_{g}"] = (lambda s, d, g=g, op=op: _step(s, d, g, op), sql.step(GRAPHS[g].sql, op, RHO))
-        for op in ("large", "small", "pa_large"):
-            out[f"modified_{op}_{g}"] = (lambda s, d, g=g, op=op: _modified(s, d, g, op), sql.modified(GRAPHS[g].sql, op, RHO))
+            out[f"modified_{op}_{g}"] = (lambda s, d, g=g, op=op: _modified(s, d, g, op), sql.step(GRAPHS[g].sql, op, RHO, counted=True))
     small = sql.step(GRAPHS["g03"].sql, "pa_small_filtered", RHO)
     out["case1_round1_g03"] = (lambda s, d: _step(s, d, "g03", "pa_small_filtered").groupBy("set_id").agg(F.count("*").alias("n_edges")), f"SELECT set_id, count(*) AS n_edges FROM ({small}) GROUP BY set_id")
     return out
 
 
+def round_queries() -> dict[str, tuple[Query, str]]:
+    """Input, replaced and put-aside edges of the first rounds, by method and graph."""
+    out: dict[str, tuple[Query, str]] = {}
+    how = {"alternating": (None, False), "base": (by_md5(RHO), False), "filtered_tau0": (by_md5(RHO), True)}
+
+    def counts(s: SparkSession, d: str, g: str, m: str) -> DataFrame:
+        return s.createDataFrame(experiments.first_rounds(edges_of(s, d, g), ROUNDS, *how[m])[0], experiments.STEPS)
+
+    def finished(s: SparkSession, d: str, g: str) -> DataFrame:
+        aside = experiments.first_rounds(edges_of(s, d, g), ROUNDS, *how["filtered_tau0"])[1]
+        return reduce(DataFrame.unionByName, aside)
+
+    for g in ("g01", "g04", "g06"):
+        for m in how:
+            out[f"round_edges_{m}_{g}"] = (lambda s, d, g=g, m=m: counts(s, d, g, m), sql.round_edges(GRAPHS[g].sql, m, RHO, ROUNDS))
+    for g in ("g03", "g04"):
+        out[f"case2_edges_{g}"] = (lambda s, d, g=g: finished(s, d, g), sql.case2_edges(GRAPHS[g].sql, RHO, ROUNDS))
+    return out
+
+
 def _xi_sql(v: str, rho: int) -> str:
     return sql.XI.format(v=v, rho=rho)
 
@@ -120,14 +152,14 @@ def _isolated(spark: SparkSession, sf_dir: str) -> DataFrame:
     from starweave.api import connected_components
 
     edges = GRAPHS["g07"].build(spark, sf_dir)
-    whole = connected_components(edges, vertices=load(spark, sf_dir, "events").select("event_id"), rho=RHO)
+    whole = connected_components(edges, vertices=load(spark, sf_dir, "events").select("event_id"), rho=RHO, tau=TAU_SMALL)
     return whole.groupBy("component").agg(F.count("*").alias("n")).filter("n = 1").select(F.col("component").alias("node"))
 
 
 def _sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     from starweave.api import connected_components
 
-    whole = connected_components(GRAPHS["g07"].build(spark, sf_dir), vertices=load(spark, sf_dir, "events").select("event_id"), rho=RHO)
+    whole = connected_components(GRAPHS["g07"].build(spark, sf_dir), vertices=load(spark, sf_dir, "events").select("event_id"), rho=RHO, tau=TAU_SMALL)
     events = load(spark, sf_dir, "events").select("event_id", "user_id")
     return whole.join(events, whole["node"] == events["event_id"]).groupBy("component").agg(F.max("user_id").alias("user_id"), F.count("*").alias("n_events")).groupBy("user_id").agg(F.count("*").alias("n_sessions"), F.max("n_events").alias("longest"))
 
@@ -135,12 +167,13 @@ def _sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _pages_by_host(spark: SparkSession, sf_dir: str) -> DataFrame:
     from starweave.api import connected_components
 
-    return connected_components(page_host_names(spark, sf_dir), "page", "host", rho=RHO)
+    return connected_components(page_host_names(spark, sf_dir), "page", "host", rho=RHO, tau=TAU_SMALL)
 
 
 def _pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    parts = load(spark, sf_dir, "part").filter("p_partkey < 200").select("p_partkey")
-    pairs = parts.select(F.col("p_partkey").alias("a"), (F.col("p_partkey") * 7 % 2000).alias("b"))
+    """Every part with another of the whole table: seven times its key, round the number of parts."""
+    parts = load(spark, sf_dir, "part").select("p_partkey")
+    pairs = parts.select(F.col("p_partkey").alias("a"), (F.col("p_partkey") * 7 % F.lit(parts.count())).alias("b"))
     return analytics.same_component(labels(spark, sf_dir, "g04"), pairs)
 
 
@@ -153,7 +186,7 @@ def result_queries() -> dict[str, tuple[Query, str]]:
         "component_count": (lambda s, d: analytics.component_count(labels(s, d, "g04")), f"SELECT count(*) FILTER (node = component) AS n_components, count(*) AS n_nodes FROM ({sql.components(g4)})"),
         "size_histogram": (lambda s, d: analytics.size_histogram(labels(s, d, "g04")), f"SELECT n_nodes, count(*) AS n_components FROM ({cc4}) GROUP BY n_nodes"),
         "largest_components": (lambda s, d: analytics.largest_components(labels(s, d, "g04"), 5), f"{cc4} ORDER BY n_nodes DESC, component LIMIT 5"),
-        "same_component_pairs": (_pairs, f"WITH cc AS ({sql.components(g4)}) SELECT a, b, coalesce(x.component, a) = coalesce(y.component, b) AS connected FROM (SELECT p_partkey AS a, p_partkey * 7 % 2000 AS b FROM part WHERE p_partkey < 200) LEFT JOIN cc x ON x.node = a LEFT JOIN cc y ON y.node = b"),
+        "same_component_pairs": (_pairs, f"WITH cc AS ({sql.components(g4)}) SELECT a, b, coalesce(x.component, a) = coalesce(y.component, b) AS connected FROM (SELECT p_partkey AS a, p_partkey * 7 % (SELECT count(*) FROM part) AS b FROM part) LEFT JOIN cc x ON x.node = a LEFT JOIN cc y ON y.node = b"),
         "contracted_edges": (lambda s, d: analytics.contract(edges_of(s, d, "g01"), labels(s, d, "g03")),
                              f"WITH cc AS ({sql.components(g3)}), e AS (SELECT coalesce(x.component, hi) AS a, coalesce(y.component, lo) AS b FROM ({sql.canonical(GRAPHS['g01'].sql)}) LEFT JOIN cc x ON x.node = hi LEFT JOIN cc y ON y.node = lo) "
                              "SELECT greatest(a, b) AS hi, least(a, b) AS lo, count(*) AS n_edges FROM e WHERE a <> b GROUP BY ALL"),
@@ -190,15 +223,27 @@ def around_queries() -> dict[str, tuple[Query, str]]:
     hour = "epoch(ts)::BIGINT"
 
     def asof(s: SparkSession, d: str) -> DataFrame:
-        views = t(s, d, "events").filter("event_type = 'view'").select("user_id", F.col("ts").alias("view_ts"))
-        buys = t(s, d, "events").filter("event_type = 'purchase'").select("event_id", "user_id", "ts")
-        near = buys.join(views, (buys["user_id"] == views["user_id"]) & (views["view_ts"] <= buys["ts"]), "left")
-        return near.groupBy("event_id").agg(F.unix_micros(F.max("view_ts").cast("timestamp")).alias("last_view"))
+        """Both kinds in one stream by time; each purchase takes the last view up to it. A row is made per event, not per pair."""
+        both = t(s, d, "events").filter("event_type in ('view', 'purchase')").select("event_id", "user_id", "ts", "event_type")
+        upto = W.partitionBy("user_id").orderBy("ts").rangeBetween(W.unboundedPreceding, W.currentRow)
+        seen = both.withColumn("last_view", F.max(F.when(F.col("event_type") == "view", F.col("ts"))).over(upto))
+        return seen.filter("event_type = 'purchase'").select("event_id", F.unix_micros(F.col("last_view").cast("timestamp")).alias("last_view"))
 
     def ranges(s: SparkSession, d: str) -> DataFrame:
-        days = s.range(0, 12).select((F.col("id") * 4000).cast("double").alias("low"), ((F.col("id") + 1) * 4000).cast("double").alias("high"), "id")
-        orders = t(s, d, "orders").select("o_totalprice")
-        return orders.join(F.broadcast(days), (F.col("o_totalprice") >= F.col("low")) & (F.col("o_totalprice") < F.col("high"))).groupBy(F.col("id").alias("band")).agg(F.count("*").alias("n_orders"))
+        """Orders in bands of 4000 that reach from the table's least price to its largest; the bands are as many as that
+        takes, and a band is found by the number of its step, so the join has a key."""
+        orders = t(s, d, "orders").select("o_totalprice").withColumn("step", F.floor(F.col("o_totalprice") / 4000))
+        low, high = orders.agg(F.coalesce(F.min("step"), F.lit(0)), F.coalesce(F.max("step"), F.lit(-1))).first()
+        bands = s.range(low, high + 1).select("id", (F.col("id") * 4000).cast("double").alias("low"), ((F.col("id") + 1) * 4000).cast("double").alias("high"))
+        inside = (F.col("step") == F.col("id")) & (F.col("o_totalprice") >= F.col("low")) & (F.col("o_totalprice") < F.col("high"))
+        return orders.join(bands, inside).groupBy(F.col("id").alias("band")).agg(F.count("*").alias("n_orders"))
+
+    def ranks(s: SparkSession, d: str) -> DataFrame:
+        """Components of the three largest sizes: the sizes are ranked, of which there are few, not the components."""
+        sizes = materialize(analytics.component_sizes(labels(s, d, "g03", "union_find")), "sizes")
+        top = sizes.select("n_nodes").distinct().orderBy(F.desc("n_nodes")).limit(3)
+        top = top.select("n_nodes", F.dense_rank().over(W.orderBy(F.desc("n_nodes"))).cast("long").alias("rk"))
+        return sizes.join(F.broadcast(top), "n_nodes").select("component", "n_nodes", "rk")
 
     def norm2(s: SparkSession, d: str) -> DataFrame:
         v = F.transform("embedding", lambda x: x.cast("double"))
@@ -209,13 +254,13 @@ def around_queries() -> dict[str, tuple[Query, str]]:
         "q_semi_join": (lambda s, d: t(s, d, "customer").join(t(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey"), "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)"),
         "q_anti_join": (lambda s, d: t(s, d, "part").join(edges_of(s, d, "g04").select(F.explode(F.array("hi", "lo")).alias("p")), F.col("p_partkey") == F.col("p"), "left_anti").select("p_partkey"),
                         f"SELECT p_partkey FROM part WHERE p_partkey NOT IN (SELECT unnest([hi, lo]) FROM ({sql.canonical(GRAPHS['g04'].sql)}))"),
-        "q_range_join": (ranges, "SELECT floor(o_totalprice / 4000)::BIGINT AS band, count(*) AS n_orders FROM orders WHERE o_totalprice >= 0 AND o_totalprice < 48000 GROUP BY 1"),
+        "q_range_join": (ranges, "SELECT floor(o_totalprice / 4000)::BIGINT AS band, count(*) AS n_orders FROM orders WHERE o_totalprice IS NOT NULL GROUP BY 1"),
         "q_asof_prev_event": (asof, "SELECT b.event_id, epoch_us(max(v.ts)) AS last_view FROM (SELECT * FROM events WHERE event_type = 'purchase') b LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON b.user_id = v.user_id AND v.ts <= b.ts GROUP BY b.event_id"),
         "q_rollup_stats": (lambda s, d: t(s, d, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)"),
         "q_cube_stats": (lambda s, d: t(s, d, "events").cube("event_type", (F.col("user_id") % 3).alias("third")).agg(F.count("*").alias("n")), "SELECT event_type, user_id % 3 AS third, count(*) AS n FROM events GROUP BY CUBE (event_type, user_id % 3)"),
         "q_grouping_sets": (lambda s, d: (t(s, d, "lineitem").createOrReplaceTempView("_li"), s.sql("SELECT l_returnflag, l_linestatus, count(*) AS n FROM _li GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())"))[1],
                             "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())"),
-        "q_rank_components": (lambda s, d: analytics.component_sizes(labels(s, d, "g03", "union_find")).select("component", "n_nodes", F.dense_rank().over(W.orderBy(F.desc("n_nodes"))).cast("long").alias("rk")).filter("rk <= 3"),
+        "q_rank_components": (ranks,
                               f"SELECT component, n_nodes, rk FROM (SELECT component, count(*) AS n_nodes, dense_rank() OVER (ORDER BY count(*) DESC) AS rk FROM ({sql.components(GRAPHS['g03'].sql)}) GROUP BY component) WHERE rk <= 3"),
         "q_running_sum": (lambda s, d: t(s, d, "events").select("event_id", F.sum("event_id").over(W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(W.unboundedPreceding, 0)).alias("so_far")), "SELECT event_id, sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)::BIGINT AS so_far FROM events"),
         "q_set_ops": (lambda s, d: edges_of(s, d, "g01").intersect(edges_of(s, d, "g03")).unionByName(edges_of(s, d, "g05").exceptAll(edges_of(s, d, "g05").filter("lo % 2 = 0"))), f"SELECT hi, lo FROM ({e3}) UNION ALL SELECT hi, lo FROM ({e5}) WHERE lo % 2 <> 0"),
@@ -248,7 +293,7 @@ def unsql_queries() -> dict[str, Query]:
 
         folder = new_dir(spark, "stream")
         edges_of(spark, sf_dir, "g04").select(F.col("hi").alias("src"), F.col("lo").alias("dst")).repartition(3).write.parquet(f"{folder}/in")
-        kept = IncrementalComponents(spark, f"{folder}/labels", rho=RHO)
+        kept = IncrementalComponents(spark, f"{folder}/labels", rho=RHO, tau=TAU_SMALL)
         source = spark.readStream.schema("src long, dst long").option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
         kept.follow(source, f"{folder}/checkpoint").awaitTermination()
         return kept.labels()
@@ -271,7 +316,7 @@ def unsql_queries() -> dict[str, Query]:
 
 
 def _all() -> dict[str, tuple[Query, str]]:
-    return component_queries() | step_queries() | measure_queries() | result_queries() | graph_queries() | around_queries()
+    return component_queries() | step_queries() | round_queries() | measure_queries() | result_queries() | graph_queries() | around_queries()
 
 
 def queries() -> dict[str, Query]:

@@ -21,8 +21,9 @@ cc(node, component) USING KEY (node) AS (
 SELECT node::BIGINT AS node, component::BIGINT AS component FROM cc"""
 
 
-def step(raw: str, op: str, rho: int) -> str:
-    """One star step. Leaf tags of the filtered large step are those of edges whose larger end has no other neighbour."""
+def step(raw: str, op: str, rho: int, counted: bool = False) -> str:
+    """One star step, or the number of edges that it replaces. Leaf tags of the filtered steps are those of edges whose larger
+    end has no other neighbour."""
     pa, large = op.startswith("pa_"), "large" in op
     xi = XI.format(v="v", rho=rho) if pa else "0"
     xu = XI.format(v="u", rho=rho) if pa else "0"
@@ -37,6 +38,10 @@ closed AS (SELECT * FROM near UNION ALL SELECT DISTINCT u, u, NULL::BOOLEAN FROM
 part AS (SELECT u, v, {xi} AS pv, {xu} AS pu, leaf FROM closed),
 m AS (SELECT *, min(v) OVER (PARTITION BY u, pv) AS loc, min(v) OVER (PARTITION BY u) AS gmin, bool_and(leaf) OVER (PARTITION BY u) AS all_leaf, max(v) OVER (PARTITION BY u) > u AS has_larger FROM part),
 r AS (SELECT *, CASE WHEN loc <> v THEN loc ELSE gmin END AS target FROM m WHERE {side})"""
+    if counted:
+        done = "(u = gmin AND all_leaf)" if filtered else "false"
+        moved = f"CASE WHEN {done} THEN u ELSE target END <> u" if large else "v < u"
+        return body + f" SELECT count(*)::BIGINT AS modified_edges FROM r WHERE {moved}"
     if not filtered:
         return body + " SELECT DISTINCT v AS hi, target AS lo FROM r"
     if large:
@@ -48,16 +53,38 @@ r AS (SELECT *, CASE WHEN loc <> v THEN loc ELSE gmin END AS target FROM m WHERE
 SELECT hi, lo, bool_or(leaf) AS leaf, max(set_id) AS set_id FROM s GROUP BY hi, lo"""
 
 
-def modified(raw: str, op: str, rho: int) -> str:
-    """Edges that a plain or partition-aware step replaces."""
-    large = "large" in op
-    pa = op.startswith("pa_")
-    if not large:
-        return f"WITH e AS ({canonical(raw)}) SELECT coalesce(sum(n - 1), 0)::BIGINT AS modified_edges FROM (SELECT hi, count(*) AS n FROM e GROUP BY hi)"
-    xi = XI.format(v="v", rho=rho) if pa else "0"
-    return f"""
-WITH e AS ({canonical(raw)}),
-near AS (SELECT hi AS u, lo AS v FROM e UNION ALL SELECT lo, hi FROM e),
-closed AS (SELECT * FROM near UNION ALL SELECT DISTINCT u, u FROM near),
-m AS (SELECT u, v, min(v) OVER (PARTITION BY u, {xi}) AS loc, min(v) OVER (PARTITION BY u) AS gmin FROM closed)
-SELECT count(*)::BIGINT AS modified_edges FROM m WHERE v > u AND CASE WHEN loc <> v THEN loc ELSE gmin END <> u"""
+def rounds(raw: str, method: str, rho: int, n: int) -> str:
+    """The first n rounds, each step a relation of its own: ``s<i>`` are its edges with tags and sets, ``r<i>`` its rows before
+    repeats go. Ends in a comma-less WITH clause."""
+    pa, filtered = method != "alternating", method == "filtered_tau0"
+    xi = lambda x: XI.format(v=x, rho=rho) if pa else "0"
+    parts = [f"s0 AS MATERIALIZED (SELECT hi, lo, false AS leaf, 'out' AS set_id FROM ({canonical(raw)}))"]
+    for i in range(1, 2 * n + 1):
+        large = i % 2 == 1
+        side = "v > u" if large else "v <= u AND v <> gmin"
+        done = "(u = gmin AND all_leaf)" if filtered else "false"
+        last = "(v = u AND NOT has_larger)" if filtered else "false"
+        own = f"{xi('target')} = pu"
+        parts.append(f"near{i} AS (SELECT hi AS u, lo AS v, leaf FROM s{i - 1} WHERE set_id = 'out' UNION ALL SELECT lo, hi, leaf FROM s{i - 1} WHERE set_id = 'out')")
+        parts.append(f"part{i} AS (SELECT u, v, {xi('v')} AS pv, {xi('u')} AS pu, leaf FROM (SELECT * FROM near{i} UNION ALL SELECT DISTINCT u, u, NULL::BOOLEAN FROM near{i}))")
+        parts.append(f"m{i} AS (SELECT *, min(v) OVER (PARTITION BY u, pv) AS loc, min(v) OVER (PARTITION BY u) AS gmin, bool_and(leaf) OVER (PARTITION BY u) AS all_leaf, max(v) OVER (PARTITION BY u) > u AS has_larger FROM part{i})")
+        parts.append(f"t{i} AS (SELECT *, CASE WHEN loc <> v THEN loc ELSE gmin END AS target FROM m{i} WHERE {side})")
+        if large:
+            parts.append(f"r{i} AS MATERIALIZED (SELECT v AS hi, CASE WHEN {done} THEN u ELSE target END AS lo, false AS leaf, CASE WHEN {done} THEN 'cc' ELSE 'out' END AS set_id, CASE WHEN {done} THEN u ELSE target END <> u AS moved FROM t{i})")
+        else:
+            parts.append(f"r{i} AS MATERIALIZED (SELECT v AS hi, target AS lo, {last} AND NOT ({own}) AS leaf, CASE WHEN {last} AND {own} THEN 'in' ELSE 'out' END AS set_id, v < u AS moved FROM t{i})")
+        parts.append(f"s{i} AS MATERIALIZED (SELECT hi, lo, bool_or(leaf) AS leaf, max(set_id) AS set_id FROM r{i} GROUP BY hi, lo)")
+    return "WITH " + ",\n".join(parts)
+
+
+def round_edges(raw: str, method: str, rho: int, n: int) -> str:
+    """Input, output, replaced and put-aside edges of each step of the first n rounds."""
+    count = lambda table, kind: f"(SELECT count(*) FROM {table} WHERE set_id = '{kind}')"
+    rows = [f"SELECT {(i + 1) // 2}::INT AS round, '{'large' if i % 2 else 'small'}' AS op, {count(f's{i - 1}', 'out')} AS input_edges, {count(f's{i}', 'out')} AS output_edges, "
+            f"(SELECT count(*) FROM r{i} WHERE moved) AS modified_edges, {count(f's{i}', 'in')} AS case1_edges, {count(f's{i}', 'cc')} AS case2_edges" for i in range(1, 2 * n + 1)]
+    return rounds(raw, method, rho, n) + "\n" + " UNION ALL ".join(rows)
+
+
+def case2_edges(raw: str, rho: int, n: int) -> str:
+    """The edges of finished stars, by the round that puts them aside."""
+    return rounds(raw, "filtered_tau0", rho, n) + "\n" + " UNION ALL ".join(f"SELECT {k}::INT AS round, hi, lo FROM s{2 * k - 1} WHERE set_id = 'cc'" for k in range(1, n + 1))

@@ -1,5 +1,7 @@
 """Methods and steps on worked examples, special cases and random graphs."""
+import os
 import random
+from decimal import Decimal
 
 import numpy as np
 import pytest
@@ -161,6 +163,8 @@ def test_facade(spark):
     pairs = spark.createDataFrame([("b", "a"), ("c", "c"), (None, "a"), ("d", "e")], "src string, dst string")
     known = spark.createDataFrame([("a",), ("z",)], "v string")
     assert sorted(map(tuple, connected_components(pairs, vertices=known, rho=2).collect())) == [("a", "a"), ("b", "a"), ("c", "c"), ("d", "d"), ("e", "d"), ("z", "z")]
+    numbers = spark.createDataFrame([(Decimal(10), Decimal(9)), (Decimal(11), Decimal(10))], "src decimal(20,0), dst decimal(20,0)")
+    assert {(int(a), int(b)) for a, b in connected_components(numbers, rho=2).collect()} == {(9, 9), (10, 9), (11, 9)}
     loops = spark.createDataFrame([(3, 3), (1, 2)], "src int, dst int")
     assert sorted(map(tuple, connected_components(loops).collect())) == [(1, 1), (2, 1), (3, 3)]
 
@@ -193,3 +197,44 @@ def test_a_stopped_run_goes_on(spark, tmp_path, method, options):
     assert got(rest) == got(whole) == expected(GRAPHS["random"])
     assert [r[3:10] for r in rest.stats] == [r[3:10] for r in whole.stats]
     assert sum(r[10] for r in rest.stats[:4]) < sum(r[10] for r in whole.stats[:4])
+
+
+def test_state_of_another_run_is_refused(spark, tmp_path):
+    one, state = edges(spark, GRAPHS["random"]), str(tmp_path / "state")
+    filtered_tau0(one, rho=3, state=state)
+    assert got(filtered_tau0(one, rho=3, state=state)) == expected(GRAPHS["random"])
+    for other, options in ((edges(spark, GRAPHS["three"]), {"rho": 3}), (one, {"rho": 4}), (one, {"rho": 3, "seed": 5}), (one, {"rho": 3, "stop": "drained"})):
+        with pytest.raises(ValueError, match="another run"):
+            filtered_tau0(other, state=state, **options)
+
+
+@pytest.mark.parametrize("method", ["alternating", "alternating_split", "two_phase", "filtered_tau0", "label_propagation"])
+def test_loops_leave_few_tables(spark, method):
+    """However many rounds a path takes, only its input, its last tables and its settled edges stay."""
+    from starweave.plans.scratch import shared_dir
+
+    e = materialize(edges(spark, GRAPHS["path"]))
+    root = shared_dir(spark).removeprefix("file:")
+    before = set(os.listdir(root))
+    r = METHODS[method](e, **OPTIONS.get(method, {}))
+    assert got(r) == expected(GRAPHS["path"])
+    left = set(os.listdir(root)) - before
+    assert len(left) <= 4 and r.rounds > 4
+
+
+def test_memory_of_a_task(spark):
+    from starweave.plans import methods
+
+    class Conf(dict):
+        def get(self, key, default=None):
+            return dict.get(self, key, default)
+
+    class Frame:
+        def __init__(self, **conf):
+            self.sparkSession = self.sparkContext = self
+            self.getConf = lambda: Conf({k.replace("_", "."): v for k, v in conf.items()})
+
+    big = Frame(spark_master="spark://x", spark_executor_memory="8g", spark_executor_cores="4")
+    assert methods.auto_tau(big) < 1_200_000  # a tenth of 8 GB, half of it, for each of four tasks
+    assert methods.auto_tau(Frame(spark_master="spark://x", spark_executor_pyspark_memory="16g", spark_executor_cores="2")) == methods.TAU
+    assert methods.auto_tau(Frame(spark_master="local[4]", spark_driver_memory="4g")) == (4 << 30) // 4 // methods.LOCAL_BYTES

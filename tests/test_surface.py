@@ -9,11 +9,11 @@ from conftest import rows_of, sql_rows
 from starweave.operators.edges import as_edges, canonical_edges
 from starweave.sources.graphs import LINE_PAIRS_SQL
 from starweave.sources.rmat import rmat, thresholds
-from starweave.sources.tables import read_edges, save_bucketed, write_components
+from starweave.sources.tables import read_edges, read_lines, save_bucketed, write_components
 from starweave.workloads import registry, sql
 
 QUERIES, ORACLES = registry.queries(), registry.oracle_sql()
-CHOSEN = [k for k in ORACLES if k.startswith(("q_", "edges_", "step_", "modified_", "load_", "scaling_")) or k in (
+CHOSEN = [k for k in ORACLES if k.startswith(("q_", "edges_", "step_", "modified_", "load_", "scaling_", "round_edges_", "case2_")) or k in (
     "cc_filtered_g04_copurchase", "cc_filtered_g12_page_host", "cc_alternating_split_g05", "cc_two_phase_g03", "cc_label_prop_g05", "component_sizes", "same_component_pairs", "contracted_edges", "sessions_via_cc",
     "isolated_vertices", "string_ids_g12", "dup_clusters_via_cc", "rmat_edges_10", "encode_ids_g12", "xi_balance_g01", "degree_top_g05", "stream_incremental_final", "forest_size_g04", "component_subgraph")]
 
@@ -40,6 +40,11 @@ def test_readers_and_writers(spark, tmp_path):
         assert sorted(map(tuple, read_edges(spark, f"{tmp_path}/{fmt}", fmt).collect())) == [(1, 2), (3, 4)]
     (tmp_path / "list.txt").write_text("# nodes\n1\t2\n3\t4\n")
     assert sorted(map(tuple, read_edges(spark, f"{tmp_path}/list.txt", "csv").collect())) == [(1, 2), (3, 4)]
+    (tmp_path / "bad.txt").write_text("# nodes\n1\t2\nx\t4\n5\n\n6\t7\n")
+    with pytest.raises(Exception):
+        read_edges(spark, f"{tmp_path}/bad.txt", "csv").collect()
+    good, bad = read_lines(spark, f"{tmp_path}/bad.txt")
+    assert sorted(map(tuple, good.collect())) == [(1, 2), (6, 7)] and sorted(r[0] for r in bad.collect()) == ["5", "x\t4"]
     (tmp_path / "adj.txt").write_text("# a\n1 2 3\n4\n5 6\n")
     assert sorted(map(tuple, read_edges(spark, f"{tmp_path}/adj.txt", "adjacency").collect())) == [(1, 2), (1, 3), (5, 6)]
     with pytest.raises(ValueError):
@@ -58,12 +63,41 @@ def test_readers_and_writers(spark, tmp_path):
 def test_incremental_batches_and_repeats(spark, tmp_path):
     from starweave.streaming.incremental import IncrementalComponents
 
-    kept = IncrementalComponents(spark, str(tmp_path / "labels"), rho=2)
-    batches = [[(5, 6), (8, 9)], [(6, 8)], [(1, 9), (3, 3), (20, 21)], []]
+    kept = IncrementalComponents(spark, str(tmp_path / "labels"), compact=2, rho=2, tau=0)
+    batches = [[(5, 6), (8, 9)], [(6, 8)], [(1, 9), (3, 3), (20, 21)], [], [(30, 31)], [(31, 20)], [(40, 41)]]
     for i, rows in enumerate(batches):
         for _ in range(2):
             kept.add(spark.createDataFrame(rows, "src long, dst long"), i)
-    assert {n: c for n, c in kept.labels().collect()} == {1: 1, 3: 3, 5: 1, 6: 1, 8: 1, 9: 1, 20: 20, 21: 20}
+    assert {n: c for n, c in kept.labels().collect()} == {1: 1, 3: 3, 5: 1, 6: 1, 8: 1, 9: 1, 20: 20, 21: 20, 30: 20, 31: 20, 40: 40, 41: 40}
+    assert {n for n, in spark.read.parquet(str(tmp_path / "labels" / "version=5")).select("node").collect()} == {30, 31}
+    assert kept._versions("base") == [3, 5] and kept._versions("version")[0] >= 1
+
+
+def test_late_events_are_marked_not_mislinked(spark, tmp_path):
+    from starweave.streaming.incremental import chain_edges, event_stream
+
+    schema = "event_id long, user_id long, ts timestamp"
+    for i, rows in enumerate(([(1, 7, 10), (2, 7, 30), (3, 8, 5)], [(4, 7, 20), (5, 7, 40), (6, 8, 6)])):
+        df = spark.createDataFrame(rows, "event_id long, user_id long, at long").selectExpr("event_id", "user_id", "timestamp_seconds(at) as ts")
+        df.coalesce(1).write.parquet(f"{tmp_path}/in/{i}")
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in").withWatermark("ts", "2 hours")
+    q = chain_edges(stream).writeStream.format("memory").queryName("late_chain").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert sorted((r["src"], r["dst"], r["late"]) for r in spark.table("late_chain").filter("not late").collect()) == [(2, 1, False), (5, 2, False), (6, 3, False)]
+    assert [tuple(r) for r in spark.table("late_chain").filter("late").collect()] == [(4, None, True)]
+
+
+def test_components_from_sql(spark):
+    from starweave.functions.sqlsurface import connected_components_sql
+
+    spark.createDataFrame([(1, 2), (2, 3), (9, 9)], "src long, dst long").createOrReplaceTempView("some_edges")
+    connected_components_sql(spark, "some_edges", "some_components", rho=2, tau=0)
+    assert sorted(map(tuple, spark.sql("SELECT node, component FROM some_components").collect())) == [(1, 1), (2, 1), (3, 1), (9, 9)]
+
+
+@pytest.mark.parametrize("g", ["g08", "g09", "g10", "g11", "g12"])
+def test_small_graphs_are_solved_in_rounds(spark, sf_dir, g):
+    assert any(r[4] == "large" for r in registry.labels_after_rounds(spark, sf_dir, g).stats)
 
 
 def test_event_streams(spark, sf_dir, tmp_path):
@@ -79,9 +113,9 @@ def test_event_streams(spark, sf_dir, tmp_path):
         q.awaitTermination()
         return spark.table(name)
 
-    chained = play(chain_edges(stream), "chained").select("src", "dst")
+    chained = play(chain_edges(stream), "chained")
     want = registry.GRAPHS["g06"].build(spark, sf_dir)
-    assert rows_of(chained) == rows_of(want)
+    assert rows_of(chained.select("src", "dst")) == rows_of(want) and chained.filter("late").count() == 0
     batch = events.withColumn("ts", events["ts"].cast("timestamp"))
     assert play(windowed_edges(stream, "1 day"), "windowed").count() == events.count()
     assert windowed_edges(batch, "2 days", "1 day").count() == 2 * events.count()
