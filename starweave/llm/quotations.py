@@ -10,7 +10,9 @@ in an order in which every message follows what it answers.
 A null conversation is a conversation of its own and a null turn comes last in it; repeated rows are messages
 of their own, in any order among themselves. Null and empty texts have an empty body. Lines said by many
 are kept once per message and hash, and the table of first sayings once per hash, so no pair is made that isn't
-a link. Further columns aren't read. An empty table gives no rows.
+a link. A quote of a line that is said later in its conversation, or only in its own message, has no origin there: it counts as
+quoted and is linked to another conversation that says it or to none, so every answer is earlier than what answers it.
+Very long texts are read whole. Further columns aren't read. An empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -84,7 +86,8 @@ def linked_quotes(lines: DataFrame) -> DataFrame:
     far = F.when(F.col("conv_id").eqNullSafe(F.col("first.c")), F.col("other")).otherwise(F.col("first"))
     origin = F.when(local, F.struct(F.col("conv_id").alias("c"), "first_here")).otherwise(far)
     rank = F.when(local, F.col("kind")).when(far.isNotNull(), F.col("kind") + 2).otherwise(4)
-    best = found.groupBy("conv_id", "pos", "level", "h").agg(F.min_by(origin, rank).alias("o"))
+    found = found.withColumns({"origin": origin, "rank": rank})
+    best = found.groupBy("conv_id", "pos", "level", "h").agg(F.min(F.struct("rank", "origin.c", "origin.first_here")).alias("o"))
     return best.select("conv_id", "pos", "level", "h", F.col("o.c").alias("origin_conv"), F.col("o.first_here").alias("origin_pos"))
 
 
@@ -134,23 +137,31 @@ def reply_ordered(conversations: DataFrame) -> DataFrame:
 ORACLE = rf"""
 WITH RECURSIVE m AS (
   SELECT conv_id, turn, role, coalesce(text, '') AS text, row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS LAST, role) - 1 AS pos FROM conversations),
-raws AS (SELECT conv_id, pos, unnest(string_split(text, chr(10))) AS raw FROM m),
-lines AS (SELECT conv_id, pos, CASE WHEN regexp_matches(raw, '{ATTRIBUTION}') THEN -1 ELSE length(regexp_replace(regexp_extract(raw, '{MARKS}', 1), '[ \t]', '', 'g')) END AS level,
-            trim(regexp_replace(lower(regexp_replace(raw, '{MARKS}[ ]?', '')), '[^\p{{L}}\p{{N}}]+', ' ', 'g')) AS norm FROM raws),
-here AS (SELECT conv_id, norm, min(pos) AS pos FROM lines WHERE level = 0 AND norm <> '' GROUP BY ALL),
-anywhere AS (SELECT norm, min((conv_id, pos)) AS first FROM here GROUP BY norm),
-quoted AS (SELECT DISTINCT conv_id, pos, level, norm FROM lines WHERE level > 0 AND norm <> ''),
-links AS (SELECT q.conv_id, q.pos, q.level, CASE WHEN h.pos IS NULL THEN a.first[1] ELSE q.conv_id END AS oc, coalesce(h.pos, a.first[2]) AS op
-          FROM quoted q LEFT JOIN here h ON q.conv_id IS NOT DISTINCT FROM h.conv_id AND q.norm = h.norm AND h.pos < q.pos LEFT JOIN anywhere a ON q.norm = a.norm),
-votes AS (SELECT conv_id, pos, op, count(*) AS n FROM links WHERE level = 1 AND conv_id IS NOT DISTINCT FROM oc AND op IS NOT NULL GROUP BY ALL),
+raws AS (SELECT conv_id, pos, unnest(range(1, len(l) + 1)) AS i, unnest(l) AS raw FROM (SELECT conv_id, pos, string_split(text, chr(10)) AS l FROM m)),
+marked AS (SELECT *, length(regexp_replace(regexp_extract(raw, '{MARKS}', 1), '[ \t]', '', 'g')) AS mark FROM raws),
+levels AS (SELECT conv_id, pos, i, raw, CASE WHEN regexp_matches(raw, '{ATTRIBUTION}') AND coalesce(lead(mark) OVER (PARTITION BY conv_id, pos ORDER BY i), 0) > mark THEN -1 ELSE mark END AS level,
+             trim(regexp_replace(lower(regexp_replace(raw, '{MARKS}[ ]?', '')), '[^\p{{L}}\p{{N}}]+', ' ', 'g')) AS norm FROM marked),
+starts AS (SELECT *, norm = '' OR lag(norm = '', 1, true) OVER w OR level <> lag(level) OVER w AS fresh FROM levels WINDOW w AS (PARTITION BY conv_id, pos ORDER BY i)),
+numbered AS (SELECT *, sum(fresh::INT) OVER (PARTITION BY conv_id, pos ORDER BY i) AS n FROM starts),
+runs AS (SELECT conv_id, pos, n, level, string_agg(norm, ' ' ORDER BY i) AS run FROM numbered WHERE norm <> '' AND level >= 0 GROUP BY ALL),
+lines AS (SELECT l.conv_id, l.pos, l.level, l.norm, r.run FROM numbered l JOIN runs r ON l.conv_id IS NOT DISTINCT FROM r.conv_id AND l.pos = r.pos AND l.n = r.n AND l.level = r.level WHERE l.norm <> ''),
+here AS (SELECT conv_id, key, min(pos) AS pos FROM (SELECT conv_id, pos, unnest([norm, run]) AS key FROM lines WHERE level = 0) GROUP BY ALL),
+quoted AS (SELECT DISTINCT conv_id, pos, level, norm, unnest([0, 1]) AS kind, unnest([norm, run]) AS key FROM lines WHERE level > 0),
+near AS (SELECT q.*, h.pos AS op FROM quoted q LEFT JOIN here h ON q.conv_id IS NOT DISTINCT FROM h.conv_id AND q.key = h.key AND h.pos < q.pos),
+far AS (SELECT n.conv_id, n.pos, n.level, n.norm, n.kind, n.key, n.op, min((h.conv_id, h.pos)) FILTER (h.key IS NOT NULL) AS other
+        FROM near n LEFT JOIN here h ON n.op IS NULL AND n.key = h.key AND n.conv_id IS DISTINCT FROM h.conv_id GROUP BY ALL),
+ranked AS (SELECT conv_id, pos, level, norm, CASE WHEN op IS NOT NULL THEN kind WHEN other IS NOT NULL THEN kind + 2 ELSE 4 END AS rank,
+             CASE WHEN op IS NOT NULL THEN conv_id ELSE other[1] END AS oc, coalesce(op, other[2]) AS op FROM far),
+links AS (SELECT conv_id, pos, level, norm, first(oc ORDER BY rank, oc, op) AS oc, first(op ORDER BY rank, oc, op) AS op FROM ranked GROUP BY ALL),
+votes AS (SELECT conv_id, pos, op, count(*) AS n FROM links WHERE level = 1 AND conv_id IS NOT DISTINCT FROM oc AND op < pos GROUP BY ALL),
 answered AS (SELECT conv_id, pos, max((n, op))[2] AS answers FROM votes GROUP BY ALL),
-about AS (SELECT conv_id, pos, count(*) AS n_quoted, count(op) AS n_linked, min(CASE WHEN conv_id IS DISTINCT FROM oc THEN oc END) AS quotes_conv FROM links GROUP BY ALL),
+about AS (SELECT conv_id, pos, count(*) AS n_quoted, count(op) AS n_linked, min(CASE WHEN op IS NOT NULL AND conv_id IS DISTINCT FROM oc THEN oc END) AS quotes_conv FROM links GROUP BY ALL),
 parents AS (SELECT m.conv_id, m.pos, coalesce(a.answers, CASE WHEN m.pos > 0 THEN m.pos - 1 END) AS parent
             FROM m LEFT JOIN answered a ON m.conv_id IS NOT DISTINCT FROM a.conv_id AND m.pos = a.pos),
 tree AS (SELECT conv_id, pos, pos AS root, 0 AS depth FROM parents WHERE parent IS NULL
          UNION ALL SELECT p.conv_id, p.pos, t.root, t.depth + 1 FROM parents p JOIN tree t ON p.conv_id IS NOT DISTINCT FROM t.conv_id AND p.parent = t.pos),
-bodies AS (SELECT conv_id, turn, role, pos, trim(array_to_string(list_filter(string_split(text, chr(10)), lambda x: NOT regexp_matches(x, '{MARKS}') AND NOT regexp_matches(x, '{ATTRIBUTION}')), chr(10)),
-                  ' ' || chr(9) || chr(10) || chr(13)) AS body FROM m)
+said AS (SELECT conv_id, pos, string_agg(raw, chr(10) ORDER BY i) AS own FROM levels WHERE level = 0 GROUP BY ALL),
+bodies AS (SELECT m.conv_id, turn, role, m.pos, trim(coalesce(s.own, ''), ' ' || chr(9) || chr(10) || chr(13)) AS body FROM m LEFT JOIN said s ON m.conv_id IS NOT DISTINCT FROM s.conv_id AND m.pos = s.pos)
 SELECT b.conv_id, b.turn, b.role, b.pos::BIGINT AS position, p.parent::BIGINT AS reply_to, t.root::BIGINT AS thread_root, t.depth::BIGINT AS depth,
        coalesce(a.n_quoted, 0)::BIGINT AS n_quoted, coalesce(a.n_linked, 0)::BIGINT AS n_linked, a.quotes_conv, b.body
 FROM bodies b JOIN parents p ON b.conv_id IS NOT DISTINCT FROM p.conv_id AND b.pos = p.pos JOIN tree t ON b.conv_id IS NOT DISTINCT FROM t.conv_id AND b.pos = t.pos
