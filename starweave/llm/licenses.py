@@ -1,7 +1,9 @@
 """License scan: one Aho-Corasick pass finds notice phrases and identifier tags, a shunting-yard
 parser reads and evaluates the expressions behind the tags.
 
-Nulls and empty texts have no words and no labels. A text is scanned whole, whatever its length; equal
+After a tag the longest expression from its start counts whose operands are identifiers that are known here or
+LicenseRef- names, and whose exceptions are named as such; what follows it is prose, and a tag without one gives nothing. Nulls and
+empty texts have no words and no labels. A text is scanned whole, whatever its length; equal
 texts give equal rows, and columns other than doc_id and text are not read.
 """
 
@@ -45,6 +47,12 @@ NOTICES = {
     "cc0 1 0": ("cc0", 0.6),
     "all rights reserved": ("all-rights-reserved", 0.4),
 }
+# Identifiers that may stand in an expression, in lower case; a plus after one is allowed.
+IDENTIFIERS = frozenset((
+    "0bsd afl-3.0 agpl-3.0 agpl-3.0-only agpl-3.0-or-later apache-1.1 apache-2.0 artistic-1.0 artistic-2.0 blueoak-1.0.0 bsd-2-clause bsd-2-clause-patent bsd-3-clause bsd-3-clause-clear "
+    "bsd-4-clause bsl-1.0 busl-1.1 cc-by-3.0 cc-by-4.0 cc-by-nc-3.0 cc-by-nc-4.0 cc-by-nc-nd-4.0 cc-by-nc-sa-4.0 cc-by-nd-4.0 cc-by-sa-3.0 cc-by-sa-4.0 cc0-1.0 cddl-1.0 cecill-2.1 cpl-1.0 ecl-2.0 "
+    "epl-1.0 epl-2.0 eupl-1.1 eupl-1.2 gfdl-1.3 gpl-1.0 gpl-2.0 gpl-2.0-only gpl-2.0-or-later gpl-3.0 gpl-3.0-only gpl-3.0-or-later isc lgpl-2.0 lgpl-2.1 lgpl-2.1-only lgpl-2.1-or-later "
+    "lgpl-3.0 lgpl-3.0-only lgpl-3.0-or-later mit mit-0 mpl-1.1 mpl-2.0 ms-pl ncsa odbl-1.0 ofl-1.1 openssl postgresql python-2.0 ruby sspl-1.0 unicode-dfs-2016 unlicense vim w3c wtfpl x11 zlib zpl-2.1").split())
 TAGS = ("spdx license identifier", "license expression")
 # Identifiers whose label differs from the identifier in lower case.
 ALIASES = {"apache-2.0": "apache-2", "cc-by-nc-4.0": "cc-by-nc", "cc-by-nc-3.0": "cc-by-nc", "cc-by-4.0": "cc-by", "cc-by-sa-4.0": "cc-by-sa",
@@ -121,10 +129,41 @@ def parse_expression(text: str):
     return out[0] if len(out) == 1 and not operand_next else None
 
 
+def known(token: str, exception: bool) -> bool:
+    word = token.lower()
+    return "exception" in word if exception else word.rstrip("+") in IDENTIFIERS or word.startswith("licenseref-") and len(word) > 11
+
+
+def leading_expression(text: str):
+    """The longest expression of known names that ``text`` begins with, parsed; None if there is none. One pass: wherever an
+    operand or a closing bracket leaves no bracket open, an expression may end."""
+    depth, ends, operand_next, exception = 0, 0, True, False
+    found = list(_TOKEN.finditer(text))
+    for i, m in enumerate(found):
+        token, word = m[0], m[0].upper()
+        if operand_next:
+            if token == "(" and not exception:
+                depth += 1
+                continue
+            if token in "()" or word in _RANK or not known(token, exception):
+                break
+            operand_next = exception = False
+        elif token == ")" and depth:
+            depth -= 1
+        elif word in _RANK:
+            operand_next, exception = True, word == "WITH"
+            continue
+        else:
+            break
+        if not depth:
+            ends = i + 1
+    return parse_expression(text[: found[ends - 1].end()]) if ends else None
+
+
 def identifiers(tree) -> set[str]:
     """License labels in an expression; what follows ``with`` is an exception, not a license."""
     if isinstance(tree, str):
-        return {ALIASES.get(tree, tree)}
+        return {ALIASES.get(tree.rstrip("+"), tree.rstrip("+"))}
     op, left, right = tree
     return identifiers(left) if op == "WITH" else identifiers(left) | identifiers(right)
 
@@ -132,7 +171,7 @@ def identifiers(tree) -> set[str]:
 def allows(tree, allowed: frozenset[str]) -> bool:
     """Can the expression be met with licenses of ``allowed`` alone?"""
     if isinstance(tree, str):
-        return ALIASES.get(tree, tree) in allowed
+        return identifiers(tree) <= allowed
     op, left, right = tree
     if op == "WITH":
         return allows(left, allowed)
@@ -164,7 +203,7 @@ def scan(text: str, machine: ahocorasick.Automaton) -> tuple:
         if p in NOTICES:
             label, weight = NOTICES[p]
             weights[label] = max(weight, weights.get(label, 0.0))
-    trees = [t for m in (_TAG_IN_RAW.findall(text) if tagged else ()) if (t := parse_expression(m)) is not None]
+    trees = [t for m in (_TAG_IN_RAW.findall(text) if tagged else ()) if (t := leading_expression(m)) is not None]
     for tree in trees:
         for label in identifiers(tree):
             weights[label] = max(0.95, weights.get(label, 0.0))

@@ -83,6 +83,9 @@ def test_license_expressions():
     row = licenses.scan("// SPDX-License-Identifier: MIT OR GPL-3.0-or-later\ncode", machine)
     assert row[5] == "gpl-3.0,mit" and row[7] == "(mit or gpl-3.0-or-later)" and row[8] is True
     assert licenses.identifiers(parse("GPL-2.0-only WITH x")) == {"gpl-2.0"}
+    for text, labels in (("see the LICENSE file", ""), ("MIT and see below", "mit"), ("(MIT OR Apache-2.0) AND", "apache-2,mit"), ("all of them", ""), ("MIT OR (ISC AND nothing", "mit"), ("GPL-2.0+ WITH luck", "gpl-2.0"),
+                         ("LicenseRef-Own OR MIT */", "licenseref-own,mit"), ("GPL-2.0-only WITH Classpath-exception-2.0 AND MIT", "gpl-2.0,mit"), ("", ""), ("OR MIT", ""), ("((MIT))) OR ISC", "mit"), ("MIT " * 20_000, "mit")):
+        assert licenses.scan(f"SPDX-License-Identifier: {text}", machine)[5] == labels
     places = licenses.scan("cc by nc cc by nc; CC-BY-NC", machine)
     assert places[1:4] == (3, 0, 6)
 
@@ -209,7 +212,7 @@ def test_classifiers_on_odd_rows(odd, none, labels, score):
 
 def test_grams_and_scores_in_chunks():
     ids, size = subwords.grams(["ab", "é", ""], (3, 4), 1000)
-    assert size.tolist() == [3 + 1 - 0, 3 + 1 - 0, 1] or size.sum() == len(ids)
+    assert size.tolist() == [4, 4, 1] and len(ids) == 9
     s = quality_classifier.Settings(buckets=256)
     rng = np.random.default_rng(0)
     model = quality_classifier.Model(rng.normal(size=256 + subwords.ECHOES).astype(np.float32), 0.1)
@@ -218,6 +221,102 @@ def test_grams_and_scores_in_chunks():
     assert np.allclose(one, quality_classifier.score_texts(texts, model, s))
 
 
+def plain_features(text, sizes, buckets):
+    """Hashed n-grams of whole words and their counts, a byte at a time."""
+    full = (1 << 64) - 1
+
+    def mix(x):
+        x = (x ^ (x >> 30)) * 0xBF58476D1CE4E5B9 & full
+        x = (x ^ (x >> 27)) * 0x94D049BB133111EB & full
+        return x ^ (x >> 31)
+
+    def polynomial(raw):
+        return sum(mix(b + 1) * pow(0x9E3779B97F4A7C15, i, 1 << 64) for i, b in enumerate(raw)) & full
+
+    seen = Counter()
+    for word in SPACE.findall(text):
+        raw = f"<{word}>".encode()
+        seen[mix(polynomial(raw)) % buckets] += 1
+        for k in sizes:
+            for i in range(len(raw) - k + 1):
+                seen[mix(polynomial(raw[i : i + k]) + k & full) % buckets] += 1
+    return seen
+
+
+def test_features_against_plain_counts():
+    for text in ("a béta gamma a", "x", "", "the the end the end"):
+        ids, counts = subwords.document_features(text, (3, 4), 1 << 12, False)
+        got = dict(zip(ids.tolist(), counts.tolist()))
+        assert {k: n for k, n in got.items() if k < 1 << 12} == plain_features(text, (3, 4), 1 << 12)
+    ids, counts = subwords.document_features("the the end the end the end the end", (3,), 64, False)
+    heard = {k - 64: n for k, n in zip(ids.tolist(), counts.tolist()) if k >= 64}
+    assert heard == {0: 1, 1: 5, 2: 3}  # a word again at once; pairs, and runs of four, seen before
+
+
+def test_embedding_against_plain_descent():
+    """Vectors, softmax and rate written out number by number."""
+    s = quality_classifier.Settings(buckets=40, width=3, epochs=2)
+    rng = np.random.default_rng(5)
+    ids = [np.unique(rng.integers(0, 40, 6)) for _ in range(7)]
+    counts, labels = [rng.integers(1, 4, len(i)) for i in ids], np.array([0, 1, 1, 0, 1, 0, 0])
+    model = quality_classifier.train(labels, ids, counts, s)
+    rng = np.random.default_rng(s.seed)
+    vec = ((rng.random((40 + subwords.ECHOES, 3)) - 0.5) / 3).tolist()
+    out, bias, done = [[0.0] * 3, [0.0] * 3], [0.0, 0.0], 0
+    for _ in range(2):
+        for i in rng.permutation(7):
+            rate = 0.5 * (1 - done / 14)
+            done += 1
+            share = [c / sum(counts[i].tolist()) for c in counts[i].tolist()]
+            hidden = [sum(w * vec[f][d] for f, w in zip(ids[i], share)) for d in range(3)]
+            e = [np.exp(sum(out[c][d] * hidden[d] for d in range(3)) + bias[c]) for c in (0, 1)]
+            error = [e[c] / sum(e) - (c == labels[i]) for c in (0, 1)]
+            back = [sum(out[c][d] * error[c] for c in (0, 1)) for d in range(3)]
+            for c in (0, 1):
+                out[c] = [out[c][d] - rate * error[c] * hidden[d] for d in range(3)]
+                bias[c] -= 0.1 * rate * error[c]
+            for f, w in zip(ids[i], share):
+                vec[f] = [vec[f][d] - rate * len(ids[i]) ** 0.5 * w * back[d] for d in range(3)]
+    want = [sum(v[d] * (out[1][d] - out[0][d]) for d in range(3)) for v in vec]
+    assert np.allclose(model.margin, want, atol=1e-6) and model.bias == pytest.approx(bias[1] - bias[0])
+
+
+def test_toxicity_against_plain_counts(spark):
+    """Chosen features, their log ratios and a document's margin, from sets of n-grams counted by hand."""
+    s = toxicity.Settings(buckets=1 << 14, features=40, epochs=25)
+    texts = [f"{'you idiot' if i % 3 == 0 else 'good day'} w{i % 7} x{i % 5}" for i in range(60)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(60)], "doc_id long, toxic int")
+    model = toxicity.fit(docs, labels, s)
+    train = [i for i in range(60) if zlib.crc32(str(i).encode()) % 5]
+    has = {i: set(plain_features(texts[i].lower(), s.sizes, s.buckets)) for i in range(60)}
+    n_pos = sum(i % 3 == 0 for i in train)
+    n_neg = len(train) - n_pos
+    pos, neg = (Counter(f for i in train if (i % 3 == 0) == side for f in has[i]) for side in (True, False))
+    strength = {}
+    for f in {*pos, *neg}:
+        p = (pos[f] + neg[f] + 1) / (n_pos + n_neg + 2)
+        strength[f] = abs(pos[f] / n_pos - neg[f] / n_neg) / (p * max(1 - p, 1e-9)) ** 0.5
+    kept = np.flatnonzero(model.slot >= 0).tolist()
+    assert sorted(strength[f] for f in kept) == pytest.approx(sorted(strength.values())[-s.features :])
+    ratio = {f: np.log((pos[f] + 1) / (n_pos + 2)) - np.log((neg[f] + 1) / (n_neg + 2)) for f in kept}
+    order = sorted(train, key=lambda i: (i % 3 == 0, model.slot[sorted(has[i] & set(kept))].astype(np.int32).tobytes()))
+    x = [{f: ratio[f] for f in has[i] & set(kept)} for i in order]
+    y = [float(i % 3 == 0) for i in order]
+    w, speed, bias = dict.fromkeys(kept, 0.0), dict.fromkeys(kept, 0.0), float(np.log(n_pos / n_neg))
+    step = s.rate / max(np.mean([sum(v * v for v in r.values()) for r in x]), 1e-9)
+    share = [(0.5 * len(y) / (n_pos if t else n_neg)) ** 0.5 for t in y]
+    for _ in range(s.epochs):
+        error = [(1 / (1 + np.exp(-(sum(w[f] * v for f, v in r.items()) + bias))) - t) * k for r, t, k in zip(x, y, share)]
+        for f in kept:
+            speed[f] = 0.9 * speed[f] - step * 8 * (sum(e * r.get(f, 0.0) for e, r in zip(error, x)) / len(y) + s.penalty * w[f])
+        w = {f: w[f] + speed[f] for f in kept}
+        bias -= 0.5 * np.mean(error)
+    got = toxicity.score_texts(texts[:12], model, s)
+    want = [1 / (1 + np.exp(-(sum(w[f] * ratio[f] for f in has[i] & set(kept)) + bias))) for i in range(12)]
+    assert np.allclose(got, want, atol=1e-4)
+
+
 def test_toxic_words_count_once_and_in_any_case():
     s = toxicity.Settings(buckets=1 << 12, features=200)
     texts = ["you idiot there", "nice day here", "what an idiot", "a nice walk", "IDIOT", "good day"] * 10
