@@ -16,6 +16,7 @@ from starweave.functions.partitioning import Partition
 from starweave.operators.edges import both_ways, canonical_edges
 from starweave.operators.stars import large_star, small_star
 from starweave.plans.methods import METHODS
+from starweave.plans.rounds import described
 from starweave.plans.scratch import Succession, materialize
 
 #: The methods of the experiments, in the order of their tables.
@@ -42,7 +43,7 @@ def five_numbers(values: DataFrame, column: str) -> DataFrame:
 
 def load_by_round(edges: DataFrame, reducers: int, rounds: int, xi: Partition | None = None, filtering: bool = False) -> DataFrame:
     """Five-number summaries of the reducers' rows in the large step of each of the first rounds."""
-    kept, out, tables = Succession("load"), edges.select("hi", "lo"), []
+    kept, out, tables = Succession("load"), edges.select("hi", "lo").withColumn("leaf", F.lit(False)), []
     for k in range(1, rounds + 1):
         tables.append(materialize(five_numbers(reducer_load(out, reducers, xi), "n_rows").withColumn("round", F.lit(k)), "load"))
         out = kept.put(large_star(out, xi, filtering).edges.filter("set_id = 'out'").select("hi", "lo", "leaf"))
@@ -90,8 +91,10 @@ def scaling_by_load(edges: DataFrame, workers: Iterable[int], xi: Partition | No
 def timed(graph: str, edges: DataFrame, method: str, parameter: str = "", **options) -> tuple:
     """One row of RUNS: a method over canonical, materialized edges."""
     began = time.time()
-    result = METHODS[method](edges, **options)
-    result.labels.write.format("noop").mode("overwrite").save()
+    with described(edges.sparkSession, graph):
+        result = METHODS[method](edges, **options)
+        with described(edges.sparkSession, f"{method}, {result.rounds}, closing"):
+            result.labels.write.format("noop").mode("overwrite").save()
     took, s = time.time() - began, result.stats
     total = lambda i: sum(r[i] or 0 for r in s)
     return graph, method, parameter, round(took, 3), result.rounds, len(s), s[0][5] if s else 0, s[-1][6] if s else 0, total(7), total(8), total(9)
@@ -103,26 +106,56 @@ def speedups(runs: DataFrame, against: str = "alternating_split") -> DataFrame:
     return runs.join(base, "graph").select("graph", "method", (F.col("of") / F.col("seconds")).alias("speedup"))
 
 
-def task_spread(spark: SparkSession, event_log: str) -> DataFrame:
-    """Per stage of an event log: tasks, five numbers of their run times in ms, and bytes shuffled, read and written."""
-    info = "struct<`Launch Time`: long, `Finish Time`: long>"
+def _task_ends(spark: SparkSession, event_log: str) -> DataFrame:
+    """(stage, run_ms, shuffle_written, shuffle_read, bytes_read, bytes_written) of every finished task of an event log."""
     metrics = ("struct<`Executor Run Time`: long, `Shuffle Write Metrics`: struct<`Shuffle Bytes Written`: long>, `Shuffle Read Metrics`: struct<`Remote Bytes Read`: long, `Local Bytes Read`: long>, "
                "`Input Metrics`: struct<`Bytes Read`: long>, `Output Metrics`: struct<`Bytes Written`: long>>")
-    ended = spark.read.schema(f"Event string, `Stage ID` long, `Task Info` {info}, `Task Metrics` {metrics}").json(event_log).filter("Event = 'SparkListenerTaskEnd'")
-    m = lambda path: F.sum(F.col(f"`Task Metrics`.{path}"))
-    run = "`Task Metrics`.`Executor Run Time`"
-    q = F.percentile(F.col(run), F.array(*[F.lit(x) for x in (0.0, 0.25, 0.5, 0.75, 1.0)]))
-    out = ended.groupBy(F.col("`Stage ID`").alias("stage")).agg(F.count("*").alias("tasks"), q.alias("q"), m("`Shuffle Write Metrics`.`Shuffle Bytes Written`").alias("shuffle_written"),
-                                                                (m("`Shuffle Read Metrics`.`Remote Bytes Read`") + m("`Shuffle Read Metrics`.`Local Bytes Read`")).alias("shuffle_read"),
-                                                                m("`Input Metrics`.`Bytes Read`").alias("bytes_read"), m("`Output Metrics`.`Bytes Written`").alias("bytes_written"))
-    return out.select("stage", "tasks", *[F.col("q")[i].alias(n) for i, n in enumerate(("min_ms", "q1", "median", "q3", "max_ms"))], "shuffle_written", "shuffle_read", "bytes_read", "bytes_written")
+    ended = spark.read.schema(f"Event string, `Stage ID` long, `Task Metrics` {metrics}").json(event_log).filter("Event = 'SparkListenerTaskEnd'")
+    m = lambda path: F.col(f"`Task Metrics`.{path}")
+    return ended.select(F.col("`Stage ID`").alias("stage"), m("`Executor Run Time`").alias("run_ms"), m("`Shuffle Write Metrics`.`Shuffle Bytes Written`").alias("shuffle_written"),
+                        (m("`Shuffle Read Metrics`.`Remote Bytes Read`") + m("`Shuffle Read Metrics`.`Local Bytes Read`")).alias("shuffle_read"),
+                        m("`Input Metrics`.`Bytes Read`").alias("bytes_read"), m("`Output Metrics`.`Bytes Written`").alias("bytes_written"))
+
+
+MOVED = ("shuffle_written", "shuffle_read", "bytes_read", "bytes_written")
+
+
+def _spread(tasks: DataFrame, *keys: str) -> DataFrame:
+    q = F.percentile("run_ms", F.array(*[F.lit(x) for x in (0.0, 0.25, 0.5, 0.75, 1.0)]))
+    out = tasks.groupBy(*keys).agg(F.count("*").alias("tasks"), q.alias("q"), *[F.sum(c).alias(c) for c in MOVED])
+    return out.select(*keys, "tasks", *[F.col("q")[i].alias(n) for i, n in enumerate(("min_ms", "q1", "median", "q3", "max_ms"))], *MOVED)
+
+
+def task_spread(spark: SparkSession, event_log: str) -> DataFrame:
+    """Per stage of an event log: tasks, five numbers of their run times in ms, and bytes shuffled, read and written."""
+    return _spread(_task_ends(spark, event_log), "stage")
+
+
+def round_spread(spark: SparkSession, event_log: str) -> DataFrame:
+    """Per step that ``described`` has named (graph, method, round, op): five numbers of the run times of its reducers, which
+    are the tasks of stages that read an exchange, and the bytes that all its tasks have moved."""
+    stages = spark.read.schema("Event string, `Stage Info` struct<`Stage ID`: long>, Properties map<string,string>").json(event_log).filter("Event = 'SparkListenerStageSubmitted'")
+    step = F.split(F.element_at("Properties", "spark.job.description"), ", ")
+    named = stages.select(F.col("`Stage Info`.`Stage ID`").alias("stage"), step.alias("step")).filter(F.size("step") == 4).distinct()
+    keys = ("graph", "method", "round", "op")
+    named = named.select("stage", *[F.col("step")[i].alias(k) for i, k in enumerate(keys)])
+    tasks = _task_ends(spark, event_log).join(named, "stage")
+    reducing = tasks.groupBy("stage").agg(F.sum("shuffle_read").alias("n")).filter("n > 0").select("stage")
+    moved = tasks.groupBy(*keys).agg(*[F.sum(c).alias(c) for c in MOVED])
+    spread = _spread(tasks.join(reducing, "stage"), *keys).drop(*MOVED)
+    return moved.join(spread, list(keys), "left").select(*spread.columns, *MOVED).withColumn("round", F.col("round").cast("int"))
 
 
 PUBLISHED = {"alternating_split": {"rho": 100}, "base": {"rho": 100}, "filtered_tau0": {"rho": 100}, "filtered": {"rho": 100, "tau": 20_000}}
 
 
-def session(cores: int) -> SparkSession:
-    spark = SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", cores).config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").getOrCreate()
+#: A threshold of a share of a graph's edges, so that ``filtered`` has distributed rounds on each.
+TAU_SHARE = 10
+
+
+def session(cores: int, **conf: str) -> SparkSession:
+    builder = SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", cores).config("spark.ui.enabled", "false").config("spark.driver.memory", "8g")
+    spark = builder.config(map=conf).getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     return spark
 
@@ -152,6 +185,50 @@ def tables(sf_dir: str, graphs: Iterable[str], build: Callable, cores: int) -> N
     spark.stop()
 
 
+def on_all(sf_dir: str, graphs: Iterable[str], build: Callable, cores: int) -> None:
+    """Rounds and speedups of all methods on each graph; ``filtered`` once with a tenth of the edges as its threshold and
+    once, as ``filtered_local``, with its default, which solves a graph of this size in one task."""
+    spark = session(cores)
+    warm = False
+    print("graph, edges, method, seconds, rounds, speedup")
+    for g in graphs:
+        edges = materialize(canonical_edges(build(g)(spark, sf_dir)), "graph")
+        n = edges.count()
+        if not warm:
+            warm = bool(timed("warm-up", edges, "filtered_tau0", rho=cores))
+        of = None
+        for shown in ("alternating_split", "alternating", "base", "filtered_tau0", "filtered", "filtered_local"):
+            options = {"alternating": {}, "filtered": {"rho": 100, "tau": max(1, n // TAU_SHARE)}}.get(shown, {"rho": 100})
+            row = timed(g, edges, shown.removesuffix("_local"), **options)
+            of = of or row[3]
+            show((g, n, shown, row[3], row[4], round(of / row[3], 2)))
+    spark.stop()
+
+
+def logged(sf_dir: str, g: str, build: Callable, cores: int) -> None:
+    """Task times and bytes by round for the four methods of the load experiment, from the session's own event log.
+    ``rmat_<scale>`` names a random graph."""
+    from pathlib import Path
+    from tempfile import TemporaryDirectory
+
+    from starweave.sources.rmat import rmat
+
+    with TemporaryDirectory() as log:
+        spark = session(cores, **{"spark.eventLog.enabled": "true", "spark.eventLog.dir": f"file:{log}", "spark.eventLog.compress": "false", "spark.eventLog.rolling.enabled": "false"})
+        made = rmat(spark, int(g.removeprefix("rmat_"))) if g.startswith("rmat_") else build(g)(spark, sf_dir)
+        edges = materialize(canonical_edges(made), "graph")
+        timed("warm-up", edges, "filtered_tau0", rho=cores)
+        for method in ("alternating", "alternating_split", "base", "filtered_tau0"):
+            timed(g, edges, method, **PUBLISHED.get(method, {}))
+        spark.stop()
+        spark = session(cores)
+        found = round_spread(spark, str(next(Path(log).iterdir()))).filter(F.col("graph") == g)
+        print(*found.columns, sep=", ")
+        for row in found.orderBy("graph", "method", "round", F.array_position(F.array(*[F.lit(x) for x in ("large", "small", "split", "local", "cleanup", "closing")]), F.col("op"))).collect():
+            show(tuple(row))
+        spark.stop()
+
+
 def workers(sf_dir: str, g: str, build: Callable, methods: Iterable[str], counts: Iterable[int]) -> None:
     """The same graph on 1, 2, ... cores, a session each, and the slope of log time over log cores."""
     points: dict[str, list[tuple[int, float]]] = {m: [] for m in methods}
@@ -171,13 +248,18 @@ def workers(sf_dir: str, g: str, build: Callable, methods: Iterable[str], counts
 
 
 def main(args: list[str]) -> None:
-    """``[sf_dir] [cores] [graphs]``, or ``[sf_dir] workers [graph] [methods] [cores,cores,...]``."""
+    """``[sf_dir] [cores] [graphs]``, ``[sf_dir] graphs [graphs]``, ``[sf_dir] log [graph]``, or
+    ``[sf_dir] workers [graph] [methods] [cores,cores,...]``."""
     from starweave.sources.graphs import GRAPHS
 
     args = [*args, *("/root/testdata/sf0.1", "8", "", "", "")[len(args) :]]
     build = lambda g: GRAPHS[g].build
     if args[1] == "workers":
         workers(args[0], args[2] or "g01", build, (args[3] or ",".join(COMPARED)).split(","), [int(c) for c in (args[4] or "1,2,4,8").split(",")])
+    elif args[1] == "graphs":
+        on_all(args[0], args[2].split(",") if args[2] else list(GRAPHS), build, 8)
+    elif args[1] == "log":
+        logged(args[0], args[2] or "g05", build, 8)
     else:
         tables(args[0], (args[2] or "g01,g03,g04,g05,g06").split(","), build, int(args[1]))
 

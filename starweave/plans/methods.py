@@ -13,7 +13,7 @@ from starweave.operators.components import finalize, labels_from_stars
 from starweave.operators.edges import both_ways
 from starweave.operators.local_cc import local_cc
 from starweave.operators.stars import large_star, small_star
-from starweave.plans.rounds import NotConverged, Result, RoundStore, start
+from starweave.plans.rounds import NotConverged, Result, RoundStore, described, start
 from starweave.plans.scratch import Succession, materialize, ship
 
 #: The most edges that are solved in one task, the bytes an edge takes there, and the edges a task of the closing
@@ -92,7 +92,8 @@ def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | No
             raise NotConverged(f"{name}: {store.edges} edges after {max_rounds} rounds")
         if filtering and store.edges <= tau:
             began, came = time.time(), store.edges
-            out = materialize(local_cc(out), "local")
+            with described(edges.sparkSession, f"{name}, {round_}, local"):
+                out = materialize(local_cc(out), "local")
             store.note(round_, "local", came, came, began)
             break
         out, one = store.put(round_, "large", lambda: large_star(out, xi, filtering, strategy))
@@ -156,8 +157,9 @@ def alternating_split(edges: DataFrame, rho: int = 100, threshold: int | None =
             step = large_star(out, strategy=strategy, hold=hubs.held(rho)) if op == "large" else small_star(out, strategy=strategy)
             began, came = time.time(), store.edges
             plain, got = store.put(round_, op, lambda: step)
-            out = kept.put(hubs.split_hubs(plain, rho, threshold))
-            after = _fingerprint(out)
+            with described(edges.sparkSession, f"alternating_split, {round_}, split"):
+                out = kept.put(hubs.split_hubs(plain, rho, threshold))
+                after = _fingerprint(out)
             store.edges = after[0]
             store.rows[-1] = (*store.rows[-1][:5], came, after[0], got["modified_edges"], 0, 0, int(1000 * (time.time() - began)))
         if after == before:

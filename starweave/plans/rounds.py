@@ -3,7 +3,8 @@
 from __future__ import annotations
 
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, Observation, SparkSession
@@ -16,6 +17,18 @@ STATS = ("method string, rho int, tau long, round int, op string, input_edges lo
          "case1_edges long, case2_edges long, elapsed_ms long")
 
 
+@contextmanager
+def described(spark: SparkSession, what: str) -> Iterator[None]:
+    """Jobs started inside carry ``what``, after the caller's own description: the UI and the event log show their step."""
+    sc = spark.sparkContext
+    before = sc.getLocalProperty("spark.job.description")
+    sc.setLocalProperty("spark.job.description", f"{before}, {what}" if before else what)
+    try:
+        yield
+    finally:
+        sc.setLocalProperty("spark.job.description", before)
+
+
 @dataclass
 class RoundStore:
     """Edge sets of a run: one folder per step, ``set_id`` as its partition column.
@@ -66,7 +79,8 @@ class RoundStore:
             step.edges.write.partitionBy("set_id").parquet(path)
             return step.counts()
 
-        got = self.once(path, work)
+        with described(self.spark, f"{self.method}, {round_}, {op}"):
+            got = self.once(path, work)
         self.rows.append((self.method, self.rho, self.tau, round_, op, came, got["output_edges"], got["modified_edges"], got["case1_edges"], got["case2_edges"], int(1000 * (time.time() - began))))
         for name, n in (("in", got["case1_edges"]), ("cc", got["case2_edges"])):
             if n:

@@ -26,7 +26,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 #: Partitions of the small local runs, and thresholds: of most queries, of whole graphs (a share of their edges, so that there are
 #: distributed rounds at any size), and of the smaller graphs behind the façade and the stream.
 RHO, TAU, TAU_SHARE, TAU_SMALL = 8, 1000, 10, 20
-ROUNDS = 3
+ROUNDS, REDUCERS = 3, 16
 SPREAD = ("g03", "g05", "g06")
 OPTIONS = {"alternating_split": {"rho": RHO}, "base": {"rho": RHO}, "filtered_tau0": {"rho": RHO}, "filtered": {"rho": RHO, "tau": TAU}}
 SHORT = {"filtered": "filtered_tau", "label_propagation": "label_prop"}
@@ -110,6 +110,8 @@ def round_queries() -> dict[str, tuple[Query, str]]:
     for g in ("g01", "g04", "g06"):
         for m in how:
             out[f"round_edges_{m}_{g}"] = (lambda s, d, g=g, m=m: counts(s, d, g, m), sql.round_edges(GRAPHS[g].sql, m, RHO, ROUNDS))
+    for m, (xi, filtering) in how.items():
+        out[f"load_by_round_{m}_g05"] = (lambda s, d, xi=xi, f=filtering: experiments.load_by_round(edges_of(s, d, "g05"), REDUCERS, ROUNDS, xi, f), sql.load_by_round(GRAPHS["g05"].sql, m, RHO, ROUNDS, REDUCERS))
     for g in ("g03", "g04"):
         out[f"case2_edges_{g}"] = (lambda s, d, g=g: finished(s, d, g), sql.case2_edges(GRAPHS[g].sql, RHO, ROUNDS))
     return out
@@ -138,9 +140,9 @@ def measure_queries() -> dict[str, tuple[Query, str]]:
     out: dict[str, tuple[Query, str]] = {}
     for name, pa in (("node", False), ("partition", True)):
         xi = by_md5(RHO) if pa else None
-        out[f"load_per_{name}_g05"] = (lambda s, d, xi=xi: experiments.reducer_load(edges_of(s, d, "g05"), 16, xi), _load_sql(g5, 16, pa))
-        out[f"load_spread_per_{name}_g05"] = (lambda s, d, xi=xi: experiments.five_numbers(experiments.reducer_load(edges_of(s, d, "g05"), 16, xi), "n_rows"),
-                                              f"SELECT quantile_cont(n_rows, 0.0)::DOUBLE AS min_rows, quantile_cont(n_rows, 0.25)::DOUBLE AS q1, quantile_cont(n_rows, 0.5)::DOUBLE AS median, quantile_cont(n_rows, 0.75)::DOUBLE AS q3, quantile_cont(n_rows, 1.0)::DOUBLE AS max_rows FROM ({_load_sql(g5, 16, pa)})")
+        out[f"load_per_{name}_g05"] = (lambda s, d, xi=xi: experiments.reducer_load(edges_of(s, d, "g05"), REDUCERS, xi), _load_sql(g5, REDUCERS, pa))
+        out[f"load_spread_per_{name}_g05"] = (lambda s, d, xi=xi: experiments.five_numbers(experiments.reducer_load(edges_of(s, d, "g05"), REDUCERS, xi), "n_rows"),
+                                              f"SELECT quantile_cont(n_rows, 0.0)::DOUBLE AS min_rows, quantile_cont(n_rows, 0.25)::DOUBLE AS q1, quantile_cont(n_rows, 0.5)::DOUBLE AS median, quantile_cont(n_rows, 0.75)::DOUBLE AS q3, quantile_cont(n_rows, 1.0)::DOUBLE AS max_rows FROM ({_load_sql(g5, REDUCERS, pa)})")
         out[f"scaling_slope_per_{name}_g05"] = (lambda s, d, xi=xi: experiments.slope(experiments.scaling_by_load(materialize(edges_of(s, d, "g05"), "g05"), WORKERS, xi), "workers", "busiest").select(F.round("slope", 6).alias("slope")), _slope_sql(g5, pa))
     out["degree_top_g05"] = (lambda s, d: degree_stats(edges_of(s, d, "g05")).orderBy(F.desc("degree"), "node").limit(10),
                              f"SELECT node, count(*) AS degree FROM (SELECT unnest([hi, lo]) AS node FROM ({sql.canonical(g5)})) GROUP BY node ORDER BY degree DESC, node LIMIT 10")
@@ -307,7 +309,6 @@ def unsql_queries() -> dict[str, Query]:
         "round_stats_g04": lambda s, d: solve(s, d, "g04", "filtered_tau0").stats_frame(),
         "rounds_and_times_g04": compared,
         "speedups_g04": lambda s, d: experiments.speedups(compared(s, d)),
-        "load_by_round_g05": lambda s, d: experiments.load_by_round(edges_of(s, d, "g05"), 16, 2, by_md5(RHO), True),
         "final_input_g04": lambda s, d: partition_balance(solve(s, d, "g04", "filtered_tau0").forest, by_md5(RHO)),
         "tau_sweep_g04": lambda s, d: s.createDataFrame([experiments.timed("g04", edges_of(s, d, "g04"), "filtered", f"tau={t}", rho=RHO, tau=t) for t in (10, 200, 20_000)], experiments.RUNS),
         "data_scaling_rmat": lambda s, d: s.createDataFrame([experiments.timed(f"rmat_{k}", canonical_edges(rmat(s, k)), "filtered", str(k), rho=RHO, tau=TAU) for k in (6, 8, 10)], experiments.RUNS),

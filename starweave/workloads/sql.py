@@ -88,3 +88,11 @@ def round_edges(raw: str, method: str, rho: int, n: int) -> str:
 def case2_edges(raw: str, rho: int, n: int) -> str:
     """The edges of finished stars, by the round that puts them aside."""
     return rounds(raw, "filtered_tau0", rho, n) + "\n" + " UNION ALL ".join(f"SELECT {k}::INT AS round, hi, lo FROM s{2 * k - 1} WHERE set_id = 'cc'" for k in range(1, n + 1))
+
+
+def load_by_round(raw: str, method: str, rho: int, n: int, reducers: int) -> str:
+    """Five numbers of the rows that the reducers of the large step get in each of the first n rounds."""
+    key = "u::VARCHAR" if method == "alternating" else f"u || ':' || {XI.format(v='v', rho=rho)}"
+    five = ", ".join(f"quantile_cont(n_rows, {q})::DOUBLE AS {name}" for name, q in (("min_rows", 0.0), ("q1", 0.25), ("median", 0.5), ("q3", 0.75), ("max_rows", 1.0)))
+    rows = [f"SELECT {five}, {k}::INT AS round FROM (SELECT ('0x' || substr(md5({key}), 1, 8))::BIGINT % {reducers} AS reducer, count(*) AS n_rows FROM near{2 * k - 1} GROUP BY 1)" for k in range(1, n + 1)]
+    return rounds(raw, method, rho, n) + "\n" + " UNION ALL ".join(rows)

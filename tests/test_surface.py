@@ -134,7 +134,23 @@ def test_event_log_reader(spark, tmp_path):
 def test_measures_without_sql(spark, sf_dir):
     runs = QUERIES["rounds_and_times_g04"](spark, sf_dir)
     assert {r.method for r in runs.collect()} == {"alternating", "alternating_split", "base", "filtered_tau0", "filtered"}
-    assert QUERIES["load_by_round_g05"](spark, sf_dir).count() == 2
+
+
+def test_steps_are_named_in_the_event_log(spark, tmp_path):
+    from starweave.plans.experiments import round_spread
+    from starweave.plans.rounds import described
+
+    sc = spark.sparkContext
+    with described(spark, "g05"), described(spark, "base, 1, large"):
+        assert sc.getLocalProperty("spark.job.description") == "g05, base, 1, large"
+    assert sc.getLocalProperty("spark.job.description") is None
+    stage = '{"Event":"SparkListenerStageSubmitted","Stage Info":{"Stage ID":%d},"Properties":{"spark.job.description":"%s"}}'
+    task = '{"Event":"SparkListenerTaskEnd","Stage ID":%d,"Task Metrics":{"Executor Run Time":%d,"Shuffle Write Metrics":{"Shuffle Bytes Written":%d},"Shuffle Read Metrics":{"Remote Bytes Read":%d,"Local Bytes Read":0},"Input Metrics":{"Bytes Read":7},"Output Metrics":{"Bytes Written":0}}}'
+    lines = [stage % (1, "g05, base, 1, large"), stage % (2, "g05, base, 1, large"), stage % (3, "other"), stage % (4, "g05, base, 2, closing")]
+    lines += [task % (1, 900, 50, 0), task % (2, 10, 0, 20), task % (2, 30, 0, 30), task % (3, 5, 5, 5), task % (4, 8, 0, 0)]
+    (tmp_path / "log").write_text("\n".join(lines))
+    got = {(r["round"], r["op"]): (r["tasks"], r["min_ms"], r["median"], r["max_ms"], r["shuffle_written"], r["shuffle_read"], r["bytes_read"]) for r in round_spread(spark, f"{tmp_path}/log").collect()}
+    assert got == {(1, "large"): (2, 10, 20, 30, 50, 50, 21), (2, "closing"): (None, None, None, None, 0, 0, 7)}
 
 
 def test_entry(spark):
