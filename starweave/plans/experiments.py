@@ -207,14 +207,15 @@ def on_all(sf_dir: str, graphs: Iterable[str], build: Callable, cores: int) -> N
 
 def logged(sf_dir: str, g: str, build: Callable, cores: int) -> None:
     """Task times and bytes by round for the four methods of the load experiment, from the session's own event log.
-    ``rmat_<scale>`` names a random graph."""
+    ``rmat_<scale>`` names a random graph. Small exchanges aren't coalesced here, so that each reducer is a task."""
     from pathlib import Path
     from tempfile import TemporaryDirectory
 
     from starweave.sources.rmat import rmat
 
     with TemporaryDirectory() as log:
-        spark = session(cores, **{"spark.eventLog.enabled": "true", "spark.eventLog.dir": f"file:{log}", "spark.eventLog.compress": "false", "spark.eventLog.rolling.enabled": "false"})
+        spark = session(cores, **{"spark.eventLog.enabled": "true", "spark.eventLog.dir": f"file:{log}", "spark.eventLog.compress": "false", "spark.eventLog.rolling.enabled": "false",
+                                    "spark.sql.adaptive.coalescePartitions.enabled": "false"})
         made = rmat(spark, int(g.removeprefix("rmat_"))) if g.startswith("rmat_") else build(g)(spark, sf_dir)
         edges = materialize(canonical_edges(made), "graph")
         timed("warm-up", edges, "filtered_tau0", rho=cores)
