@@ -223,7 +223,7 @@ def logged(sf_dir: str, g: str, build: Callable, cores: int) -> None:
             timed(g, edges, method, **PUBLISHED.get(method, {}))
         spark.stop()
         spark = session(cores)
-        found = round_spread(spark, str(next(Path(log).iterdir()))).filter(F.col("graph") == g)
+        found = round_spread(spark, str(next(p for p in Path(log).iterdir() if not p.name.startswith(".")))).filter(F.col("graph") == g)
         print(*found.columns, sep=", ")
         for row in found.orderBy("graph", "method", "round", F.array_position(F.array(*[F.lit(x) for x in ("large", "small", "split", "local", "cleanup", "closing")]), F.col("op"))).collect():
             show(tuple(row))
