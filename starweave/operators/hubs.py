@@ -8,6 +8,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from starweave.functions.partitioning import Partition, by_hash
+
 
 def encode(edges: DataFrame, rho: int) -> DataFrame:
     """Ids must lie within 2^63 / (rho + 1); Spark's ANSI arithmetic raises an error beyond."""
@@ -19,17 +21,17 @@ def base_of(node: Column, rho: int) -> Column:
     return node - F.pmod(node, F.lit(rho + 1))
 
 
-def split_hubs(edges: DataFrame, rho: int, threshold: int) -> DataFrame:
+def split_hubs(edges: DataFrame, rho: int, threshold: int, deal: Partition | None = None) -> DataFrame:
     """Spread the links to every node that has more than ``threshold`` of them over its copies.
 
-    Counts are by node over all its copies, and always spread anew over the node's own copies, so a copy is
+    ``deal`` names a copy, 0 to rho - 1, by the larger end (None: a hash). Counts are by node over all its copies, and always spread anew over the node's own copies, so a copy is
     never copied. The list of hubs joins by shuffle or, where Spark finds it small, by broadcast.
     """
     base, own = base_of(F.col("lo"), rho), base_of(F.col("hi"), rho)
     rows = edges.select("hi", "lo", base.alias("base")).withColumn("inner", own == F.col("base"))
     hubs = rows.filter("not inner").groupBy("base").agg(F.count("*").alias("n")).filter(F.col("n") > threshold).select("base", F.lit(True).alias("hub"))
     rows = rows.join(hubs, "base", "left")
-    copy = F.col("base") + F.pmod(F.xxhash64("hi"), F.lit(rho)) + 1
+    copy = F.col("base") + (deal or by_hash(rho))(F.col("hi")) + 1
     spread = F.coalesce(F.col("hub"), F.lit(False)) & ~F.col("inner")
     moved = rows.select("hi", F.when(spread, copy).otherwise(F.col("lo")).alias("lo"), "base", spread.alias("spread"))
     links = moved.filter("spread").select(F.col("lo").alias("hi"), F.col("base").alias("lo"))

@@ -13,8 +13,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from starweave.functions.partitioning import Partition
+from starweave.operators import hubs
 from starweave.operators.edges import both_ways, canonical_edges
-from starweave.operators.stars import large_star, small_star
+from starweave.operators.stars import Step, large_star, small_star
 from starweave.plans.methods import METHODS
 from starweave.plans.rounds import described
 from starweave.plans.scratch import Succession, materialize
@@ -41,13 +42,34 @@ def five_numbers(values: DataFrame, column: str) -> DataFrame:
     return values.agg(q.alias("q")).select(*[F.col("q")[i].alias(n) for i, n in enumerate(("min_rows", "q1", "median", "q3", "max_rows"))])
 
 
-def load_by_round(edges: DataFrame, reducers: int, rounds: int, xi: Partition | None = None, filtering: bool = False) -> DataFrame:
+#: Hub copies for the first rounds: how many a node has, the links beyond which it has them, and what deals links to them.
+Copies = tuple[int, int, Partition]
+
+
+def _begin(edges: DataFrame, copies: Copies | None) -> DataFrame:
+    """The first round's input."""
+    edges = edges.select("hi", "lo")
+    return (hubs.split_hubs(hubs.encode(edges, copies[0]), *copies) if copies else edges).withColumn("leaf", F.lit(False))
+
+
+def _next(step: DataFrame, copies: Copies | None) -> DataFrame:
+    """What a step's edges give the step after it."""
+    out = step.filter("set_id = 'out'").select("hi", "lo", "leaf")
+    return hubs.split_hubs(out, *copies).withColumn("leaf", F.lit(False)) if copies else out
+
+
+def _large(edges: DataFrame, xi: Partition | None, filtering: bool, copies: Copies | None) -> Step:
+    return large_star(edges, xi, filtering, hold=hubs.held(copies[0]) if copies else None)
+
+
+def load_by_round(edges: DataFrame, reducers: int, rounds: int, xi: Partition | None = None, filtering: bool = False, copies: Copies | None = None) -> DataFrame:
     """Five-number summaries of the reducers' rows in the large step of each of the first rounds."""
-    kept, out, tables = Succession("load"), edges.select("hi", "lo").withColumn("leaf", F.lit(False)), []
+    kept, tables = Succession("load"), []
+    out = kept.put(_begin(edges, copies))
     for k in range(1, rounds + 1):
         tables.append(materialize(five_numbers(reducer_load(out, reducers, xi), "n_rows").withColumn("round", F.lit(k)), "load"))
-        out = kept.put(large_star(out, xi, filtering).edges.filter("set_id = 'out'").select("hi", "lo", "leaf"))
-        out = kept.put(small_star(out, xi, filtering).edges.filter("set_id = 'out'").select("hi", "lo", "leaf"))
+        out = kept.put(_next(_large(out, xi, filtering, copies).edges, copies))
+        out = kept.put(_next(small_star(out, xi, filtering).edges, copies))
     whole = tables[0]
     for t in tables[1:]:
         whole = whole.unionByName(t)
@@ -57,20 +79,24 @@ def load_by_round(edges: DataFrame, reducers: int, rounds: int, xi: Partition |
 STEPS = "round int, op string, input_edges long, output_edges long, modified_edges long, case1_edges long, case2_edges long"
 
 
-def first_rounds(edges: DataFrame, rounds: int, xi: Partition | None = None, filtering: bool = False) -> tuple[list[tuple], list[DataFrame]]:
+def first_rounds(edges: DataFrame, rounds: int, xi: Partition | None = None, filtering: bool = False, copies: Copies | None = None) -> tuple[list[tuple], list[DataFrame]]:
     """Rows of STEPS for exactly the first rounds of a method, whether or not it would have ended before, and the edges
-    (round, hi, lo) that each large step has put aside. Without ``xi`` the method is the alternating one."""
-    out = materialize(edges.select("hi", "lo").withColumn("leaf", F.lit(False)), "rounds")
+    (round, hi, lo) that each large step has put aside. Without ``xi`` the method is the alternating one; with ``copies``,
+    that with hub copies, whose edges are counted after they are shared out."""
+    out = materialize(_begin(edges, copies), "rounds")
     came, rows, aside = out.count(), [], []
     for k in range(1, rounds + 1):
-        for op, step in (("large", large_star), ("small", small_star)):
-            made = step(out, xi, filtering)
+        for op in ("large", "small"):
+            made = _large(out, xi, filtering, copies) if op == "large" else small_star(out, xi, filtering)
             whole = materialize(made.edges, "rounds")
             got = made.counts()
-            rows.append((k, op, came, got["output_edges"], got["modified_edges"], got["case1_edges"], got["case2_edges"]))
             if op == "large":
                 aside.append(whole.filter("set_id = 'cc'").select(F.lit(k).alias("round"), "hi", "lo"))
-            out, came = whole.filter("set_id = 'out'").select("hi", "lo", "leaf"), got["output_edges"]
+            out = _next(whole, copies)
+            out = materialize(out, "rounds") if copies else out
+            left = out.count() if copies else got["output_edges"]
+            rows.append((k, op, came, left, got["modified_edges"], got["case1_edges"], got["case2_edges"]))
+            came = left
     return rows, aside
 
 

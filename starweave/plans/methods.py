@@ -141,13 +141,13 @@ def two_phase(edges: DataFrame, max_rounds: int = 400, strategy: str = "agg_join
     return Result(labels_from_stars(out), out, store.rows, round_)
 
 
-def alternating_split(edges: DataFrame, rho: int = 100, threshold: int | None = None, max_rounds: int = 200, strategy: str = "agg_join") -> Result:
+def alternating_split(edges: DataFrame, rho: int = 100, threshold: int | None = None, max_rounds: int = 200, strategy: str = "agg_join", deal: Partition | None = None) -> Result:
     """Alternating with hub copies: after every step, nodes with over ``threshold`` links share them out to
-    ``rho`` copies; one closing round removes the copies. Degrees cost a pass a step, and edges may grow."""
+    ``rho`` copies, by ``deal``; one closing round removes the copies. Degrees cost a pass a step, and edges may grow."""
     threshold = rho if threshold is None else threshold
     store = RoundStore(edges.sparkSession, "alternating_split", rho, 0)
     first, kept = start(edges, store), Succession("split")
-    out = kept.put(hubs.split_hubs(hubs.encode(first, rho), rho, threshold))
+    out = kept.put(hubs.split_hubs(hubs.encode(first, rho), rho, threshold, deal))
     before, round_ = _fingerprint(out), 0
     while store.edges:
         round_ += 1
@@ -158,7 +158,7 @@ def alternating_split(edges: DataFrame, rho: int = 100, threshold: int | None =
             began, came = time.time(), store.edges
             plain, got = store.put(round_, op, lambda: step)
             with described(edges.sparkSession, f"alternating_split, {round_}, split"):
-                out = kept.put(hubs.split_hubs(plain, rho, threshold))
+                out = kept.put(hubs.split_hubs(plain, rho, threshold, deal))
                 after = _fingerprint(out)
             store.edges = after[0]
             store.rows[-1] = (*store.rows[-1][:5], came, after[0], got["modified_edges"], 0, 0, int(1000 * (time.time() - began)))

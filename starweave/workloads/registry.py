@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from starweave.functions import analytics
 from starweave.functions.ids import build_dictionary
 from starweave.functions.partitioning import by_md5, partition_balance
+from starweave.operators import hubs
 from starweave.operators.edges import canonical_edges, degree_stats
 from starweave.operators.stars import Step, large_star, small_star
 from starweave.plans import experiments
@@ -98,7 +99,8 @@ def step_queries() -> dict[str, tuple[Query, str]]:
 def round_queries() -> dict[str, tuple[Query, str]]:
     """Input, replaced and put-aside edges of the first rounds, by method and graph."""
     out: dict[str, tuple[Query, str]] = {}
-    how = {"alternating": (None, False), "base": (by_md5(RHO), False), "filtered_tau0": (by_md5(RHO), True)}
+    copies = (RHO, RHO, by_md5(RHO))
+    how = {"alternating": (None, False), "alternating_split": (None, False, copies), "base": (by_md5(RHO), False), "filtered_tau0": (by_md5(RHO), True)}
 
     def counts(s: SparkSession, d: str, g: str, m: str) -> DataFrame:
         return s.createDataFrame(experiments.first_rounds(edges_of(s, d, g), ROUNDS, *how[m])[0], experiments.STEPS)
@@ -110,8 +112,12 @@ def round_queries() -> dict[str, tuple[Query, str]]:
     for g in ("g01", "g04", "g06"):
         for m in how:
             out[f"round_edges_{m}_{g}"] = (lambda s, d, g=g, m=m: counts(s, d, g, m), sql.round_edges(GRAPHS[g].sql, m, RHO, ROUNDS))
-    for m, (xi, filtering) in how.items():
-        out[f"load_by_round_{m}_g05"] = (lambda s, d, xi=xi, f=filtering: experiments.load_by_round(edges_of(s, d, "g05"), REDUCERS, ROUNDS, xi, f), sql.load_by_round(GRAPHS["g05"].sql, m, RHO, ROUNDS, REDUCERS))
+    for m in how:
+        out[f"load_by_round_{m}_g05"] = (lambda s, d, m=m: experiments.load_by_round(edges_of(s, d, "g05"), REDUCERS, ROUNDS, *how[m]), sql.load_by_round(GRAPHS["g05"].sql, m, RHO, ROUNDS, REDUCERS))
+    split = lambda s, d: hubs.split_hubs(hubs.encode(edges_of(s, d, "g05"), RHO), *copies)
+    split_sql = sql.split(sql.encoded(GRAPHS["g05"].sql, RHO), RHO, RHO)
+    out["hub_split_g05"] = (split, split_sql)
+    out["hub_merge_g05"] = (lambda s, d: hubs.merge_copies(split(s, d), RHO), sql.merged(split_sql, RHO))
     for g in ("g03", "g04"):
         out[f"case2_edges_{g}"] = (lambda s, d, g=g: finished(s, d, g), sql.case2_edges(GRAPHS[g].sql, RHO, ROUNDS))
     return out

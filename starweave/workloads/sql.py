@@ -53,16 +53,37 @@ r AS (SELECT *, CASE WHEN loc <> v THEN loc ELSE gmin END AS target FROM m WHERE
 SELECT hi, lo, bool_or(leaf) AS leaf, max(set_id) AS set_id FROM s GROUP BY hi, lo"""
 
 
+def split(raw: str, rho: int, threshold: int) -> str:
+    """Edges with their links to hubs dealt to copies by MD5."""
+    k, to = rho + 1, XI.format(v="hi", rho=rho)
+    marked = f"SELECT hi, lo, lo - lo % {k} AS base, hi - hi % {k} = lo - lo % {k} AS own, lo - lo % {k} + {to} + 1 AS copy FROM ({raw})"
+    dealt = f"SELECT *, NOT own AND count(*) FILTER (NOT own) OVER (PARTITION BY base) > {threshold} AS spread FROM ({marked})"
+    return f"WITH x AS ({dealt}) SELECT hi, CASE WHEN spread THEN copy ELSE lo END AS lo FROM x UNION SELECT copy, base FROM x WHERE spread"
+
+
+def merged(raw: str, rho: int) -> str:
+    """Copies back to their nodes."""
+    k = rho + 1
+    return f"SELECT DISTINCT greatest(hi // {k}, lo // {k}) AS hi, least(hi // {k}, lo // {k}) AS lo FROM ({raw}) WHERE hi // {k} <> lo // {k}"
+
+
+def encoded(raw: str, rho: int) -> str:
+    return f"SELECT hi * {rho + 1} AS hi, lo * {rho + 1} AS lo FROM ({canonical(raw)})"
+
+
 def rounds(raw: str, method: str, rho: int, n: int) -> str:
     """The first n rounds, each step a relation of its own: ``s<i>`` are its edges with tags and sets, ``r<i>`` its rows before
     repeats go. Ends in a comma-less WITH clause."""
-    pa, filtered = method != "alternating", method == "filtered_tau0"
+    copies, filtered = method == "alternating_split", method == "filtered_tau0"
+    pa = method != "alternating" and not copies
     xi = lambda x: XI.format(v=x, rho=rho) if pa else "0"
-    parts = [f"s0 AS MATERIALIZED (SELECT hi, lo, false AS leaf, 'out' AS set_id FROM ({canonical(raw)}))"]
+    first = split(encoded(raw, rho), rho, rho) if copies else canonical(raw)
+    parts = [f"s0 AS MATERIALIZED (SELECT hi, lo, false AS leaf, 'out' AS set_id FROM ({first}))"]
     for i in range(1, 2 * n + 1):
         large = i % 2 == 1
         side = "v > u" if large else "v <= u AND v <> gmin"
         done = "(u = gmin AND all_leaf)" if filtered else "false"
+        stays = f"(u % {rho + 1} <> 0 AND gmin = u - u % {rho + 1})" if copies else done
         last = "(v = u AND NOT has_larger)" if filtered else "false"
         own = f"{xi('target')} = pu"
         parts.append(f"near{i} AS (SELECT hi AS u, lo AS v, leaf FROM s{i - 1} WHERE set_id = 'out' UNION ALL SELECT lo, hi, leaf FROM s{i - 1} WHERE set_id = 'out')")
@@ -70,10 +91,13 @@ def rounds(raw: str, method: str, rho: int, n: int) -> str:
         parts.append(f"m{i} AS (SELECT *, min(v) OVER (PARTITION BY u, pv) AS loc, min(v) OVER (PARTITION BY u) AS gmin, bool_and(leaf) OVER (PARTITION BY u) AS all_leaf, max(v) OVER (PARTITION BY u) > u AS has_larger FROM part{i})")
         parts.append(f"t{i} AS (SELECT *, CASE WHEN loc <> v THEN loc ELSE gmin END AS target FROM m{i} WHERE {side})")
         if large:
-            parts.append(f"r{i} AS MATERIALIZED (SELECT v AS hi, CASE WHEN {done} THEN u ELSE target END AS lo, false AS leaf, CASE WHEN {done} THEN 'cc' ELSE 'out' END AS set_id, CASE WHEN {done} THEN u ELSE target END <> u AS moved FROM t{i})")
+            parts.append(f"r{i} AS MATERIALIZED (SELECT v AS hi, CASE WHEN {stays} THEN u ELSE target END AS lo, false AS leaf, CASE WHEN {done} THEN 'cc' ELSE 'out' END AS set_id, CASE WHEN {stays} THEN u ELSE target END <> u AS moved FROM t{i})")
         else:
             parts.append(f"r{i} AS MATERIALIZED (SELECT v AS hi, target AS lo, {last} AND NOT ({own}) AS leaf, CASE WHEN {last} AND {own} THEN 'in' ELSE 'out' END AS set_id, v < u AS moved FROM t{i})")
-        parts.append(f"s{i} AS MATERIALIZED (SELECT hi, lo, bool_or(leaf) AS leaf, max(set_id) AS set_id FROM r{i} GROUP BY hi, lo)")
+        one = f"SELECT hi, lo, bool_or(leaf) AS leaf, max(set_id) AS set_id FROM r{i} GROUP BY hi, lo"
+        if copies:
+            one = f"SELECT hi, lo, false AS leaf, 'out' AS set_id FROM ({split(f'SELECT DISTINCT hi, lo FROM r{i}', rho, rho)})"
+        parts.append(f"s{i} AS MATERIALIZED ({one})")
     return "WITH " + ",\n".join(parts)
 
 
@@ -92,7 +116,7 @@ def case2_edges(raw: str, rho: int, n: int) -> str:
 
 def load_by_round(raw: str, method: str, rho: int, n: int, reducers: int) -> str:
     """Five numbers of the rows that the reducers of the large step get in each of the first n rounds."""
-    key = "u::VARCHAR" if method == "alternating" else f"u || ':' || {XI.format(v='v', rho=rho)}"
+    key = "u::VARCHAR" if method.startswith("alternating") else f"u || ':' || {XI.format(v='v', rho=rho)}"
     five = ", ".join(f"quantile_cont(n_rows, {q})::DOUBLE AS {name}" for name, q in (("min_rows", 0.0), ("q1", 0.25), ("median", 0.5), ("q3", 0.75), ("max_rows", 1.0)))
     rows = [f"SELECT {five}, {k}::INT AS round FROM (SELECT ('0x' || substr(md5({key}), 1, 8))::BIGINT % {reducers} AS reducer, count(*) AS n_rows FROM near{2 * k - 1} GROUP BY 1)" for k in range(1, n + 1)]
     return rounds(raw, method, rho, n) + "\n" + " UNION ALL ".join(rows)
