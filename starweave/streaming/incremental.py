@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections import Counter
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.listener import StreamingQueryListener
 
 from starweave.operators.edges import as_edges, canonical_edges
 from starweave.plans.methods import filtered
@@ -84,9 +87,36 @@ def event_stream(spark: SparkSession, path: str, schema, late: str = "2 hours")
     return spark.readStream.schema(schema).parquet(path).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
 
 
+def on_time(events: DataFrame) -> DataFrame:
+    """Events of a stream with a watermark, without those that come behind it and without repeats of an event within
+    it. A watermark alone drops nothing: only a step with state does, and reports how many, to ``LateRows``."""
+    return events.dropDuplicatesWithinWatermark(["event_id"])
+
+
+class LateRows(StreamingQueryListener):
+    """Counts the rows that each query's steps with state have dropped behind the watermark: ``dropped[query id]``. Give it to
+    ``spark.streams.addListener``; reports arrive shortly after their batch."""
+
+    def __init__(self) -> None:
+        self.dropped: Counter[str] = Counter()
+        self.ended: set[str] = set()
+
+    def onQueryStarted(self, event) -> None:
+        pass
+
+    def onQueryProgress(self, event) -> None:
+        self.dropped[str(event.progress.id)] += sum(o.numRowsDroppedByWatermark for o in event.progress.stateOperators)
+
+    def onQueryIdle(self, event) -> None:
+        pass
+
+    def onQueryTerminated(self, event) -> None:
+        self.ended.add(str(event.id))
+
+
 def windowed_edges(events: DataFrame, size: str, slide: str | None = None) -> DataFrame:
     """Events linked to a node for their user and window: edges (window_start, src, dst). The window is folded into
-    the node's id, which is negative, so nothing is grouped and late rows are dropped by the watermark alone."""
+    the node's id, which is negative, so nothing is grouped; late events go before, by ``on_time``."""
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
     start = w.getField("start")
     return events.select(start.alias("window_start"), F.col("event_id").alias("src"), (-1 - F.shiftrightunsigned(F.xxhash64("user_id", start), 1)).alias("dst"))

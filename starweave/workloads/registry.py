@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from starweave.functions import analytics
+from starweave.functions import analytics, checks
 from starweave.functions.ids import build_dictionary
 from starweave.functions.partitioning import by_md5, partition_balance
 from starweave.operators import hubs
@@ -293,6 +293,74 @@ def _udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.sql("SELECT node, component FROM local_components(TABLE(_g05_by_region) PARTITION BY p)")
 
 
+#: The worked example: a star of node 7 whose nodes lie in two partitions, and a graph of two components beside it.
+WORKED = ((7, 1), (7, 2), (7, 4), (8, 7), (9, 7), (10, 7), (21, 20), (22, 21))
+HALVES = {1: 0, 2: 1, 4: 1, 7: 0, 8: 1, 9: 0, 10: 1, 20: 0, 21: 1, 22: 0}
+
+
+def _worked(spark: SparkSession) -> DataFrame:
+    return canonical_edges(spark.createDataFrame(list(WORKED), "src long, dst long"))
+
+
+def _broken(spark: SparkSession, sf_dir: str, g: str) -> DataFrame:
+    """(claim, broken): for each invariant, the number of rows of whole runs over a graph that break it."""
+    edges, xi = materialize(edges_of(spark, sf_dir, g), g), by_md5(RHO)
+    base, kept = (METHODS[m](edges, rho=RHO, xi=xi) for m in ("base", "filtered_tau0"))
+    forest, answer = materialize(kept.forest, "forest"), materialize(kept.labels, "labels")
+    named = answer.filter("node <> component").select(F.col("node").alias("hi"), F.col("component").alias("lo"))
+    rows = [("canonical", checks.check_canonical(edges).count()), ("connectivity of the forest", checks.check_connectivity(edges, forest).count()), ("one parent each", checks.check_forest(forest).count()),
+            ("local stars of base", checks.check_local_stars(base.forest, answer, xi).count()), ("crossing edges name the least", checks.check_crossing(forest, answer, xi).count()),
+            ("inputs of base above the floor", len(checks.check_floor(base, answer))), ("steps never add edges", len(checks.check_monotone(base)) + len(checks.check_monotone(kept))),
+            ("edges of the closing step", int(not checks.check_final_size(kept, edges))), ("methods agree", checks.different(base.labels, answer).count()), ("connectivity of the labels", checks.check_connectivity(edges, named).count())]
+    return spark.createDataFrame(rows, "claim string, broken long")
+
+
+CLAIMS = ("canonical", "connectivity of the forest", "one parent each", "local stars of base", "crossing edges name the least", "inputs of base above the floor", "steps never add edges",
+          "edges of the closing step", "methods agree", "connectivity of the labels")
+
+
+def _facade(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from starweave.functions.sqlsurface import connected_components_sql
+
+    GRAPHS["g07"].build(spark, sf_dir).createOrReplaceTempView("_g07_edges")
+    connected_components_sql(spark, "_g07_edges", "_g07_components", rho=RHO, tau=TAU_SMALL)
+    return spark.sql("SELECT component, count(*) AS n_nodes FROM _g07_components GROUP BY component")
+
+
+def _played(spark: SparkSession, sf_dir: str, name: str, plan: Query, mode: str = "append") -> DataFrame:
+    """A stream over the events, played to its end into a table of files. The path is a pattern, as a stream's plain path
+    must be a folder and the table may be one file."""
+    from starweave.plans.scratch import new_dir
+    from starweave.streaming.incremental import event_stream
+
+    folder, events = new_dir(spark, name), load(spark, sf_dir, "events")
+    stream = event_stream(spark, f"{sf_dir}/event[s].parquet", events.schema)
+    out = plan(stream)
+    out.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/checkpoint").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(out.schema).parquet(f"{folder}/out")
+
+
+def surface_queries() -> dict[str, tuple[Query, str]]:
+    """What surrounds the methods: worked example, invariants, the SQL façade, streams over the events."""
+    from starweave.functions.partitioning import by_map
+    from starweave.streaming.incremental import chain_edges, on_time, sessions, windowed_edges
+
+    raw = "SELECT * FROM (VALUES " + ", ".join(f"({a}, {b})" for a, b in WORKED) + ") t(src, dst)"
+    gaps = ("SELECT user_id, ts, event_id, sum((prev IS NULL OR ts - prev >= INTERVAL 6 HOURS)::INT) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS sess FROM "
+            "(SELECT *, lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS prev FROM events)")
+    out: dict[str, tuple[Query, str]] = {
+        "worked_example_xi_map": (lambda s, d: METHODS["filtered_tau0"](_worked(s), rho=2, xi=by_map(HALVES)).labels, sql.components(raw)),
+        "invariants_g03": (lambda s, d: _broken(s, d, "g03"), " UNION ALL ".join(f"SELECT '{c}' AS claim, 0::BIGINT AS broken" for c in CLAIMS)),
+        "cc_sql_facade_g07": (_facade, f"SELECT component, count(*) AS n_nodes FROM ({sql.components(GRAPHS['g07'].sql)}) GROUP BY component"),
+        "stream_chain_edges": (lambda s, d: _played(s, d, "chain", chain_edges), f"SELECT src, dst, false AS late FROM ({GRAPHS['g06'].sql})"),
+        "stream_windowed_edges": (lambda s, d: _played(s, d, "windows", lambda e: windowed_edges(on_time(e), "1 day")).groupBy("window_start", "dst").agg(F.count("*").alias("n_events")).select(F.unix_timestamp("window_start").alias("starts"), "n_events"),
+                                  "SELECT floor(epoch(ts)::BIGINT / 86400)::BIGINT * 86400 AS starts, count(*) AS n_events FROM events GROUP BY 1, user_id"),
+        "stream_sessions": (lambda s, d: _played(s, d, "sessions", lambda e: sessions(e, "6 hours")).select("user_id", F.unix_micros("session_start").alias("starts"), "n_events"),
+                            f"SELECT user_id, epoch_us(min(ts)) AS starts, count(*) AS n_events FROM ({gaps}) GROUP BY user_id, sess HAVING max(ts) + INTERVAL 6 HOURS <= (SELECT max(ts) FROM events) - INTERVAL 2 HOURS"),
+    }
+    return out
+
+
 def unsql_queries() -> dict[str, Query]:
     """Queries without an SQL form: statistics of runs, timings, a stream played to its end."""
     def stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -323,7 +391,7 @@ def unsql_queries() -> dict[str, Query]:
 
 
 def _all() -> dict[str, tuple[Query, str]]:
-    return component_queries() | step_queries() | round_queries() | measure_queries() | result_queries() | graph_queries() | around_queries()
+    return component_queries() | step_queries() | round_queries() | measure_queries() | result_queries() | graph_queries() | around_queries() | surface_queries()
 
 
 def queries() -> dict[str, Query]:

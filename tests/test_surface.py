@@ -13,9 +13,9 @@ from starweave.sources.tables import read_edges, read_lines, save_bucketed, writ
 from starweave.workloads import registry, sql
 
 QUERIES, ORACLES = registry.queries(), registry.oracle_sql()
-CHOSEN = [k for k in ORACLES if k.startswith(("q_", "edges_", "step_", "modified_", "load_", "scaling_", "round_edges_", "case2_")) or k in (
+CHOSEN = [k for k in ORACLES if k.startswith(("q_", "edges_", "step_", "modified_", "load_", "scaling_", "round_edges_", "case2_", "hub_", "stream_", "invariants_", "worked_", "cc_sql_")) or k in (
     "cc_filtered_g04_copurchase", "cc_filtered_g12_page_host", "cc_alternating_split_g05", "cc_two_phase_g03", "cc_label_prop_g05", "component_sizes", "same_component_pairs", "contracted_edges", "sessions_via_cc",
-    "isolated_vertices", "string_ids_g12", "dup_clusters_via_cc", "rmat_edges_10", "encode_ids_g12", "xi_balance_g01", "degree_top_g05", "stream_incremental_final", "forest_size_g04", "component_subgraph")]
+    "isolated_vertices", "string_ids_g12", "dup_clusters_via_cc", "rmat_edges_10", "encode_ids_g12", "xi_balance_g01", "degree_top_g05", "forest_size_g04", "component_subgraph")]
 
 
 @pytest.mark.parametrize("name", CHOSEN)
@@ -87,6 +87,37 @@ def test_late_events_are_marked_not_mislinked(spark, tmp_path):
     assert [tuple(r) for r in spark.table("late_chain").filter("late").collect()] == [(4, None, True)]
 
 
+def test_late_rows_are_dropped_and_counted(spark, tmp_path):
+    import time
+
+    from starweave.streaming.incremental import LateRows, on_time, windowed_edges
+
+    for i, rows in enumerate(([(1, 7, 36_000), (2, 7, 36_001)], [(3, 7, 36_100), (2, 7, 36_001)], [(4, 7, 60), (5, 8, 120), (6, 8, 36_200)])):
+        df = spark.createDataFrame(rows, "event_id long, user_id long, at long").selectExpr("event_id", "user_id", "timestamp_seconds(at) as ts")
+        df.coalesce(1).write.parquet(f"{tmp_path}/in/{i}")
+    stream = spark.readStream.schema("event_id long, user_id long, ts timestamp").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in").withWatermark("ts", "2 hours")
+    late = LateRows()
+    spark.streams.addListener(late)
+    try:
+        q = windowed_edges(on_time(stream), "1 day").writeStream.format("memory").queryName("on_time").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start()
+        q.awaitTermination()
+        until = time.time() + 30
+        while str(q.id) not in late.ended and time.time() < until:
+            time.sleep(0.1)
+    finally:
+        spark.streams.removeListener(late)
+    assert sorted(r["src"] for r in spark.table("on_time").collect()) == [1, 2, 3, 6] and late.dropped[str(q.id)] == 2
+
+
+def test_invariants_name_what_breaks_them(spark, sf_dir):
+    from starweave.functions import checks
+
+    broken = spark.createDataFrame([(3, 1), (3, 2), (3, 1), (4, 4)], "hi long, lo long")
+    assert checks.check_canonical(broken).count() == 2 and checks.check_forest(broken).count() == 1
+    assert checks.check_connectivity(broken, broken.filter("lo <> 2")).count() > 0
+    assert ORACLES["invariants_g03"].count("AS claim") == len(registry.CLAIMS)
+
+
 def test_components_from_sql(spark):
     from starweave.functions.sqlsurface import connected_components_sql
 
