@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Quadrant probabilities of the published setting.
@@ -15,6 +15,13 @@ def thresholds(probabilities: tuple[float, float, float, float]) -> tuple[int, i
     return round(a * 65536), round((a + b) * 65536), round((a + b + c) * 65536)
 
 
+def _digit(level: int) -> Column:
+    """A level's 16 bits of its word: words hold the digits of three levels, the last of a block those of two."""
+    place = level % 8
+    later = (1 if place > 5 else 2) - place % 3
+    return F.shiftright(F.col(f"_w{level // 8}_{place // 3}"), 16 * later).bitwiseAND(F.lit(65535))
+
+
 def rmat(spark: SparkSession, scale: int, edge_factor: int = 15, probabilities: tuple[float, float, float, float] = QUADRANTS, seed: int = 42) -> DataFrame:
     """``edge_factor * 2**scale`` draws (src, dst) among ``2**scale`` ids; loops and repeats stay.
 
@@ -25,8 +32,9 @@ def rmat(spark: SparkSession, scale: int, edge_factor: int = 15, probabilities:
     rows = spark.range(edge_factor << scale)
     blocks = {b: F.md5(F.concat(F.lit(f"{seed}:"), F.col("id").cast("string"), F.lit(f":{b}"))) for b in range((scale + 7) // 8)}
     rows = rows.withColumns({f"_d{b}": x for b, x in blocks.items()})
-    digits = {f"_r{level}": F.conv(F.substring(f"_d{level // 8}", 4 * (level % 8) + 1, 4), 16, 10).cast("int") for level in range(scale)}
-    rows = rows.withColumns(digits)
+    words = {f"_w{level // 8}_{level % 8 // 3}" for level in range(scale)}
+    rows = rows.withColumns({w: F.conv(F.substring(f"_d{w[2:].split('_')[0]}", 12 * int(w[-1]) + 1, 12), 16, 10).cast("long") for w in sorted(words)})
+    rows = rows.withColumns({f"_r{level}": _digit(level) for level in range(scale)})
     src = dst = F.lit(0).cast("long")
     for level in range(scale):
         r, bit = F.col(f"_r{level}"), F.lit(1 << level).cast("long")
