@@ -112,6 +112,15 @@ def round_queries() -> dict[str, tuple[Query, str]]:
     for g in ("g01", "g04", "g06"):
         for m in how:
             out[f"round_edges_{m}_{g}"] = (lambda s, d, g=g, m=m: counts(s, d, g, m), sql.round_edges(GRAPHS[g].sql, m, RHO, ROUNDS))
+
+    def needed(s: SparkSession, d: str, g: str) -> DataFrame:
+        edges = materialize(edges_of(s, d, g), g)
+        options = {"alternating": {}, "base": {"rho": RHO, "xi": by_md5(RHO)}, "filtered_tau0": {"rho": RHO, "xi": by_md5(RHO)}}
+        return s.createDataFrame([(m, METHODS[m](edges, **o).rounds) for m, o in options.items()], "method string, rounds int")
+
+    for g in ("g02", "g03", "g05", "g08", "g09", "g12"):
+        each = [sql.rounds_needed(GRAPHS[g].sql, m, RHO, 2 * ROUNDS + 2) for m in ("alternating", "base", "filtered_tau0")]
+        out[f"rounds_needed_{g}"] = (lambda s, d, g=g: needed(s, d, g), " UNION ALL ".join(f"SELECT * FROM ({x})" for x in each))
     for m in how:
         out[f"load_by_round_{m}_g05"] = (lambda s, d, m=m: experiments.load_by_round(edges_of(s, d, "g05"), REDUCERS, ROUNDS, *how[m]), sql.load_by_round(GRAPHS["g05"].sql, m, RHO, ROUNDS, REDUCERS))
     split = lambda s, d: hubs.split_hubs(hubs.encode(edges_of(s, d, "g05"), RHO), *copies)
@@ -379,13 +388,16 @@ def unsql_queries() -> dict[str, Query]:
         rows = [experiments.timed("g04", edges, m, "", **OPTIONS.get(m, {})) for m in experiments.COMPARED]
         return spark.createDataFrame(rows, experiments.RUNS)
 
+    def scales(spark: SparkSession) -> list[tuple[int, DataFrame]]:
+        return [(k, materialize(canonical_edges(rmat(spark, k)), "rmat")) for k in (6, 10)]
+
     return {
         "round_stats_g04": lambda s, d: solve(s, d, "g04", "filtered_tau0").stats_frame(),
         "rounds_and_times_g04": compared,
         "speedups_g04": lambda s, d: experiments.speedups(compared(s, d)),
         "final_input_g04": lambda s, d: partition_balance(solve(s, d, "g04", "filtered_tau0").forest, by_md5(RHO)),
-        "tau_sweep_g04": lambda s, d: s.createDataFrame([experiments.timed("g04", edges_of(s, d, "g04"), "filtered", f"tau={t}", rho=RHO, tau=t) for t in (10, 200, 20_000)], experiments.RUNS),
-        "data_scaling_rmat": lambda s, d: s.createDataFrame([experiments.timed(f"rmat_{k}", canonical_edges(rmat(s, k)), "filtered", str(k), rho=RHO, tau=TAU) for k in (6, 8, 10)], experiments.RUNS),
+        "tau_sweep_g04": lambda s, d: s.createDataFrame([experiments.timed("g04", edges_of(s, d, "g04"), "filtered", f"tau={t}", rho=RHO, tau=t) for t in (0, 10, 200, 20_000)], experiments.RUNS),
+        "data_scaling_rmat": lambda s, d: s.createDataFrame([experiments.timed(f"rmat_{k}", e, m, str(k), **OPTIONS.get(m, {})) for k, e in scales(s) for m in experiments.COMPARED], experiments.RUNS),
         "stream_incremental_final": stream,
     }
 

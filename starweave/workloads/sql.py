@@ -109,6 +109,13 @@ def round_edges(raw: str, method: str, rho: int, n: int) -> str:
     return rounds(raw, method, rho, n) + "\n" + " UNION ALL ".join(rows)
 
 
+def rounds_needed(raw: str, method: str, rho: int, n: int) -> str:
+    """The round in which a method ends, of n at most, and for all but the alternating one the closing round after it: no edge
+    was replaced, or none is left after a step."""
+    ends = "GROUP BY round HAVING sum(modified_edges) = 0 OR min(output_edges) = 0"
+    return f"SELECT '{method}' AS method, (min(round) + {0 if method == 'alternating' else 1})::INT AS rounds FROM (SELECT round FROM ({round_edges(raw, method, rho, n)}) {ends})"
+
+
 def case2_edges(raw: str, rho: int, n: int) -> str:
     """The edges of finished stars, by the round that puts them aside."""
     return rounds(raw, "filtered_tau0", rho, n) + "\n" + " UNION ALL ".join(f"SELECT {k}::INT AS round, hi, lo FROM s{2 * k - 1} WHERE set_id = 'cc'" for k in range(1, n + 1))

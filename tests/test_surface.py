@@ -13,7 +13,7 @@ from starweave.sources.tables import read_edges, read_lines, save_bucketed, writ
 from starweave.workloads import registry, sql
 
 QUERIES, ORACLES = registry.queries(), registry.oracle_sql()
-CHOSEN = [k for k in ORACLES if k.startswith(("q_", "edges_", "step_", "modified_", "load_", "scaling_", "round_edges_", "case2_", "hub_", "stream_", "invariants_", "worked_", "cc_sql_")) or k in (
+CHOSEN = [k for k in ORACLES if k.startswith(("q_", "edges_", "step_", "modified_", "load_", "scaling_", "round_edges_", "rounds_needed_", "case2_", "hub_", "stream_", "invariants_", "worked_", "cc_sql_")) or k in (
     "cc_filtered_g04_copurchase", "cc_filtered_g12_page_host", "cc_alternating_split_g05", "cc_two_phase_g03", "cc_label_prop_g05", "component_sizes", "same_component_pairs", "contracted_edges", "sessions_via_cc",
     "isolated_vertices", "string_ids_g12", "dup_clusters_via_cc", "rmat_edges_10", "encode_ids_g12", "xi_balance_g01", "degree_top_g05", "forest_size_g04", "component_subgraph")]
 
