@@ -86,3 +86,56 @@ def test_search_of_dense_trees_is_bounded():
         assert len(q) <= 2 * bktree.FRONTIER
         found += len(q)
     assert found == 3 * int((np.bitwise_count(value[:, None] ^ value[None]) <= 4).sum())
+
+
+def shuffled(spark):
+    """Bytes of shuffles that the session has written."""
+    known = spark.sparkContext._jsc.sc().statusStore().executorList(True)
+    return sum(known.apply(i).totalShuffleWrite() for i in range(known.size()))
+
+
+def test_texts_of_the_same_words_move_a_bounded_number_of_times(spark):
+    """400 texts of the same 300 words in other orders, one cluster of 12 cells, and among them three families of near copies."""
+    rng = random.Random(5)
+    words = [f"{rng.randrange(10**5)}" for _ in range(300)]
+    texts = [" ".join(rng.sample(words, 300)) for _ in range(400)]
+    for i in range(3):
+        for at in range(20):
+            one = texts[i].split()
+            one[10 * at] = f"x{at}"
+            texts.append(" ".join(one))
+    docs = spark.createDataFrame([(i, t, "en", "web", 0) for i, t in enumerate(texts)], COLUMNS)
+    before = shuffled(spark)
+    got = sorted(r["doc_id"] for r in shingles.one_of_each(docs, shingles.Settings(dense=0, cell=10_000)).collect())
+    moved = shuffled(spark) - before
+    assert got == list(range(400))
+    assert moved < 8 * sum(map(len, texts))
+
+
+def test_one_fingerprint_among_many_others():
+    """A shard of 3000 scattered fingerprints, one of which 2500 items have: they are one group, not three million pairs."""
+    rng = np.random.default_rng(2)
+    value = np.concatenate((rng.integers(0, 2**63, 3000).astype(np.uint64), np.full(2500, 2**62, np.uint64)))
+    item = np.arange(len(value))
+    links = shingles.shard_candidates(np.zeros(len(value), np.int64), value, item, value, np.full(len(value), 100), shingles.Settings())
+    assert sum(map(np.size, links)) < 2 * len(value) and set(item[3000:]) <= set(np.unique(links))
+
+
+def test_large_groups_are_as_all_pairs():
+    """Links of groups against all pairs: every item asked, and those outside a part against all."""
+    rng = random.Random(9)
+    texts = [t for _, t, *_ in near_copies()[:84]]
+    rng.shuffle(texts)
+    s = shingles.Settings()
+    sets = shingles.shingle_sets(texts, s)
+    pairs = [(a, b) for a, b in combinations(range(84), 2) if 5 * len(np.intersect1d(sets[a], sets[b])) >= 4 * len(np.union1d(sets[a], sets[b]))]
+    ids = np.arange(84)
+    component = lambda links, part: shingles.union(part.copy(), *np.array(links, np.int64).reshape(-1, 2).T)
+    got = shingles.group_links(ids, sets, ids, np.ones(84, bool), s)
+    assert np.array_equal(component(list(zip(*got)), ids), component(pairs, ids))
+    asked = ids >= 30
+    part = component([p for p in pairs if p[1] < 30], ids)
+    got = shingles.group_links(ids, sets, part, asked, s)
+    assert np.array_equal(component(list(zip(*got)), part), component(pairs, ids))
+    prefixes = [set(shingles.prefix_of(x, (np.unique(np.concatenate(sets[:9])), np.arange(len(np.unique(np.concatenate(sets[:9]))))), s).tolist()) for x in sets]
+    assert pairs and all(prefixes[a] & prefixes[b] for a, b in pairs)
