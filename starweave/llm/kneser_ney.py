@@ -20,6 +20,7 @@ read. Without training texts all tokens are unknown and have probability 1 / (V
 
 from __future__ import annotations
 
+import mmap
 import os
 import uuid
 from dataclasses import dataclass, field
@@ -27,6 +28,7 @@ from urllib.parse import urlparse
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -35,6 +37,8 @@ from starweave.llm.text import fold_of, groups_of, id_and_text, texts_of
 from starweave.plans.scratch import drop, materialize, new_dir, ship
 
 _BITS48 = np.uint64((1 << 48) - 1)
+#: The token at the end of a text, and what stands before its first: the hashes of one line end and of two, which are no words.
+END, START = np.uint64(0x7706CEE4572B), np.uint64(0x39CD3C85958C)
 PACKED = "bucket int, kind string, data binary"
 SCORES = "doc_id long, n_tokens long, n_known long, base_score double, score double"
 
@@ -66,37 +70,105 @@ class Model:
     hot: np.ndarray = field(repr=False)
 
 
+def order_of(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The positions that sort 64-bit keys, equal ones as they come, and the sorted keys.
+
+    Values sort many times faster than positions, so leading bits are sorted with the position below them; the few
+    keys that differ further down only are put right afterwards.
+    """
+    n = len(keys)
+    keys = keys.astype(np.uint64, copy=False)
+    low, lead = np.uint64(max(n - 1, 0).bit_length()), np.uint64(64 - int(keys.max(initial=0)).bit_length())
+    if int(lead) == 64:
+        return np.arange(n), keys
+    value = (keys << lead) >> low << low
+    value |= np.arange(n, dtype=np.uint64)
+    value.sort()
+    by = (value & np.uint64((1 << int(low)) - 1)).astype(np.int64)
+    got = keys[by]
+    value >>= low
+    new = value[1:] != value[:-1]
+    wrong = np.flatnonzero(~new & (got[1:] != got[:-1]))
+    if len(wrong):
+        group = np.concatenate(([0], np.cumsum(new)))
+        held = np.zeros(group[-1] + 1, bool)
+        held[group[wrong]] = True
+        at = np.flatnonzero(held[group])
+        by[at] = by[at][np.argsort(got[at], kind="stable")]
+        got = keys[by]
+    return by, got
+
+
+def starts(ordered: np.ndarray) -> np.ndarray:
+    """Is each of the sorted keys the first of its kind?"""
+    return np.concatenate(([True], ordered[1:] != ordered[:-1])) if len(ordered) else np.zeros(0, bool)
+
+
+def numbered(keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct keys, ascending, a position of each (the first), and each key's number among them."""
+    by, ordered = order_of(keys)
+    new = starts(ordered)
+    number = np.empty(len(keys), np.int64)
+    number[by] = np.cumsum(new) - 1
+    return ordered[new], by[new], number
+
+
+def words_of(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hashes of the distinct words, the number of each word of all texts among them, and words per text."""
+    from xxhash import xxh64_intdigest
+
+    lower = pa.array([t.encode("utf-8", "surrogatepass").lower() for t in texts], pa.large_binary())  # of bytes: A-Z only
+    lines = pc.ascii_split_whitespace(pa.Array.from_buffers(pa.large_string(), len(lower), lower.buffers()))  # the six white-space bytes only
+    words = lines.flatten()
+    real = pc.binary_length(words).to_numpy() > 0  # white space at either end of a text leaves an empty word
+    counts = np.add.reduceat(real, lines.offsets.to_numpy()[:-1], dtype=np.int64)
+    words = words.filter(pa.array(real)).dictionary_encode()
+    kinds = words.dictionary
+    edge = np.append(0, np.cumsum(pc.binary_length(kinds).to_numpy())).tolist()
+    held = kinds.buffers()[2].to_pybytes() if len(kinds) else b""
+    hashes = np.fromiter((xxh64_intdigest(held[a:b]) for a, b in zip(edge, edge[1:])), np.uint64, len(kinds))
+    return hashes & _BITS48, words.indices.to_numpy(), counts
+
+
+def coded(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hashes of the distinct tokens, ascending, the number of each token of all texts among them, and tokens per text."""
+    if not texts:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+    hashes, words, counts = zip(*[words_of(texts[a:b]) for a, b in groups_of(texts, 2_000_000)])
+    base, counts = np.cumsum([0, *map(len, hashes)]), np.concatenate(counts) + 1
+    types, _, number = numbered(np.concatenate([*hashes, [END]]))
+    token = np.full(counts.sum(), number[-1])
+    inside = np.ones(len(token), bool)
+    inside[np.cumsum(counts) - 1] = False
+    token[inside] = number[np.concatenate([w + b for w, b in zip(words, base)])]
+    return types, token, counts
+
+
 def token_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Token hashes of all texts, each token's predecessor, and tokens per text."""
-    from xxhash import xxh64_intdigest
+    types, token, counts = coded(texts)
+    word = types[token]
+    return word, shifted(word, counts, START), counts
 
-    hashes, counts = [], np.zeros(len(texts), np.int64)
-    for i, text in enumerate(texts):
-        words = text.encode("utf-8", "surrogatepass").lower().split()  # of bytes: A-Z and the six white-space bytes only
-        words.append(b"\n")
-        counts[i] = len(words)
-        hashes.append(np.fromiter(map(xxh64_intdigest, words), np.uint64, len(words)))
-    word = (np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)) & _BITS48
-    before = np.empty_like(word)
-    before[1:] = word[:-1]
-    before[np.cumsum(counts) - counts] = np.uint64(xxh64_intdigest(b"\n\n")) & _BITS48
-    return word, before, counts
+
+def shifted(values: np.ndarray, counts: np.ndarray, start) -> np.ndarray:
+    """The value of the token before each, ``start`` at the first of a text."""
+    out = np.empty_like(values)
+    out[1:] = values[:-1]
+    out[np.cumsum(counts) - counts] = start
+    return out
 
 
 def pair_key(before: np.ndarray, word: np.ndarray) -> np.ndarray:
     return scramble(before * np.uint64(0x9E3779B97F4A7C15) ^ scramble(word))
 
 
-def history(word: np.ndarray, before: np.ndarray, counts: np.ndarray, n: int) -> list[np.ndarray]:
+def history(word: np.ndarray, counts: np.ndarray, n: int, start=START) -> list[np.ndarray]:
     """Each token, its predecessor, the one before that, to ``n`` columns; the start mark stands before a text."""
-    out = [word, before]
-    first = np.cumsum(counts) - counts
+    out = [word]
     while len(out) < n:
-        far = np.empty_like(word)
-        far[1:] = out[-1][:-1]
-        far[first] = before[first]
-        out.append(far)
-    return out[:n]
+        out.append(shifted(out[-1], counts, start))
+    return out
 
 
 def run_key(tokens: list[np.ndarray]) -> np.ndarray:
@@ -123,12 +195,14 @@ def all_hot(tokens: list[np.ndarray], hot: np.ndarray, n: int) -> np.ndarray:
 def home(tokens: list[np.ndarray], order: int, hot: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """The key that names the shard of each run (tokens from the last to the first), and whether its context is hot."""
     k, n = len(tokens), len(tokens[0])
+    inner = tokens[1:-1] if k > 2 and exchanged(k, order) else tokens[1:]
     context_hot = all_hot(tokens[1:], hot, n)
-    key = run_key(tokens)
-    if k > 1:
-        key = np.where(context_hot, key, run_key(tokens[1:]))
-    if k > 2 and exchanged(k, order):
-        key = np.where(all_hot(tokens[1:-1], hot, n), key, run_key(tokens[1:-1]))
+    key = run_key(inner or tokens)
+    if inner and len(hot):
+        some = np.flatnonzero(all_hot(inner, hot, n))
+        key[some] = run_key([t[some] for t in tokens[1:]])
+        some = np.flatnonzero(context_hot)
+        key[some] = run_key([t[some] for t in tokens])
     return key, context_hot
 
 
@@ -138,21 +212,51 @@ def own_shard(key: np.ndarray, shards: int) -> np.ndarray:
 
 def summed(keys: np.ndarray, *values: np.ndarray) -> tuple[np.ndarray, ...]:
     """Distinct keys, ascending, and the sums of each value over them."""
-    order = np.argsort(keys, kind="stable")
-    keys = keys[order]
-    at = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1]))) if len(keys) else np.zeros(0, np.int64)
-    return keys[at], *[np.add.reduceat(v[order], at) if len(at) else v[:0] for v in values]
+    by, keys = order_of(keys)
+    at = np.flatnonzero(starts(keys))
+    return keys[at], *[np.add.reduceat(v[by], at) if len(at) else v[:0] for v in values]
 
 
 def summed_runs(tokens: list[np.ndarray], n: np.ndarray) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
     """Keys, tokens and counts of the distinct runs, by key."""
-    key = run_key(tokens)
-    by = np.argsort(key, kind="stable")
-    key = key[by]
-    at = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else np.zeros(0, np.int64)
+    by, key = order_of(run_key(tokens))
+    at = np.flatnonzero(starts(key))
     return key[at], [t[by[at]] for t in tokens], np.add.reduceat(n[by], at) if len(at) else n[:0]
 
 
+def packing_order(index: list[np.ndarray]) -> list[np.ndarray]:
+    """Columns of runs as they are packed: the inner tokens, then the first, then the last."""
+    return [*index[-2:0:-1], index[-1], *index[: len(index) > 1]]
+
+
+def mixed(columns: list[np.ndarray], bits: int) -> np.ndarray:
+    """One whole number of several, the first column in its leading bits."""
+    out = columns[0].astype(np.uint64)
+    for c in columns[1:]:
+        out <<= np.uint64(bits)
+        out |= c.astype(np.uint64)
+    return out
+
+
+def counted_runs(index: list[np.ndarray], kinds: int) -> tuple[list[np.ndarray], np.ndarray]:
+    """The distinct runs of token numbers below ``kinds``, in packing order, and how often each is there."""
+    columns, bits = packing_order(index), max(1, (kinds - 1).bit_length())
+    if bits * len(columns) <= 64:
+        key = mixed(columns, bits)
+        key.sort()
+        at = np.flatnonzero(starts(key))
+        key, n = key[at], np.diff(np.append(at, len(key)))
+        one = np.uint64((1 << bits) - 1)
+        columns = [(key >> np.uint64(bits * i) & one).astype(np.int64) for i in reversed(range(len(columns)))]
+    else:
+        by = np.lexsort(columns[::-1])
+        columns = [c[by] for c in columns]
+        at = np.flatnonzero(np.any([starts(c) for c in columns], axis=0))
+        n = np.diff(np.append(at, len(by)))
+        columns = [c[at] for c in columns]
+    return [columns[-1], *columns[:-2][::-1], *columns[-2:-1]], n
+
+
 def pack(*columns: np.ndarray) -> bytes:
     """Whole numbers from 0 on, compressed: mostly ascending columns by their steps, and each column byte by byte."""
     heads, planes = [], []
@@ -186,10 +290,23 @@ def unpack(data: bytes) -> list[np.ndarray]:
 
 def pack_runs(tokens: list[np.ndarray], n: np.ndarray) -> bytes:
     """Runs with the dictionary of their tokens, in the order of their inner ones."""
-    types, index = np.unique(np.concatenate(tokens), return_inverse=True)
-    index = index.reshape(len(tokens), -1)
-    by = np.lexsort((*index[:1], *index[-1:], *index[1:-1]))
-    return pack(types, *index[[*range(1, len(tokens)), 0]][:, by], n[by])
+    types, _, index = numbered(np.concatenate(tokens))
+    index, bits = list(index.reshape(len(tokens), -1)), max(1, (len(types) - 1).bit_length())
+    columns = packing_order(index)
+    by = order_of(mixed(columns, bits))[0] if bits * len(columns) <= 64 else np.lexsort(columns[::-1])
+    return pack(types, *[c[by] for c in [*index[1:], index[0]]], n[by])
+
+
+def pack_numbered(types: np.ndarray, index: list[np.ndarray], n: np.ndarray) -> bytes:
+    """As ``pack_runs``, of runs of numbers of ``types`` that are in packing order."""
+    held = np.concatenate([*index[1:], index[0]])
+    if len(types) <= 8 * len(held):
+        used = np.zeros(len(types), bool)
+        used[held] = True
+        held = (np.cumsum(used) - 1)[held]
+    else:
+        used, held = np.unique(held, return_inverse=True)
+    return pack(types[used], *held.reshape(len(index), -1), n)
 
 
 def unpack_runs(parts: list[bytes], k: int) -> tuple[list[np.ndarray], np.ndarray]:
@@ -212,8 +329,8 @@ def unpack_sums(parts: list[bytes], columns: int) -> tuple[np.ndarray, ...]:
 
 def by_shard(shard: np.ndarray, shards: int):
     """Yield (shard, positions) of the shards that have any, positions ascending."""
-    order = np.argsort(shard, kind="stable")
-    edge = np.searchsorted(shard[order], np.arange(shards + 1))
+    order = np.argsort(shard.astype(np.uint16), kind="stable") if shards <= 1 << 16 else order_of(shard)[0]  # 16 bits: a radix sort
+    edge = np.concatenate(([0], np.cumsum(np.bincount(shard, minlength=shards))))
     for b in range(shards):
         if edge[b] < edge[b + 1]:
             yield b, order[edge[b] : edge[b + 1]]
@@ -242,7 +359,8 @@ class Table:
     """A file of ``write_table`` with ``columns`` counts, mapped into memory."""
 
     def __init__(self, path: str, columns: int):
-        self.raw, self.at = np.memmap(path, np.uint8, "r"), 0
+        with open(path, "rb") as f:
+            self.raw, self.at = np.frombuffer(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ), np.uint8), 0
         self.n, self.d, *large = self._take(2 + columns, "<u8").tolist()
         self.large = [(self._take(k, "<u8"), self._take(k, "<u8")) for k in large]
         self.offsets, self.rest = self._take((1 << self.d) + 1, "<u4"), self._take(self.n, "<u4")
@@ -255,14 +373,19 @@ class Table:
 
     def find(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Positions of the keys, and whether each is there: bisection within the directory's bucket."""
+        if not self.n:
+            return np.zeros(len(key), np.int64), np.zeros(len(key), bool)
         bucket = (key >> np.uint64(64 - self.d)).astype(np.int64) if self.d else np.zeros(len(key), np.int64)
-        low, end = self.offsets[bucket].astype(np.int64), self.offsets[bucket + 1].astype(np.int64)
-        high, rest = end, ((key << np.uint64(self.d)) >> np.uint64(32)).astype(np.uint32)
-        for _ in range(int((end - low).max(initial=0)).bit_length()):
-            mid = (low + high) >> 1
-            less = (low < high) & (self.rest[np.minimum(mid, max(self.n - 1, 0))] < rest) if self.n else np.zeros(len(key), bool)
-            low, high = np.where(less, mid + 1, low), np.where(less, high, mid)
-        return low, (low < end) & (self.rest[np.minimum(low, self.n - 1)] == rest) if self.n else np.zeros(len(key), bool)
+        at, end = self.offsets[bucket].astype(np.int64), self.offsets[bucket + 1].astype(np.int64)
+        rest = ((key << np.uint64(self.d)) >> np.uint64(32)).astype(np.uint32)
+        step = 1 << int((end - at).max(initial=0)).bit_length() >> 1
+        while step:  # all before ``at`` are less
+            past = at + (step - 1)
+            less = self.rest.take(past, mode="clip") < rest
+            less &= past < end
+            at += less * step
+            step >>= 1
+        return at, (at < end) & (self.rest.take(at, mode="clip") == rest)
 
     def count(self, column: int, at: np.ndarray) -> np.ndarray:
         out = self.small[column][at].astype(np.int64)
@@ -345,12 +468,13 @@ def train(texts: DataFrame, folder: str, s: Settings = Settings()) -> Model:
         for batch in batches:
             held = texts_of(batch.column(0))
             for a, b in groups_of(held, s.chunk_chars):
-                word, before, counts = token_hashes(held[a:b])
-                _, tokens, n = summed_runs(history(word, before, counts, order), np.ones(len(word), np.int64))
-                types, seen = np.unique(word, return_counts=True)
-                of_types = [(b, "seen", pack(types[at], seen[at])) for b, at in by_shard(own_shard(scramble(types), shards), shards)]
-                for row in [*dealt(tokens, n), *of_types]:
-                    yield _rows([row])
+                types, token, counts = coded(held[a:b])
+                kinds, seen = np.append(types, START), np.bincount(token, minlength=len(types))
+                index, n = counted_runs(history(token, counts, order, len(types)), len(kinds))
+                for bucket, at in by_shard(own_shard(home([kinds[c] for c in index], order, shared.value)[0], shards), shards):
+                    yield _rows([(bucket, f"run{order}", pack_numbered(kinds, [c[at] for c in index], n[at]))])
+                for bucket, at in by_shard(own_shard(scramble(types), shards), shards):
+                    yield _rows([(bucket, "seen", pack(types[at], seen[at]))])
 
     def finish(shard, kind, tokens, key, n, totals):
         """Write the counts of whole runs and what concerns their contexts; rows of the contexts that are hot."""
@@ -359,8 +483,12 @@ def train(texts: DataFrame, folder: str, s: Settings = Settings()) -> Model:
         totals[k - 1] += [len(n), n.sum(), 0, *_classes(n), (n >= 3).sum()]
         if k == 1:
             return []
-        context, hot_one, *values = summed(run_key(tokens[1:]), all_hot(tokens[1:], shared.value, len(n)).astype(np.int64), n, *[(n == j).astype(np.int64) for j in (1, 2)], (n >= 3).astype(np.int64))
-        own, lone = hot_one == 0, (hot_one == 0) & (values[0] == 1)
+        by, context = order_of(run_key(tokens[1:]))
+        at = np.flatnonzero(starts(context))
+        context, one, n = context[at], by[at], n[by]
+        own = ~all_hot([t[one] for t in tokens[1:]], shared.value, len(at))
+        values = [np.add.reduceat(v, at) if len(at) else v for v in (n, *[(n == j).astype(np.int64) for j in (1, 2)], (n >= 3).astype(np.int64))]
+        lone = own & (values[0] == 1)
         if kind == "run":
             write_table(f"{path}/lone{k}-{shard}", context[lone])
             write_table(f"{path}/context{k}-{shard}", context[own & ~lone], *[v[own & ~lone] for v in values])
@@ -425,8 +553,9 @@ def look_up(m: Model, kind: str, keys: np.ndarray, shard: np.ndarray, columns: i
     return there, out
 
 
-def run_counts(m: Model, tokens: list[np.ndarray]) -> np.ndarray:
-    key, name = run_key(tokens), len(tokens)
+def run_counts(m: Model, tokens: list[np.ndarray], key: np.ndarray) -> np.ndarray:
+    """Counts of runs with the given keys."""
+    name = len(tokens)
     where, hot = home(tokens, len(m.discounts), m.hot)
     shard, out = own_shard(where, m.shards), np.zeros(len(key), np.int64)
     apart = hot & (not exchanged(name, len(m.discounts)))
@@ -458,22 +587,25 @@ def discounted(count: np.ndarray, d: tuple[float, float, float]) -> np.ndarray:
 
 def score_texts(texts: list[str], m: Model, add: float) -> tuple[np.ndarray, ...]:
     """Per text: tokens, known tokens, base score, model score."""
-    word, before, counts = token_hashes(texts)
+    types, token, counts = coded(texts)
     doc = np.repeat(np.arange(len(texts)), counts)
-    tokens = history(word, before, counts, len(m.discounts))
-    words, at_word = np.unique(word, return_inverse=True)
-    _, (seen,) = look_up(m, "seen1", scramble(words), own_shard(scramble(words), m.shards))
-    p = (discounted(run_counts(m, [words]), m.discounts[0]) / max(m.total, 1) + m.rest / (m.types + 1))[at_word]
+    key = scramble(types)
+    _, (seen,) = look_up(m, "seen1", key, own_shard(key, m.shards))
+    p = (discounted(run_counts(m, [types], key), m.discounts[0]) / max(m.total, 1) + m.rest / (m.types + 1))[token]
+    tokens = history(types[token], counts, len(m.discounts))
+    key, runs, number = tokens[0], [types], token  # of the runs one shorter: keys, the distinct ones, which one ends at a token
     for k, d in enumerate(m.discounts[1:], 2):
-        _, first, at = np.unique(run_key(tokens[1:k]), return_index=True, return_inverse=True)
-        times, one, two, more = context_counts(m, [t[first] for t in tokens[1:k]])
+        times, one, two, more = context_counts(m, [np.append(t, START) for t in runs])
+        at = shifted(number, counts, len(runs[0]))
         rest = np.where(times > 0, (d[0] * one + d[1] * two + d[2] * more) / np.maximum(times, 1), 1.0)
-        _, first, at_run = np.unique(run_key(tokens[:k]), return_index=True, return_inverse=True)
-        n = run_counts(m, [t[first] for t in tokens[:k]])
-        p = discounted(n, d)[at_run] / np.maximum(times, 1)[at] + rest[at] * p
-    base = np.log10((seen + add) / (m.tokens + add * (m.types + 1)))[at_word]
+        key = pair_key(tokens[k - 1], key)
+        kinds, first, number = numbered(key)
+        runs = [t[first] for t in tokens[:k]]
+        n = run_counts(m, runs, kinds)
+        p = discounted(n, d)[number] / np.maximum(times, 1)[at] + rest[at] * p
+    base = np.log10((seen + add) / (m.tokens + add * (m.types + 1)))[token]
     size = len(texts)
-    return counts, np.bincount(doc, (seen > 0)[at_word], size).astype(np.int64), np.bincount(doc, base, size), np.bincount(doc, np.log10(p), size)
+    return counts, np.bincount(doc, (seen > 0)[token], size).astype(np.int64), np.bincount(doc, base, size), np.bincount(doc, np.log10(p), size)
 
 
 def score(docs: DataFrame, m: Model, s: Settings = Settings()) -> DataFrame:
