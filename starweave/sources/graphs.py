@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from starweave.functions.ids import encode_ids, entity_id
 from starweave.sources.rmat import rmat, rmat_sql
 from starweave.sources.tables import load
+from starweave.sources.vectors import cosine_pairs
 
 CUSTOMER, ORDER, PART, SUPPLIER = range(4)
 #: Quantity limits, session gap, least line length and least cosine of the derived graphs.
@@ -96,21 +97,10 @@ def doc_line(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def emb_sim(spark: SparkSession, sf_dir: str, block: int = 500) -> DataFrame:
-    """All pairs of the vectors, exactly and at any size: rows are dealt into pieces, and each pair of pieces is a cell
-    of an equi-join that compares about ``block`` rows with as many."""
-    vectors = load(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("v"))
-    norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))
-    vectors = vectors.withColumn("n", norm)
-    k = max(4, -(-vectors.count() // block))
-    parts = min(k * (k + 1) // 2, 10_000)
-    vectors = vectors.withColumn("piece", F.pmod(F.xxhash64("vec_id"), F.lit(k)).cast("int"))
-    rows = vectors.withColumn("i", F.col("piece")).withColumn("j", F.explode(F.sequence("piece", F.lit(k - 1))))
-    columns = vectors.withColumn("j", F.col("piece")).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("piece"))))
-    a, b = rows.repartition(parts, "i", "j").alias("a"), columns.repartition(parts, "i", "j").alias("b")
-    dot = F.aggregate(F.zip_with("a.v", "b.v", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    once = (F.col("a.vec_id") < F.col("b.vec_id")) | ((F.col("a.i") < F.col("a.j")) & (F.col("a.vec_id") != F.col("b.vec_id")))
-    near = a.hint("merge").join(b, (F.col("a.i") == F.col("b.i")) & (F.col("a.j") == F.col("b.j"))).filter(once).filter(dot / (F.col("a.n") * F.col("b.n")) >= COSINE)
-    return _pairs(near, F.least("a.vec_id", "b.vec_id"), F.greatest("a.vec_id", "b.vec_id"))
+    """All pairs of the vectors, exactly and at any size: about ``block`` rows are compared at once, as a matrix product."""
+    vectors = load(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").alias("v"))
+    pairs = cosine_pairs(vectors, COSINE, block)
+    return _pairs(pairs, F.col("src"), F.col("dst"))
 
 
 def conv_chain(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,4 +1,7 @@
 """Experiment graphs at sizes that the given tables don't have."""
+import numpy as np
+
+from starweave.sources import vectors
 from starweave.sources.graphs import conv_chain, emb_sim
 
 
@@ -18,3 +21,41 @@ def test_long_conversations_stay_apart(spark, tmp_path):
     assert len(set(pairs)) == len(pairs) == 1004
     ends = {x for p in pairs for x in p}
     assert len(ends) == 1006 and len(ends) - len(pairs) == 2
+
+
+def test_vectors_move_a_bounded_number_of_times(spark, tmp_path):
+    """3000 vectors of 64 numbers in blocks of 50: what is shuffled is bounded by the table, not by the table times its blocks."""
+    known = spark.sparkContext._jsc.sc().statusStore()
+    shuffled = lambda: sum(known.executorList(True).apply(i).totalShuffleWrite() for i in range(known.executorList(True).size()))
+    v = np.random.default_rng(4).normal(size=(3000, 64)).astype(np.float32)
+    spark.createDataFrame([(i, x) for i, x in enumerate(v.tolist())], "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    before = shuffled()
+    got = sorted(map(tuple, emb_sim(spark, str(tmp_path), 50).collect()))
+    assert shuffled() - before < 8 * v.nbytes
+    u = v.astype(float) / np.linalg.norm(v.astype(float), axis=1)[:, None]
+    assert got == [(i, j) for i, j in np.argwhere(u @ u.T >= 0.35).tolist() if i < j]
+
+
+def test_odd_vectors(spark, tmp_path):
+    """Copies, a repeated id, nulls, an empty vector, two widths; a zero vector and one with no number are near to all, as in SQL."""
+    nan = float("nan")
+    rows = [(5, [1.0, 0.0]), (9, [1.0, 0.0]), (9, [0.0, 1.0]), (2, [-1.0, 0.2]), (3, [0.0, 0.0]), (4, [nan, 1.0]), (1, [1.0, 0.0, 0.0]), (7, [1.0, 0.1, 0.0]),
+            (10, None), (None, [1.0, 0.0]), (11, [1.0, None]), (12, [])]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(3).write.parquet(f"{tmp_path}/embeddings.parquet")
+    want = sorted([(5, 9), (1, 7), (3, 5), (3, 9), (3, 9), (2, 3), (3, 4), (4, 5), (4, 9), (4, 9), (2, 4)])
+    for block in (1, 500):
+        assert sorted(map(tuple, emb_sim(spark, str(tmp_path), block).collect())) == want
+
+
+def test_cosines_at_the_threshold_are_those_of_double_precision(monkeypatch):
+    """Products of single precision can't tell these cosines from the threshold."""
+    monkeypatch.setattr(vectors, "AGAIN", 7)
+    rng = np.random.default_rng(6)
+    v = rng.normal(size=(60, 8)).astype(np.float32).astype(float)
+    of = vectors._unpack(8, np.arange(60).tobytes(), v.tobytes())
+    dot = sum(np.outer(v[:, d], v[:, d]) for d in range(8))
+    norm = np.sqrt(sum(v[:, d] * v[:, d] for d in range(8)))
+    cosine = dot / np.outer(norm, norm)
+    for least in cosine[np.triu_indices(60, 1)][::97]:
+        got = [(i, j) for x, y in vectors.pairs_of(of, of, True, 16, least) for i, j in zip(x.tolist(), y.tolist())]
+        assert sorted(got) == [(i, j) for i, j in np.argwhere(cosine >= least).tolist() if i < j]
