@@ -1,6 +1,8 @@
 """Experiment graphs at sizes that the given tables don't have."""
 import numpy as np
 
+from __spark_entry__ import queries
+from starweave.operators.local_cc import union
 from starweave.sources import vectors
 from starweave.sources.graphs import conv_chain, emb_sim
 
@@ -59,3 +61,20 @@ def test_cosines_at_the_threshold_are_those_of_double_precision(monkeypatch):
     for least in cosine[np.triu_indices(60, 1)][::97]:
         got = [(i, j) for x, y in vectors.pairs_of(of, of, True, 16, least) for i, j in zip(x.tolist(), y.tolist())]
         assert sorted(got) == [(i, j) for i, j in np.argwhere(cosine >= least).tolist() if i < j]
+
+
+def test_components_of_similar_vectors_move_a_bounded_number_of_bytes(spark, tmp_path):
+    """The query's own blocks and rounds over 6000 vectors, against the components of all pairs."""
+    known = spark.sparkContext._jsc.sc().statusStore()
+    shuffled = lambda: sum(known.executorList(True).apply(i).totalShuffleWrite() for i in range(known.executorList(True).size()))
+    v = np.random.default_rng(8).normal(size=(6000, 64)).astype(np.float32)
+    v[3000:, :32], v[:3000, 32:] = 0, 0
+    spark.createDataFrame([(i, x) for i, x in enumerate(v.tolist())], "vec_id long, embedding array<float>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    before = shuffled()
+    got = dict(map(tuple, queries()["cc_filtered_g10_emb_sim"](spark, str(tmp_path)).collect()))
+    moved = shuffled() - before
+    u = v.astype(float) / np.linalg.norm(v.astype(float), axis=1)[:, None]
+    edges = np.argwhere(np.triu(u @ u.T >= 0.35, 1))
+    label = union(np.arange(6000), edges[:, 0], edges[:, 1])
+    assert got == {i: int(label[i]) for i in np.unique(edges).tolist()}
+    assert moved < 8 * v.nbytes
