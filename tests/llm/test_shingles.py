@@ -139,3 +139,43 @@ def test_large_groups_are_as_all_pairs():
     assert np.array_equal(component(list(zip(*got)), part), component(pairs, ids))
     prefixes = [set(shingles.prefix_of(x, (np.unique(np.concatenate(sets[:9])), np.arange(len(np.unique(np.concatenate(sets[:9]))))), s).tolist()) for x in sets]
     assert pairs and all(prefixes[a] & prefixes[b] for a, b in pairs)
+
+
+def test_prefixes_of_alike_sets_meet_whatever_differs():
+    """Two sets of 400 that differ in nothing but their 32 least hashes: the cut of a large cluster must not lose the pair."""
+    s = shingles.Settings()
+    none = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+    x, y = np.arange(1000, 1400, dtype=np.uint64), np.concatenate((np.arange(32), np.arange(1032, 1400))).astype(np.uint64)
+    assert 5 * len(np.intersect1d(x, y)) >= 4 * len(np.union1d(x, y))
+    for heavy in (none, (np.array([0, 1032], np.uint64), np.array([1, 2]))):
+        assert len(np.intersect1d(shingles.prefix_of(x, heavy, s), shingles.prefix_of(y, heavy, s)))
+
+
+def test_shingles_are_counted_over_all_texts(spark):
+    """Also those that one text has, and all that two million would be a sample of."""
+    texts = [t for _, t, *_ in near_copies()]
+    s = shingles.Settings()
+    sets = shingles.shingle_sets([t or "" for t in texts], s)
+    first, many = shingles.heavy_tokens(spark.createDataFrame(list(enumerate(texts)), "item long, text string").repartition(5), 2_000_000, s)
+    assert many.sum() == sum(map(len, sets))
+    every = np.concatenate(sets)
+    assert np.array_equal(many, np.bincount(np.searchsorted(first, every, "right") - 1, minlength=len(first)))
+
+
+def test_tokens_link_what_is_alike_and_little_else():
+    """Families of near copies with many shared tokens, one common token, against all pairs."""
+    rng = random.Random(4)
+    s = shingles.Settings(crowd=100)
+    sets = []
+    for _ in range(60):
+        words = [rng.getrandbits(64) for _ in range(rng.choice((4, 5, 30, 400)))]
+        sets += [np.unique(np.array([w if rng.random() > 0.02 else rng.getrandbits(64) for w in words], np.uint64)) for _ in range(12)]
+    prints = np.stack([shingles.majority(sets, i) for i in (101, 102, 103, 104)], axis=1)
+    none = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+    kept = [shingles.prefix_of(x, none, s) for x in sets]
+    times = [len(x) for x in kept]
+    of = np.repeat(np.arange(len(sets)), times)
+    got = shingles.token_links(np.concatenate(kept), of, np.array([len(x) for x in sets])[of], prints[of], s)
+    label = shingles.union(np.arange(len(sets)), *got)
+    assert all(label[a] == label[b] for a, b in combinations(range(len(sets)), 2) if 5 * len(np.intersect1d(sets[a], sets[b])) >= 4 * len(np.union1d(sets[a], sets[b])))
+    assert all(a // 12 == b // 12 for a, b in got.T.tolist())
