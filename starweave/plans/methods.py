@@ -67,21 +67,26 @@ def _shown(xi: Partition) -> str:
 
 
 def partition_aware(edges: DataFrame, xi: Partition | None = None, rho: int | None = None, filtering: bool = True, tau: int | None = None, stop: str = "no_change",
-                    max_rounds: int = 200, strategy: str = "agg_join", finish: str = "union_find", larger: str = "flag", seed: int = 0, state: str | None = None) -> Result:
+                    max_rounds: int = 200, strategy: str = "agg_join", finish: str = "union_find", larger: str = "flag", seed: int = 0, state: str | None = None, share: int | None = None) -> Result:
     """Star steps that link nodes to the least node of their own partition, then one independent pass per partition.
 
     ``filtering`` takes settled edges out of later rounds; with it, once at most ``tau`` edges are left they are
     solved in one task (0: never; None: as many as its memory holds). ``stop``: ``no_change`` ends when neither step modifies an edge, ``drained``
-    (with filtering) when no edge is left. ``state``: a folder from which a stopped run goes on.
+    (with filtering) when no edge is left. ``state``: a folder from which a stopped run goes on. ``share``: ``tau`` is
+    the input's edges, as counted when they are written, over this.
     """
     if stop not in ("no_change", "drained") or (stop == "drained" and not filtering):
         raise ValueError("stop is 'no_change', or 'drained' with filtering")
     ship(edges.sparkSession)
-    tau = auto_tau(edges) if tau is None else tau
-    name = f"filtered_tau{'' if tau else '0'}" if filtering else "base"
-    store = RoundStore(edges.sparkSession, name, rho or 0, tau if filtering else 0, state)
-    store.same_run(edges, rho=rho, tau=tau if filtering else 0, xi=f"hash:{seed}" if xi is None else _shown(xi), stop=stop, strategy=strategy, larger=larger)
+    if share and (tau is not None or not filtering):
+        raise ValueError("share stands for tau, and needs filtering")
+    tau = None if share else auto_tau(edges) if tau is None else tau
+    name = f"filtered_tau{'' if share or tau else '0'}" if filtering else "base"
+    store = RoundStore(edges.sparkSession, name, rho or 0, tau or 0 if filtering else 0, state)
+    store.same_run(edges, rho=rho, tau=f"1/{share}" if share else tau if filtering else 0, xi=f"hash:{seed}" if xi is None else _shown(xi), stop=stop, strategy=strategy, larger=larger)
     out = start(edges, store)
+    if share:
+        tau = store.tau = max(1, store.edges // share)
     rho = store.rho = rho or auto_rho(edges, store.edges)
     tasks = min(rho, auto_rho(edges, store.edges))
     xi = xi or by_hash(rho, seed)

@@ -10,8 +10,9 @@ from pyspark.sql.types import ArrayType, FloatType
 
 from starweave.plans.scratch import materialize, ship
 
-#: Blocks and numbers that a packed row holds at most, packed rows that a task holds of either side about, pairs compared again at once.
-BLOCKS, NUMBERS, ROWS, AGAIN = 16, 1 << 20, 16, 100_000
+#: Blocks and numbers that a packed row holds at most, packed rows that a task holds of either side about, pairs compared again at once,
+#: vectors that a block is multiplied with at once (the products then stay in a core's cache).
+BLOCKS, NUMBERS, ROWS, AGAIN, TILE = 16, 1 << 20, 16, 100_000, 500
 
 
 def packed(vectors: DataFrame, block: int) -> DataFrame:
@@ -58,6 +59,14 @@ def _unpack(width: int, ids, numbers) -> tuple[np.ndarray, ...]:
     return ids, v, norm, (v / norm[:, None]).astype(np.float32)
 
 
+def _places(found: np.ndarray) -> np.ndarray:
+    """Where a table of few true values has them, row by row: eight cells are looked at together."""
+    flat = found.ravel()
+    whole = len(flat) // 8 * 8
+    at = (np.flatnonzero(flat[:whole].view(np.uint64))[:, None] * 8 + np.arange(8)).ravel()
+    return np.concatenate((at[flat[at]], whole + np.flatnonzero(flat[whole:])))
+
+
 def pairs_of(a: tuple, b: tuple, same: bool, block: int, least: float):
     """Positions (of a, of b) with a cosine of ``least`` or more, by block of ``a``. Products of single precision decide what is further
     from ``least`` than they can be wrong; the rest are dot / (norm * norm) in double precision. As in SQL, no number (the cosine of a
@@ -65,12 +74,16 @@ def pairs_of(a: tuple, b: tuple, same: bool, block: int, least: float):
     (_, v, norm, unit), (_, w, other, unit_b) = a, b
     wrong = (v.shape[1] + 8) * 2.0**-23
     for start in range(0, len(v), block):
-        near = unit[start : start + block] @ unit_b.T
-        x, y = np.nonzero(~(near < np.float32(least - wrong)))
+        rows = unit[start : start + block]
+        xs, ys, sure = [], [], []
+        for left in range(start // TILE * TILE if same else 0, len(w), TILE):
+            near = rows @ unit_b[left : left + TILE].T
+            at = _places(~(near < np.float32(least - wrong)))
+            x, y = np.divmod(at, near.shape[1])
+            xs, ys, sure = [*xs, x + start], [*ys, y + left], [*sure, near.ravel()[at] > np.float32(least + wrong)]
+        x, y, ok = np.concatenate(xs), np.concatenate(ys), np.concatenate(sure)
         if same:
-            x, y = x[x + start < y], y[x + start < y]
-        ok = near[x, y] > np.float32(least + wrong)
-        x = x + start
+            x, y, ok = x[x < y], y[x < y], ok[x < y]
         again = np.flatnonzero(~ok)
         for at in range(0, len(again), AGAIN):
             i = again[at : at + AGAIN]

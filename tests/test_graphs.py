@@ -1,8 +1,13 @@
 """Experiment graphs at sizes that the given tables don't have."""
+import tracemalloc
+from pathlib import Path
+
 import numpy as np
+import pyarrow.parquet as pq
 
 from __spark_entry__ import queries
 from starweave.operators.local_cc import union
+from starweave.plans.scratch import shared_dir
 from starweave.sources import vectors
 from starweave.sources.graphs import conv_chain, emb_sim
 
@@ -78,3 +83,42 @@ def test_components_of_similar_vectors_move_a_bounded_number_of_bytes(spark, tmp
     label = union(np.arange(6000), edges[:, 0], edges[:, 1])
     assert got == {i: int(label[i]) for i in np.unique(edges).tolist()}
     assert moved < 8 * v.nbytes
+
+
+def test_products_of_vectors_stay_small():
+    """500 vectors against 20,000, of which no pair is near: a part of the products is held at a time, not all of them (40 MB)."""
+    v = np.random.default_rng(9).normal(size=(20_000, 8)).astype(np.float32)
+    of = vectors._unpack(8, np.arange(len(v)).tobytes(), v.tobytes())
+    first = tuple(x[:500] for x in of)
+    tracemalloc.start()
+    found = list(vectors.pairs_of(first, of, False, 500, 1.1))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert not sum(len(x) for x, _ in found)
+    assert peak < 8_000_000
+
+
+def test_pairs_are_the_same_in_tiles_of_any_size(monkeypatch):
+    """Tiles that don't divide the vectors, and a row against itself; zero vectors and no numbers are near to all."""
+    v = np.random.default_rng(10).normal(size=(131, 6))
+    v[17], v[90, 2] = 0, np.nan
+    with np.errstate(all="ignore"):
+        of = vectors._unpack(6, np.arange(131).tobytes(), v.tobytes())
+        norm = np.sqrt((v * v).sum(1))
+        near = ~(v @ v.T / np.outer(norm, norm) < 0.35)
+        for tile in (1, 7, 64, 500):
+            monkeypatch.setattr(vectors, "TILE", tile)
+            for same, want in ((True, np.argwhere(np.triu(near, 1))), (False, np.argwhere(near))):
+                got = [(i, j) for x, y in vectors.pairs_of(of, of, same, 50, 0.35) for i, j in zip(x.tolist(), y.tolist())]
+                assert sorted(got) == list(map(tuple, want.tolist()))
+
+
+def test_the_edges_of_a_graph_are_written_once(spark, sf_dir):
+    """The method's own table of its input is the only one that holds all edges."""
+    there = Path(shared_dir(spark).removeprefix("file:"))
+    n = spark.read.parquet(f"{sf_dir}/embeddings.parquet").count()
+    edges = emb_sim(spark, sf_dir).distinct().count()
+    before = {p.parent for p in there.rglob("part-*.parquet")}
+    assert queries()["cc_filtered_g10_emb_sim"](spark, sf_dir).count() <= n
+    made = {p.parent for p in there.rglob("part-*.parquet")} - before
+    assert [sum(pq.read_metadata(f).num_rows for f in p.glob("part-*.parquet")) for p in made].count(edges) == 1
