@@ -4,9 +4,11 @@ from pathlib import Path
 
 import numpy as np
 import pyarrow.parquet as pq
+import pytest
 
 from __spark_entry__ import queries
 from starweave.operators.local_cc import union
+from starweave.plans.methods import METHODS
 from starweave.plans.scratch import shared_dir
 from starweave.sources import vectors
 from starweave.sources.graphs import conv_chain, emb_sim
@@ -122,3 +124,14 @@ def test_the_edges_of_a_graph_are_written_once(spark, sf_dir):
     assert queries()["cc_filtered_g10_emb_sim"](spark, sf_dir).count() <= n
     made = {p.parent for p in there.rglob("part-*.parquet")} - before
     assert [sum(pq.read_metadata(f).num_rows for f in p.glob("part-*.parquet")) for p in made].count(edges) == 1
+
+
+def test_a_share_of_the_edges_is_the_threshold_of_that_share(spark, tmp_path):
+    edges = spark.range(1, 41).selectExpr("id as hi", "id div 2 as lo")
+    by_share, by_tau = (METHODS["filtered"](edges, rho=4, state=f"{tmp_path}/{k}", **o) for k, o in (("share", {"share": 4}), ("tau", {"tau": 10})))
+    assert [r[:-1] for r in by_share.stats] == [r[:-1] for r in by_tau.stats] and by_share.stats[0][2] == 10
+    assert sorted(map(tuple, by_share.labels.collect())) == sorted(map(tuple, by_tau.labels.collect())) == [(i, 0) for i in range(41)]
+    with pytest.raises(ValueError, match="state of another run: tau"):
+        METHODS["filtered"](edges, rho=4, state=f"{tmp_path}/share", share=5)
+    with pytest.raises(ValueError, match="share stands for tau"):
+        METHODS["filtered"](edges, tau=1, share=5)
